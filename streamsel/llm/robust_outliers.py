@@ -33,7 +33,7 @@ WORD_GAP = r"[\x20\x09-\x0D]+"
 SYMBOLS = "#*$%&|<>"
 STATS = ("s_words", "s_mean_word", "s_symbols", "s_dup_lines", "s_repeats")
 #: Smallest standard deviation of each transformed statistic.
-FLOOR_SD = (0.35, 0.05, 0.25, 0.25, 0.25)
+FLOOR_SD = (0.4, 0.08, 0.4, 0.5, 0.7)
 BINS_PER_UNIT = 24
 
 

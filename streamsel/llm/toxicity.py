@@ -145,7 +145,19 @@ def logistic(x: np.ndarray, y: np.ndarray, decay: float = 1e-3, rounds: int = 30
     return w, b
 
 
-def train(docs: list[np.ndarray], shape: np.ndarray, labels: np.ndarray, z_least: float = 4.0, most_features: int = 4096) -> ToxicityModel:
+def calibrate(margin: np.ndarray, y: np.ndarray, rounds: int = 40) -> tuple[float, float]:
+    """Scale and intercept that fit labels best, by Newton steps with a slight pull to (1, 0)."""
+    x = np.stack([margin, np.ones(len(margin))], 1)
+    t = np.array([1.0, 0.0])
+    for _ in range(rounds):
+        p = 1 / (1 + np.exp(-np.clip(x @ t, -30, 30)))
+        slope = x.T @ (p - y) + 0.01 * (t - [1.0, 0.0])
+        curve = (x * (p * (1 - p))[:, None]).T @ x + 0.01 * np.eye(2)
+        t = t - np.clip(np.linalg.solve(curve, slope), -2, 2)
+    return max(float(t[0]), 0.0), float(t[1])
+
+
+def train(docs: list[np.ndarray], shape: np.ndarray, labels: np.ndarray, least_evidence: float = 10.0, least_purity: float = 0.6, most_features: int = 1024) -> ToxicityModel:
     """From each sampled document's distinct feature ids, its patterns and its label."""
     space = 1 << SPACE_BITS
     group, weight = np.full(space, -1, np.int16), np.zeros(space)
@@ -159,11 +171,12 @@ def train(docs: list[np.ndarray], shape: np.ndarray, labels: np.ndarray, z_least
         return ToxicityModel(group, weight, votes, -2.0)
     df1 = np.bincount(np.concatenate([d for d, y in zip(docs, labels, strict=True) if y]), minlength=space)
     df0 = np.bincount(np.concatenate([d for d, y in zip(docs, labels, strict=True) if not y]), minlength=space)
-    p1, p0 = (df1 + 0.5) / (n1 + 1), (df0 + 0.5) / (n0 + 1)
-    z = (p1 - p0) / np.sqrt(p1 * (1 - p1) / n1 + p0 * (1 - p0) / n0)
-    odds = np.log(p1 / (1 - p1)) - np.log(p0 / (1 - p0))
-    chosen = np.flatnonzero((df1 >= 3) & (odds > 2.0) & ((z >= z_least) | (df0 == 0) & (df1 >= 4)))
-    chosen = chosen[np.argsort(-z[chosen], kind="stable")][:most_features]
+    # evidence against chance that a piece goes with the label, and how pure it is
+    both = np.maximum(df1 + df0, 1)
+    base, purity = n1 / (n1 + n0), df1 / both
+    evidence = df1 * np.log(np.maximum(purity, 1e-12) / base) + df0 * np.log(np.maximum(1 - purity, 1e-12) / (1 - base))
+    chosen = np.flatnonzero((purity >= least_purity) & (evidence >= least_evidence))
+    chosen = chosen[np.argsort(-evidence[chosen], kind="stable")][:most_features]
     # induced lexicons: the chosen pieces by rank, dealt round-robin, so that each is broad
     group[chosen] = FIXED_VOTERS + np.arange(len(chosen)) % VOTERS
     own = ~np.isin(insults, chosen)
@@ -182,9 +195,8 @@ def train(docs: list[np.ndarray], shape: np.ndarray, labels: np.ndarray, z_least
     x[:, len(chosen) :] = votes
     w, _ = logistic(x, post)
     margin = x @ w
-    # scale and intercept from the labels of the sample
-    (slope,), bias = logistic(margin[:, None] / (np.abs(margin).max() + 1e-9) * 4, labels.astype(float), decay=0.0, rounds=2000)
-    w = w * max(slope, 0.0) * 4 / (np.abs(margin).max() + 1e-9)
+    slope, bias = calibrate(margin.astype(np.float64), labels.astype(float))
+    w = w * slope
     weight[chosen] = w[: len(chosen)]
     votes_w = w[len(chosen) :]
     weight[insults] += votes_w[0] * own
