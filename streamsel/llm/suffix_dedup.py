@@ -262,7 +262,7 @@ def compare_strings(length: int, batches: Iterator[pa.RecordBatch]) -> Iterator[
 
 
 def repeated_spans(rows: DataFrame, length: int = 100) -> DataFrame:
-    """row_id, low, high: byte spans of `rows` (row_id, text) to remove; they may overlap."""
+    """row_id, spans: byte spans (low, high) of `rows` (row_id, text) to remove; they may overlap."""
     n = tasks_for(rows.sparkSession)
     texts = rows.select("row_id", "text")
     blocks = texts.mapInArrow(lambda b: emit_blocks(length, b), BLOCKS)
@@ -271,11 +271,17 @@ def repeated_spans(rows: DataFrame, length: int = 100) -> DataFrame:
     asked = texts.join(wanted, "row_id").select("row_id", "text", "wanted")
     strings = stash(asked.mapInArrow(lambda b: cut_strings(length, b), STRINGS), "strings")
     plain = strings.where(F.col("bytes").isNotNull()).repartition(n, "key").sortWithinPartitions("key").mapInArrow(lambda b: compare_strings(length, b), SPANS)
-    hot = strings.where(F.col("bytes").isNull()).select("key", "other", "row_id", "start")
-    first = stash(hot.groupBy("key", "other").agg(F.min(F.struct("row_id", "start")).alias("first"), F.count(F.lit(1)).alias("n")).where("n > 1").select(F.col("key").alias("k"), F.col("other").alias("o"), "first"), "hot")
-    again = hot.join(first, (F.col("key") == F.col("k")) & (F.col("other") == F.col("o"))).where(F.struct("row_id", "start") != F.col("first"))
     settled = found.where("kind = 0").select("row_id", F.col("start").alias("low"), (F.col("start") + F.col("windows") + (length - 1)).alias("high"))
-    return settled.unionByName(plain).unionByName(again.select("row_id", F.col("start").alias("low"), (F.col("start") + length).alias("high")))
+    by_row = settled.unionByName(plain).groupBy("row_id").agg(F.collect_list(F.struct("low", "high")).alias("spans"))
+    # hot anchors: what is first stays, so each block loses its windows but those; rows of the last
+    # join are documents, not windows
+    hot = strings.where(F.col("bytes").isNull()).select("key", "other", "row_id", "start")
+    first = hot.groupBy("key", "other").agg(F.min(F.struct("row_id", "start")).alias("first"))
+    stay = first.groupBy(F.col("first.row_id").alias("of")).agg(F.collect_list("first.start").alias("stay"))
+    blocks = found.where("kind = 2").groupBy("row_id").agg(F.collect_list(F.sequence(F.col("start"), F.col("start") + F.col("windows") - 1)).alias("all"))
+    again = F.array_except(F.flatten("all"), F.coalesce("stay", F.array().cast("array<int>")))
+    lost = blocks.join(stay, F.col("row_id") == F.col("of"), "left").select("row_id", F.transform(again, lambda x: F.struct(x.alias("low"), (x + length).alias("high"))).alias("spans"))
+    return by_row.unionByName(lost).groupBy("row_id").agg(F.flatten(F.collect_list("spans")).alias("spans"))
 
 
 CLEANED = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, kept_text string"
@@ -307,7 +313,7 @@ def dedup(docs: DataFrame, length: int = 100, with_text: bool = False) -> DataFr
     """One row a document: doc_id, n_bytes, n_removed, n_spans, kept_sha256 and, if asked for, kept_text."""
     rows = numbered(docs)
     spans = stash(repeated_spans(rows, length), "spans")
-    by_row = spans.groupBy(F.col("row_id").alias("of")).agg(F.collect_list(F.struct("low", "high")).alias("spans"))
+    by_row = spans.select(F.col("row_id").alias("of"), "spans")
     joined = rows.join(by_row, F.col("row_id") == F.col("of"), "left").select("doc_id", "text", "spans")
     out = joined.mapInArrow(lambda b: remove_spans(with_text, b), CLEANED)
     return out if with_text else out.drop("kept_text")
