@@ -39,7 +39,8 @@ from streamsel.llm.graph import connected_components
 from streamsel.llm.rows import complete_groups
 
 BITS = 2048
-BLOCK = 512
+#: A task compares at most two blocks of about so many classes, or so many shingles (8 bytes each).
+BLOCK, BLOCK_SHINGLES = 2048, 1_000_000
 LEAF, CHILDREN = 16, 8
 
 
@@ -292,6 +293,31 @@ def verify(per_cent: int, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.Reco
             yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["src", "dst"])
 
 
+def deal(light: DataFrame, per_cent: int) -> DataFrame:
+    """task, class: which tasks compare a class. A group of bounded size is one task. A larger one is
+    first cut into size levels (a class near a level's top is in the next one too, as sizes of
+    similar sets differ by a bounded ratio), and a level into blocks by hash, one task for each
+    pair of blocks."""
+
+    def bounded(keys: list[str], df: DataFrame, name: str) -> DataFrame:
+        blocks = F.greatest(F.ceil(F.count(F.lit(1)) / BLOCK), F.ceil(F.sum("n") / BLOCK_SHINGLES)).cast("int")
+        return stash(df.groupBy(*[F.col(k).alias("_" + k) for k in keys]).agg(blocks.alias("blocks")), name)
+
+    counts = bounded(["group"], light, "counts")
+    sized = light.join(counts, F.col("group") == F.col("_group")).drop("_group")
+    span, ratio = (100 / per_cent) ** 4, 100 / per_cent
+    own = F.floor(F.log(F.col("n").cast("double")) / F.log(F.lit(span))).cast("int")
+    near = F.col("n") * ratio * (1 + 1e-9) >= F.pow(F.lit(span), own + 1)
+    levels = F.when(F.col("blocks") == 1, F.array(F.lit(-1))).when(near, F.array(own, own + 1)).otherwise(F.array(own))
+    placed = sized.select("class", "n", "group", F.explode(levels).alias("level"))
+    parts = bounded(["group", "level"], placed, "counts")
+    dealt = placed.join(parts, (F.col("group") == F.col("_group")) & (F.col("level") == F.col("_level")))
+    dealt = dealt.withColumn("block", F.pmod(F.xxhash64("class"), F.col("blocks")).cast("int"))
+    others = F.when(F.col("blocks") == 1, F.array(F.lit(0))).otherwise(F.array_remove(F.sequence(F.lit(0), F.col("blocks") - 1), F.col("block")))
+    tasks = dealt.select("class", "group", "level", "block", F.explode(others).alias("other"))
+    return tasks.select(F.xxhash64("group", "level", F.least("block", "other"), F.greatest("block", "other")).alias("task"), "class")
+
+
 def join_documents(docs: DataFrame, words: int = 4, per_cent: int = 85) -> DataFrame:
     """doc_id, n_shingles, component_id (the smallest doc_id that links reach)."""
     spark = docs.sparkSession
@@ -301,25 +327,20 @@ def join_documents(docs: DataFrame, words: int = 4, per_cent: int = 85) -> DataF
     keys = texts.mapInArrow(lambda b: emit_keys(words, per_cent, b), "key long, class long")
     met = stash(keys.repartition(n, "key").sortWithinPartitions("key", "class").mapInArrow(meet, "src long, dst long"), "met")
     groups = connected_components(met)
-    speakers = described.where("n_shingles > 0").groupBy("class").agg(F.min("doc_id").alias("speaker"))
-    light = stash(groups.join(speakers, F.col("node") == F.col("class")).select("class", "speaker", F.col("component").alias("group")), "groups")
-    counts = stash(light.groupBy(F.col("group").alias("g")).agg(F.ceil(F.count(F.lit(1)) / BLOCK).cast("int").alias("blocks")), "counts")
-    block = F.pmod(F.xxhash64("class"), F.col("blocks")).cast("int")
-    dealt = light.join(counts, F.col("group") == F.col("g")).withColumn("block", block)
-    others = F.when(F.col("blocks") == 1, F.array(F.lit(0))).otherwise(F.array_remove(F.sequence(F.lit(0), F.col("blocks") - 1), F.col("block")))
-    asked = dealt.select("class", "speaker", "group", "block", others.alias("others"))
+    speakers = described.where("n_shingles > 0").groupBy("class").agg(F.min("doc_id").alias("speaker"), F.min("n_shingles").alias("n"))
+    sizes = speakers.select(F.col("class").alias("of"), "speaker", "n")
+    light = stash(groups.join(sizes, F.col("node") == F.col("of")).select(F.col("node").alias("class"), "speaker", "n", F.col("component").alias("group")), "groups")
+    asked = stash(deal(light, per_cent), "dealt")
     # a set is recomputed from its speaker's text; rows that repeat the id with another text are dropped
-    whole = texts.join(asked, F.col("doc_id") == F.col("speaker")).select("class", "text")
+    wanted = light.select("class", "speaker")
+    whole = texts.join(wanted, F.col("doc_id") == F.col("speaker")).select("class", "text")
     sets = stash(whole.mapInArrow(lambda b: gather_sets(words, b), "class long, shingles binary"), "shingles").dropDuplicates(["class"])
-    tasks = asked.withColumn("other", F.explode("others"))
-    task_id = F.xxhash64("group", F.least("block", "other"), F.greatest("block", "other"))
-    tasks = tasks.select(F.col("class").alias("of"), task_id.alias("task"))
-    spread = tasks.join(sets.select(F.col("class"), "shingles"), F.col("of") == F.col("class")).select("task", "class", "shingles")
+    spread = asked.join(sets.withColumnRenamed("class", "of"), F.col("class") == F.col("of")).select("task", "class", "shingles")
     links = stash(spread.repartition(n, "task").sortWithinPartitions("task", "class").mapInArrow(lambda b: verify(per_cent, b), "src long, dst long"), "links")
     components = connected_components(links)
     best = components.join(speakers, F.col("node") == F.col("class")).groupBy("component").agg(F.min("speaker").alias("least"))
-    least = components.join(best.withColumnRenamed("component", "c"), F.col("component") == F.col("c")).select(F.col("node").alias("n"), "least")
-    heads = stash(speakers.join(least, F.col("class") == F.col("n"), "left").select(F.col("class").alias("k"), F.coalesce("least", "speaker").alias("head")), "heads")
+    least = components.join(best.withColumnRenamed("component", "c"), F.col("component") == F.col("c")).select(F.col("node").alias("member"), "least")
+    heads = stash(speakers.join(least, F.col("class") == F.col("member"), "left").select(F.col("class").alias("k"), F.coalesce("least", "speaker").alias("head")), "heads")
     joined = described.join(heads, (F.col("class") == F.col("k")) & (F.col("n_shingles") > 0), "left")
     return joined.select("doc_id", "n_shingles", F.coalesce("head", "doc_id").alias("component_id"))
 

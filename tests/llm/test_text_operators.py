@@ -111,7 +111,7 @@ def components(sets, per_cent):
     return [find(i) for i in range(len(sets))]
 
 
-@pytest.mark.parametrize(("size", "per_cent", "block"), [(4, 85, 512), (5, 80, 3)])
+@pytest.mark.parametrize(("size", "per_cent", "block"), [(4, 85, 512), (5, 80, 6)])
 def test_jaccard_join(spark, monkeypatch, size, per_cent, block):
     monkeypatch.setattr(jaccard_join, "BLOCK", block)
     texts = fixture_texts(2, 90)
