@@ -17,6 +17,7 @@ are packed each; an empty table gives no rows. Texts of any length are whole.
 
 from __future__ import annotations
 
+import re
 import zlib
 from bisect import bisect_left, insort
 from collections.abc import Iterator
@@ -32,29 +33,53 @@ PIECES = "doc_id long, piece int, start long, length int, ids_crc32 long"
 CACHE_WORDS = 400_000
 
 
+#: What the tokenizer's own splitting makes of lower-cased Latin text; texts with anything else
+#: (see ODD) go to the tokenizer as they are.
+LETTERS = "a-z\xaa\xb5\xba\xdf-\xf6\xf8-\u024f"
+PARTS = re.compile(rf"[{LETTERS}]+|'s|'t|'re|'ve|'m|'ll|'d|\d|[^\s\d{LETTERS}]+")
+ODD = re.compile("[^\x00-\u024f]|[\x1c-\x1f\xb2\xb3\xb9\xbc-\xbe\u0130]|<\\|")
+ODD_ASCII = ("<|", "\x1c", "\x1d", "\x1e", "\x1f")
+
+
 def encoder(path: str):
-    """word -> little-endian ids, kept by the worker; words are what white space separates, which
-    this tokenizer never joins."""
+    """The tokenizer and ids of known parts (little-endian bytes), kept by the worker."""
     kept = worker_cache("tokens")
     if getattr(kept, "path", None) != path:
         from tokenizers import Tokenizer
 
-        kept.path, kept.tokenizer, kept.known = path, Tokenizer.from_file(path), {"": b""}
+        kept.path, kept.tokenizer, kept.known = path, Tokenizer.from_file(path), {}
+        vocab = kept.tokenizer.get_vocab()
+        kept.closing = np.zeros(max(vocab.values()) + 1, bool)
+        kept.closing[[i for token, i in vocab.items() if token.endswith("</w>")]] = True
     return kept
 
 
+def learn(kept, fresh: list[str]) -> None:
+    """Encode new parts in one call; each part ends with the only closing token in it."""
+    ids = np.array(kept.tokenizer.encode_batch_fast([" ".join(fresh)], add_special_tokens=False)[0].ids, "<u4")
+    ends = (4 * (np.flatnonzero(kept.closing[ids]) + 1)).tolist()
+    if len(ends) == len(fresh) and (not ends or ends[-1] == 4 * len(ids)):
+        data, lo = ids.tobytes(), 0
+        for part, hi in zip(fresh, ends, strict=True):
+            kept.known[part] = data[lo:hi]
+            lo = hi
+    else:
+        for part, e in zip(fresh, kept.tokenizer.encode_batch_fast(fresh, add_special_tokens=False), strict=True):
+            kept.known[part] = np.array(e.ids, "<u4").tobytes()
+
+
 def token_bytes(kept, text: str) -> bytes:
-    words = text.replace("\n", " ").replace("\t", " ").replace("\r", " ").split(" ")
+    if any(x in text for x in ODD_ASCII) if text.isascii() else ODD.search(text):
+        return np.array(kept.tokenizer.encode_batch_fast([text], add_special_tokens=False)[0].ids, "<u4").tobytes()
+    parts = PARTS.findall(text.lower())
     known = kept.known
-    fresh = [w for w in set(words) if w not in known]
+    fresh = list(set(parts).difference(known))
     if fresh:
         if len(known) + len(fresh) > CACHE_WORDS:
             known.clear()
-            known[""] = b""
-            fresh = list(set(words) - {""})
-        for w, e in zip(fresh, kept.tokenizer.encode_batch_fast(fresh, add_special_tokens=False), strict=True):
-            known[w] = np.array(e.ids, "<u4").tobytes()
-    return b"".join([known[w] for w in words])
+            fresh = list(set(parts))
+        learn(kept, fresh)
+    return b"".join(map(known.__getitem__, parts))
 
 
 def cut_pieces(path: str, capacity: int, end_id: int, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
