@@ -222,11 +222,10 @@ def sample_hashed(spark, sf_dir):
 
 def run_stream(spark, sf_dir, build, mode="append", name="events"):
     """Run a file stream of a table to its end and return what its sink holds."""
-    from pyspark.sql.streaming import StreamingQueryException  # noqa: F401
-
     out = f"{shared_folder(spark)}/stream-{uuid.uuid4().hex}"
     like = table(spark, sf_dir, name)
-    source = stream_table(spark, f"{sf_dir}/{name}.parquet", like, 1000)
+    # a pattern, because a file stream takes no single file
+    source = stream_table(spark, f"{sf_dir}/{name[:-1]}[{name[-1]}].parquet", like, 1000)
     source = source.withColumn("ts", F.col("ts").cast("timestamp")) if "ts" in like.columns else source
     built = build(source)
 
@@ -314,4 +313,4 @@ def udtf_select_features(spark, sf_dir):
 
     register_functions(spark)
     table(spark, sf_dir, "embeddings").select("label", F.col("embedding").cast("array<double>").alias("val")).createOrReplaceTempView("vectors_of_udtf")
-    return spark.sql("SELECT * FROM select_features(TABLE(vectors_of_udtf) PARTITION BY label, 4, 16)")
+    return spark.sql("SELECT * FROM select_features(TABLE(vectors_of_udtf) PARTITION BY (label), 4, 16)")

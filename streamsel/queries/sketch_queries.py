@@ -58,9 +58,9 @@ grid AS (SELECT t, f FROM (SELECT DISTINCT t FROM cnt) CROSS JOIN ids),
 steps AS (SELECT t, list(coalesce(n, 0)::DOUBLE ORDER BY f) AS c FROM grid LEFT JOIN cnt USING (t, f) GROUP BY t),"""
 
 WORD_STEPS = f"""{tf_sql(TOP_WORDS)},
-cnt AS (SELECT point_id // 100 AS t, feature_id AS f, sum(value) AS n FROM tf GROUP BY ALL),
-grid AS (SELECT t, feature_id AS f FROM (SELECT DISTINCT t FROM cnt) CROSS JOIN voc),
-steps AS (SELECT t, list(coalesce(n, 0)::DOUBLE ORDER BY f) AS c FROM grid LEFT JOIN cnt USING (t, f) GROUP BY t),"""
+sums AS (SELECT point_id // 100 AS t, feature_id AS f, sum(value) AS n FROM tf GROUP BY ALL),
+grid AS (SELECT t, feature_id AS f FROM (SELECT DISTINCT t FROM sums) CROSS JOIN voc),
+steps AS (SELECT t, list(coalesce(n, 0)::DOUBLE ORDER BY f) AS c FROM grid LEFT JOIN sums USING (t, f) GROUP BY t),"""
 
 
 def recursion(m: int, ell: int, decay: float = 1.0) -> str:
