@@ -290,6 +290,39 @@ def stream_stream_join(spark, sf_dir):
     return run_stream(spark, sf_dir, build).select("user_id", "a", "b")
 
 
+@query("stream_transform_with_state")
+def stream_transform_with_state(spark, sf_dir):
+    """A sketch for each language as keyed state, over a file stream of points."""
+    from streamsel.queries.base import text_unit
+    from streamsel.streaming.engine import keyed_stream
+
+    out = f"{shared_folder(spark)}/stream-{uuid.uuid4().hex}"
+    points = text_unit(spark, sf_dir, 100).join(table(spark, sf_dir, "documents", "doc_id", "lang"), F.col("point_id") == F.col("doc_id"))
+    points.select("point_id", "idx", "val", "lang").coalesce(2).write.parquet(f"{out}/in")
+    provider = "spark.sql.streaming.stateStore.providerClass"
+    before = spark.conf.get(provider, None)
+    spark.conf.set(provider, "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
+    try:
+        built = keyed_stream(stream_table(spark, f"{out}/in", spark.read.parquet(f"{out}/in"), 10), "lang", 100, 2, 12)
+        query_ = built.writeStream.outputMode("append").format("parquet").option("path", f"{out}/out").option("checkpointLocation", f"{out}/checkpoint").trigger(availableNow=True).start()
+        query_.awaitTermination()
+    finally:
+        spark.conf.unset(provider) if before is None else spark.conf.set(provider, before)
+    return spark.read.parquet(f"{out}/out")
+
+
+@query("stream_retention")
+def stream_retention(spark, sf_dir):
+    """Cells that a stream with retention has kept, by step."""
+    from streamsel.queries.base import text_unit
+    from streamsel.streaming.engine import select_stream
+
+    out = f"{shared_folder(spark)}/stream-{uuid.uuid4().hex}"
+    text_unit(spark, sf_dir, 200).repartition(1).sortWithinPartitions("point_id").write.option("maxRecordsPerFile", 500).parquet(f"{out}/in")
+    select_stream(stream_table(spark, f"{out}/in", spark.read.parquet(f"{out}/in")), 200, 4, 24, out, retain=(2, 25)).awaitTermination()
+    return spark.read.parquet(f"{out}/cells").groupBy("t").agg(F.count(F.lit(1)).alias("cells"), F.countDistinct("feature_id").alias("features"))
+
+
 @query("udf_l2_normalize", "SELECT vec_id, round(embedding[1] / sqrt(list_sum(list_transform(embedding, lambda x: x::DOUBLE * x))), 5)::DOUBLE + 0.0 AS first FROM embeddings")
 def udf_l2_normalize(spark, sf_dir):
     from streamsel.functions.registered import register_functions
