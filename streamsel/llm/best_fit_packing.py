@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from streamsel.llm.common import stash, worker_cache
+from streamsel.llm.common import small_batches, stash, worker_cache
 
 PIECES = "doc_id long, piece int, start long, length int, ids_crc32 long"
 CACHE_WORDS = 400_000
@@ -150,6 +150,7 @@ def pieces_of(docs: DataFrame, tokenizer_path: str, capacity: int = 4096, end_id
 def pack(docs: DataFrame, tokenizer_path: str, capacity: int = 4096, end_id: int = 1, bucket_rows: int = 20_000) -> DataFrame:
     """doc_id, piece, start, length, ids_crc32, sequence_id, offset of every piece."""
     spark = docs.sparkSession
+    small_batches(spark)
     pieces = stash(pieces_of(docs, tokenizer_path, capacity, end_id), "pieces")
     buckets = max(64, -(-pieces.count() // bucket_rows))
     pieces = pieces.withColumn("bucket", F.pmod(F.xxhash64("doc_id", "piece"), F.lit(buckets)).cast("int"))

@@ -34,7 +34,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from streamsel.llm.common import MIX_A, MIX_B, flatten, mix, shingles, signed, slices, stash, tasks_for, word_hashes
+from streamsel.llm.common import MIX_A, MIX_B, flatten, mix, shingles, signed, slices, small_batches, stash, tasks_for, word_hashes
 from streamsel.llm.graph import connected_components
 from streamsel.llm.rows import complete_groups
 
@@ -179,7 +179,7 @@ def meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         last_key, least = key[-1], low[-1]
         pairs = np.unique(np.stack([low, cls], 1)[low != cls], axis=0)
         fresh = [p for p in map(tuple, pairs.tolist()) if p not in sent]
-        if len(sent) < 200_000:
+        if len(sent) < 50_000:
             sent.update(fresh)
         if fresh:
             a, b = zip(*fresh, strict=True)
@@ -321,6 +321,7 @@ def deal(light: DataFrame, per_cent: int) -> DataFrame:
 def join_documents(docs: DataFrame, words: int = 4, per_cent: int = 85) -> DataFrame:
     """doc_id, n_shingles, component_id (the smallest doc_id that links reach)."""
     spark = docs.sparkSession
+    small_batches(spark)
     n = tasks_for(spark)
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     described = stash(texts.mapInArrow(lambda b: describe(words, b), "doc_id long, n_shingles long, class long"), "sets")

@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from streamsel.llm.common import Roller, find_words, flatten, signed, slices, stash
+from streamsel.llm.common import Roller, find_words, flatten, signed, slices, small_batches, stash
 from streamsel.llm.rows import numbered
 
 
@@ -139,6 +139,7 @@ def deletions(rows: DataFrame, rare_documents: int = 64, anchor_words: int = 5,
 
 def line_dedup(docs: DataFrame, **options) -> DataFrame:
     """row_id, doc_id, n_lines, n_removed, n_blocks, kept_text, emptied."""
+    small_batches(docs.sparkSession)
     rows = numbered(docs)
     gone = stash(deletions(rows, **options), "gone").select(F.col("row_id").alias("of"), "gone")
     joined = rows.join(gone, F.col("row_id") == F.col("of"), "left")

@@ -30,7 +30,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from streamsel.llm.common import MIX_B, Roller, flatten, mix, signed, slices, stash, tasks_for
+from streamsel.llm.common import MIX_B, Roller, flatten, mix, signed, slices, small_batches, stash, tasks_for
 from streamsel.llm.rows import complete_groups, numbered
 
 GRAM = 32
@@ -311,6 +311,7 @@ def remove_spans(with_text: bool, batches: Iterator[pa.RecordBatch]) -> Iterator
 
 def dedup(docs: DataFrame, length: int = 100, with_text: bool = False) -> DataFrame:
     """One row a document: doc_id, n_bytes, n_removed, n_spans, kept_sha256 and, if asked for, kept_text."""
+    small_batches(docs.sparkSession)
     rows = numbered(docs)
     spans = stash(repeated_spans(rows, length), "spans")
     by_row = spans.select(F.col("row_id").alias("of"), "spans")

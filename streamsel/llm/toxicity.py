@@ -30,7 +30,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from streamsel.llm.common import Roller, flatten, lower_ascii, mix, slices
+from streamsel.llm.common import Roller, flatten, lower_ascii, mix, slices, small_batches
 
 # Common English insults.
 INSULTS = ("clown", "disgusting", "dumb", "fool", "garbage", "idiot", "idiots", "imbecile", "loser", "losers", "moron", "morons", "pathetic", "scum", "stupid", "trash", "ugly", "vermin", "worthless")
@@ -219,6 +219,7 @@ def _features(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 def fit(docs: DataFrame, labels: DataFrame, sample_rows: int = 12_000) -> ToxicityModel:
     """`labels`: doc_id and toxic. At most `sample_rows` documents reach the driver, as ids of
     pieces, which bounds what it gets whatever the corpus holds."""
+    small_batches(docs.sparkSession)
     usable = labels.where(F.col("toxic").isNotNull() & F.col("doc_id").isNotNull() & (F.pmod(F.crc32(F.col("doc_id").cast("string").cast("binary")), F.lit(5)) != 0))
     usable = usable.groupBy(F.col("doc_id").cast("long").alias("id")).agg(F.max(F.col("toxic").cast("int")).alias("toxic"))
     # a fixed number of rows, the lowest hashes: a bounded sample for fitting only
