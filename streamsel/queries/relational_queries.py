@@ -255,7 +255,7 @@ def stream_sliding(spark, sf_dir):
 
 @query("stream_session", """WITH m AS (SELECT user_id, ts, CASE WHEN ts - lag(ts) OVER w < INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS new FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts)),
 s AS (SELECT user_id, ts, sum(new) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS g FROM m)
-SELECT user_id, CAST(epoch(min(ts)) AS BIGINT) AS start, count(*) AS n FROM s GROUP BY user_id, g""")
+SELECT user_id, CAST(floor(epoch(min(ts))) AS BIGINT) AS start, count(*) AS n FROM s GROUP BY user_id, g""")
 def stream_session(spark, sf_dir):
     out = run_stream(spark, sf_dir, lambda s: s.groupBy("user_id", F.session_window("ts", "30 minutes").alias("w")).agg(F.count(F.lit(1)).alias("n")).select("user_id", F.unix_timestamp("w.start").alias("start"), "n"), "complete")
     return out.groupBy("user_id", "start").agg(F.max_by("n", "batch").alias("n"))
