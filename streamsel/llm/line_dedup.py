@@ -142,7 +142,8 @@ def line_dedup(docs: DataFrame, **options) -> DataFrame:
     small_batches(docs.sparkSession)
     rows = numbered(docs)
     gone = stash(deletions(rows, **options), "gone").select(F.col("row_id").alias("of"), "gone")
-    joined = rows.join(gone, F.col("row_id") == F.col("of"), "left")
+    # a merge join at every size: neither side is known to be small
+    joined = rows.join(gone.hint("merge"), F.col("row_id") == F.col("of"), "left")
     lines = F.split(F.col("text"), "\n")
     # a map lookup for each line, so that long texts stay linear
     dead = F.map_from_arrays("gone", F.transform("gone", lambda x: F.lit(True)))
@@ -160,7 +161,7 @@ def clean(docs: DataFrame, **options) -> DataFrame:
     if "n_chars" in columns:
         done = done.withColumn("n_chars_left", F.char_length("kept_text").cast("long"))
     changed = stash(done.where("n_removed > 0").select(F.col("doc_id").alias("_d"), "kept_text", "emptied", *(["n_chars_left"] if "n_chars" in columns else [])), "changed").dropDuplicates(["_d"])
-    joined = docs.join(changed, F.col("doc_id").cast("long") == F.col("_d"), "left").where(F.col("_d").isNull() | ~F.col("emptied"))
+    joined = docs.join(changed.hint("merge"), F.col("doc_id").cast("long") == F.col("_d"), "left").where(F.col("_d").isNull() | ~F.col("emptied"))
     new = {"text": F.when(F.col("_d").isNull(), F.col("text")).otherwise(F.col("kept_text"))}
     if "n_chars" in columns:
         new["n_chars"] = F.when(F.col("_d").isNull(), F.col("n_chars")).otherwise(F.col("n_chars_left"))
