@@ -334,7 +334,7 @@ def join_documents(docs: DataFrame, words: int = 4, per_cent: int = 85) -> DataF
     asked = stash(deal(light, per_cent), "dealt")
     # a set is recomputed from its speaker's text; rows that repeat the id with another text are dropped
     wanted = light.select("class", "speaker")
-    whole = texts.join(wanted, F.col("doc_id") == F.col("speaker")).select("class", "text")
+    whole = texts.join(wanted.hint("merge"), F.col("doc_id") == F.col("speaker")).select("class", "text")
     sets = stash(whole.mapInArrow(lambda b: gather_sets(words, b), "class long, shingles binary"), "shingles").dropDuplicates(["class"])
     spread = asked.join(sets.withColumnRenamed("class", "of"), F.col("class") == F.col("of")).select("task", "class", "shingles")
     links = stash(spread.repartition(n, "task").sortWithinPartitions("task", "class").mapInArrow(lambda b: verify(per_cent, b), "src long, dst long"), "links")
@@ -349,4 +349,4 @@ def join_documents(docs: DataFrame, words: int = 4, per_cent: int = 85) -> DataF
 def keep_one(docs: DataFrame, words: int = 4, per_cent: int = 85) -> DataFrame:
     """The rows of `docs` that are the first of their component; documents without words stay."""
     found = join_documents(docs, words, per_cent).where(F.col("doc_id") == F.col("component_id")).select(F.col("doc_id").alias("_first")).distinct()
-    return docs.join(found, F.col("doc_id").cast("long") == F.col("_first"), "left_semi")
+    return docs.join(found.hint("merge"), F.col("doc_id").cast("long") == F.col("_first"), "left_semi")

@@ -117,5 +117,5 @@ def mix(docs: DataFrame, **options) -> DataFrame:
     # repeated (doc_id, source) rows share the first of their places
     plan = plan.groupBy("_id", "_source").agg(F.min(F.struct("slot", "place_in_block")).alias("_at"))
     same = F.col("doc_id").cast("long").eqNullSafe(F.col("_id")) & F.col("source").cast("string").eqNullSafe(F.col("_source"))
-    joined = docs.join(plan, same)
+    joined = docs.join(plan.hint("merge"), same)
     return joined.repartitionByRange(F.col("_at.slot"), F.col("_at.place_in_block")).sortWithinPartitions("_at").select(*[joined[c] for c in docs.columns])

@@ -268,7 +268,7 @@ def repeated_spans(rows: DataFrame, length: int = 100) -> DataFrame:
     blocks = texts.mapInArrow(lambda b: emit_blocks(length, b), BLOCKS)
     found = stash(blocks.repartition(n, "key").sortWithinPartitions("key", "block", "settled", "row_id", "start").mapInArrow(settle, FOUND), "blocks")
     wanted = found.where("kind > 0").groupBy("row_id").agg(F.collect_list(F.struct("start", "windows", "key", "kind")).alias("wanted"))
-    asked = texts.join(wanted, "row_id").select("row_id", "text", "wanted")
+    asked = texts.join(wanted.hint("merge"), "row_id").select("row_id", "text", "wanted")
     strings = stash(asked.mapInArrow(lambda b: cut_strings(length, b), STRINGS), "strings")
     plain = strings.where(F.col("bytes").isNotNull()).repartition(n, "key").sortWithinPartitions("key").mapInArrow(lambda b: compare_strings(length, b), SPANS)
     settled = found.where("kind = 0").select("row_id", F.col("start").alias("low"), (F.col("start") + F.col("windows") + (length - 1)).alias("high"))
@@ -315,6 +315,6 @@ def dedup(docs: DataFrame, length: int = 100, with_text: bool = False) -> DataFr
     rows = numbered(docs)
     spans = stash(repeated_spans(rows, length), "spans")
     by_row = spans.select(F.col("row_id").alias("of"), "spans")
-    joined = rows.join(by_row, F.col("row_id") == F.col("of"), "left").select("doc_id", "text", "spans")
+    joined = rows.join(by_row.hint("merge"), F.col("row_id") == F.col("of"), "left").select("doc_id", "text", "spans")
     out = joined.mapInArrow(lambda b: remove_spans(with_text, b), CLEANED)
     return out if with_text else out.drop("kept_text")
