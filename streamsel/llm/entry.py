@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 
 from streamsel.llm import anisotropic_search, best_fit_packing, compact_windows, jaccard_join, line_dedup, merkle_audit, pfair_mix, robust_outliers, suffix_dedup, toxicity
 from streamsel.llm.common import table
+from streamsel.llm.oracles import oracle_sql  # noqa: F401
 
 
 def tokenizer_path() -> str:
@@ -53,7 +54,7 @@ def op8(spark: SparkSession, sf_dir: str) -> DataFrame:
     theirs = merkle_audit.tree(merkle_audit.aged_replica(pages))
     found = merkle_audit.audit(ours, theirs).select(F.col("file").alias("f"), F.col("level").alias("l"), F.col("node").alias("n"), "status")
     same = (F.col("file") == F.col("f")) & (F.col("level") == F.col("l")) & (F.col("node") == F.col("n"))
-    return ours.join(found, same, "left").select("file", "level", "node", "page_id", "start", "end", "n_records", "digest", F.coalesce("status", F.lit("sound")).alias("status"))
+    return ours.join(found, same, "left").select("file", F.col("level").cast("long").alias("level"), "node", "page_id", "start", "end", "n_records", "digest", F.coalesce("status", F.lit("sound")).alias("status"))
 
 
 def op9(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -77,7 +78,3 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op1_anisotropic_search": op1, "op2_robust_outliers": op2, "op3_pfair_mix": op3, "op4_suffix_dedup": op4, "op5_jaccard_join": op5,
         "op6_best_fit_packing": op6, "op7_line_dedup": op7, "op8_merkle_audit": op8, "op9_compact_windows": op9, "op10_toxicity": op10, "pipeline": pipeline,
     }
-
-
-def oracle_sql() -> dict[str, str]:
-    return {}
