@@ -29,10 +29,10 @@ def feature_gram_long(long: DataFrame) -> DataFrame:
 
 
 def knn_graph(long: DataFrame, neighbors: int = 5) -> DataFrame:
-    """i, j, s: each point's nearest others by cosine (ties to the smaller id)."""
+    """i, j, s: each point's nearest others by cosine (equal to nine digits: the smaller id)."""
     s = cosine_affinity(long).where(F.col("i") < F.col("j"))
     both = s.unionByName(s.select(F.col("j").alias("i"), F.col("i").alias("j"), "s"))
-    order = Window.partitionBy("i").orderBy(F.desc("s"), "j")
+    order = Window.partitionBy("i").orderBy(F.desc(F.round("s", 9)), "j")
     return both.withColumn("_r", F.row_number().over(order)).where(F.col("_r") <= neighbors).drop("_r")
 
 
