@@ -85,9 +85,9 @@ def sketch_onehot_words(spark, sf_dir):
     return diagonals(spark, word_points(spark, sf_dir), TOP_WORDS, WORD_ELL)
 
 
-@query("sketch_decay_onehot", f"WITH RECURSIVE {BRAND_STEPS} {recursion(BRANDS, BRAND_ELL, 0.83719)} {unrolled(BRANDS)}")
+@query("sketch_decay_onehot", f"WITH RECURSIVE {BRAND_STEPS} {recursion(BRANDS, BRAND_ELL, 0.8371937)} {unrolled(BRANDS)}")
 def sketch_decay_onehot(spark, sf_dir):
-    return diagonals(spark, brand_points(spark, sf_dir), BRANDS, BRAND_ELL, decay=0.83719)
+    return diagonals(spark, brand_points(spark, sf_dir), BRANDS, BRAND_ELL, decay=0.8371937)
 
 
 @query("sketch_window_onehot", f"WITH {BRAND_STEPS.rstrip(',')} SELECT t, CAST(f AS BIGINT) AS feature_id, round(CAST(sum(coalesce(n, 0)) OVER (PARTITION BY f ORDER BY t ROWS 2 PRECEDING) AS DOUBLE), 4) AS b2 FROM grid LEFT JOIN cnt USING (t, f)")
