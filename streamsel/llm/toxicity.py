@@ -137,10 +137,10 @@ def label_model(votes: np.ndarray, prior: float, rounds: int = 50, tied: float =
 def logistic(x: np.ndarray, y: np.ndarray, decay: float = 1e-3, rounds: int = 300, rate: float = 0.5) -> tuple[np.ndarray, float]:
     """Plain gradient steps with momentum; `y` may be probabilities."""
     w, b, mw, mb = np.zeros(x.shape[1]), 0.0, np.zeros(x.shape[1]), 0.0
-    scale = max(1.0, float((x**2).sum(1).mean()))
+    scale = max(1.0, float(np.einsum("ij,ij->i", x, x).mean()))
     for _ in range(rounds):
-        off = 1 / (1 + np.exp(-np.clip(x @ w + b, -30, 30))) - y
-        mw, mb = 0.9 * mw - rate / scale * (x.T @ off / len(y) + decay * w), 0.9 * mb - rate / scale * off.mean()
+        off = 1 / (1 + np.exp(-np.clip(x @ w.astype(x.dtype) + b, -30, 30))) - y
+        mw, mb = 0.9 * mw - rate / scale * (x.T @ off.astype(x.dtype) / len(y) + decay * w), 0.9 * mb - rate / scale * off.mean()
         w, b = w + mw, b + mb
     return w, b
 
@@ -169,8 +169,9 @@ def train(docs: list[np.ndarray], shape: np.ndarray, labels: np.ndarray, least_e
         votes = np.zeros(FIXED_VOTERS + VOTERS)
         votes[0] = 4.0
         return ToxicityModel(group, weight, votes, -2.0)
-    df1 = np.bincount(np.concatenate([d for d, y in zip(docs, labels, strict=True) if y]), minlength=space)
-    df0 = np.bincount(np.concatenate([d for d, y in zip(docs, labels, strict=True) if not y]), minlength=space)
+    df1, df0 = np.zeros(space), np.zeros(space)
+    for d, y in zip(docs, labels, strict=True):
+        (df1 if y else df0)[d] += 1  # the pieces of a document are distinct
     # evidence against chance that a piece goes with the label, and how pure it is
     both = np.maximum(df1 + df0, 1)
     base, purity = n1 / (n1 + n0), df1 / both
@@ -183,18 +184,21 @@ def train(docs: list[np.ndarray], shape: np.ndarray, labels: np.ndarray, least_e
     group[insults[own]] = 0
     column = np.full(space, -1)
     column[chosen] = np.arange(len(chosen))
+    # of each document only the pieces that vote or are chosen are needed from here on
+    used = (group >= 0) | (column >= 0)
+    used[insults] = True
+    docs = [d[used[d]].astype(np.int64) for d in docs]
     owner = np.repeat(np.arange(len(docs)), [len(d) for d in docs])
     ids = np.concatenate(docs)
     votes = vote_matrix(ids, owner, len(docs), group, shape)
-    hit = np.isin(ids, insults)
-    votes[owner[hit], 0] = 1
+    votes[owner[np.isin(ids, insults)], 0] = 1
     post, _ = label_model(votes, float(n1) / len(labels))
     seen = column[ids] >= 0
     x = np.zeros((len(docs), len(chosen) + votes.shape[1]), np.float32)
     x[owner[seen], column[ids[seen]]] = 1
     x[:, len(chosen) :] = votes
     w, _ = logistic(x, post)
-    margin = x @ w
+    margin = x @ w.astype(x.dtype)
     slope, bias = calibrate(margin.astype(np.float64), labels.astype(float))
     w = w * slope
     weight[chosen] = w[: len(chosen)]
@@ -216,7 +220,7 @@ def _features(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             yield pa.RecordBatch.from_arrays([part.column(0), lists, pa.array(shape[:, 0]), pa.array(shape[:, 1])], ["toxic", "ids", "angry", "loud"])
 
 
-def fit(docs: DataFrame, labels: DataFrame, sample_rows: int = 12_000) -> ToxicityModel:
+def fit(docs: DataFrame, labels: DataFrame, sample_rows: int = 8_000) -> ToxicityModel:
     """`labels`: doc_id and toxic. At most `sample_rows` documents reach the driver, as ids of
     pieces, which bounds what it gets whatever the corpus holds."""
     small_batches(docs.sparkSession)
@@ -230,7 +234,7 @@ def fit(docs: DataFrame, labels: DataFrame, sample_rows: int = 12_000) -> Toxici
     lists = got.column("ids").combine_chunks()
     bounds = lists.offsets.to_numpy() if len(lists) else np.zeros(1, int)
     values = lists.values.to_numpy() if len(lists) else np.zeros(0, int)
-    rows = [values[a:b].astype(np.int64) for a, b in zip(bounds[:-1], bounds[1:], strict=True)]
+    rows = [values[a:b] for a, b in zip(bounds[:-1], bounds[1:], strict=True)]
     shape = np.stack([got.column(c).to_numpy().astype(bool) for c in ("angry", "loud")], 1) if len(lists) else np.zeros((0, 2), bool)
     return train(rows, shape, got.column("toxic").to_numpy().astype(int))
 
@@ -252,7 +256,7 @@ def score_texts(docs: DataFrame, fitted: ToxicityModel) -> DataFrame:
     return scored.select("row.*", "toxicity_score") if "toxicity_score" not in docs.columns else scored.select(*[F.col(f"row.`{c}`").alias(c) for c in docs.columns if c != "toxicity_score"], "toxicity_score")
 
 
-def toxicity(docs: DataFrame, labels: DataFrame, sample_rows: int = 12_000) -> DataFrame:
+def toxicity(docs: DataFrame, labels: DataFrame, sample_rows: int = 8_000) -> DataFrame:
     """doc_id, held_out, score, predicted of every document."""
     lean = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     shared = docs.sparkSession.sparkContext.broadcast(fit(docs, labels, sample_rows).parts())
@@ -268,7 +272,7 @@ def toxicity(docs: DataFrame, labels: DataFrame, sample_rows: int = 12_000) -> D
     return scored.select("doc_id", F.coalesce(held, F.lit(False)).alias("held_out"), "score", F.when(F.col("score") >= 0.5, 1).otherwise(0).alias("predicted"))
 
 
-def drop_toxic(docs: DataFrame, labels: DataFrame, limit: float = 0.5, sample_rows: int = 12_000) -> DataFrame:
+def drop_toxic(docs: DataFrame, labels: DataFrame, limit: float = 0.5, sample_rows: int = 8_000) -> DataFrame:
     """The rows of `docs` that score below `limit`, with their own columns; the filter runs where
     the scores are made, so texts are not shuffled."""
     shared = docs.sparkSession.sparkContext.broadcast(fit(docs, labels, sample_rows).parts())
