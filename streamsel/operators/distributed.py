@@ -118,14 +118,14 @@ def sketch_from(b: bytes, head: bytes, m: int, ell: int, kernel: str) -> SketchS
 def merged_sketch(points: DataFrame, m: int, ell: int, kernel: str = "auto", fan_in: int = 8) -> SketchState:
     """One sketch for each partition, then merges of `fan_in` at a time; depth is logarithmic and a
     message is m x ell doubles."""
-    step = max(ell, min(1000, CELLS // max(m, 1)))
+    step = max(ell, min(1000, 64 * CELLS // max(m, 1)))
 
     def make(batches):
         state = SketchState(m, ell, kernel)
         for batch in batches:
             idx, val = batch.column(0).to_pylist(), batch.column(1).to_pylist()
             for lo in range(0, len(idx), step):
-                state.absorb(dense_columns(m, idx[lo : lo + step], val[lo : lo + step]))
+                state.absorb_points(idx[lo : lo + step], val[lo : lo + step])
         if state.steps:
             yield sketch_rows(state)
 

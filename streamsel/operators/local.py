@@ -82,6 +82,66 @@ def csr_rows(idx: list, val: list) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     return np.concatenate([[0], np.cumsum(sizes)]).astype(np.int64), *cells
 
 
+#: Features in more points of a step than this are multiplied as dense rows, the rest pair by pair.
+HEAVY = 24
+
+
+class SparseColumns:
+    """Points of one step as sparse columns, with the three products that a column Gram needs."""
+
+    def __init__(self, m: int, idx: list, val: list):
+        self.m, self.n = m, len(idx)
+        off, self.i, self.v = csr_rows(idx, val)
+        if len(self.i) and (self.i.min() < 0 or self.i.max() >= m):
+            raise ValueError("a feature number is outside the feature space")
+        if not np.isfinite(self.v).all():
+            raise ValueError("values must be finite")
+        self.col = np.repeat(np.arange(self.n), np.diff(off))
+        self.count = np.bincount(self.i, minlength=m)
+        self.heavy = np.flatnonzero(self.count > HEAVY)
+        place = np.full(m, -1)
+        place[self.heavy] = np.arange(len(self.heavy))
+        at = place[self.i]
+        self.dense = np.zeros((len(self.heavy), self.n))
+        np.add.at(self.dense, (at[at >= 0], self.col[at >= 0]), self.v[at >= 0])
+        rest = np.flatnonzero(at < 0)
+        self.rest = rest[np.argsort(self.i[rest], kind="stable")]
+
+    @property
+    def energy(self) -> float:
+        return float((self.v * self.v).sum())
+
+    def gram(self) -> np.ndarray:
+        g = self.dense.T @ self.dense
+        size = self.count[self.i[self.rest]]
+        for d in range(1, HEAVY + 1):  # features by how many points have them
+            own = self.rest[size == d].reshape(-1, d)
+            if len(own):
+                c, v = self.col[own], self.v[own]
+                np.add.at(g, (c[:, :, None], c[:, None, :]), v[:, :, None] * v[:, None, :])
+        return g
+
+    def under(self, b: np.ndarray) -> np.ndarray:
+        """b.T times the points."""
+        out = b[self.heavy].T @ self.dense
+        order = self.rest[np.argsort(self.col[self.rest], kind="stable")]
+        for lo in range(0, len(order), 50_000):
+            part = order[lo : lo + 50_000]
+            cols, first = np.unique(self.col[part], return_index=True)
+            out[:, cols] += np.add.reduceat(b[self.i[part]] * self.v[part, None], first, axis=0).T
+        return out
+
+    def times(self, w: np.ndarray) -> np.ndarray:
+        """The points (m x n) times w."""
+        out = np.zeros((self.m, w.shape[1]))
+        out[self.heavy] = self.dense @ w
+        for lo in range(0, len(self.rest), 50_000):
+            part = self.rest[lo : lo + 50_000]
+            rows, first = np.unique(self.i[part], return_index=True)
+            out[rows] += np.add.reduceat(w[self.col[part]] * self.v[part, None], first, axis=0)
+        return out
+
+
 def dense_columns(m: int, idx: list, val: list) -> np.ndarray:
     """Points as the columns of a dense m x n matrix."""
     off, i, v = csr_rows(idx, val)

@@ -13,7 +13,7 @@ from math import ceil, sqrt
 
 import numpy as np
 
-from streamsel.operators.local import top_left
+from streamsel.operators.local import SparseColumns, dense_columns, eig_descending, top_left
 
 
 def default_ell(m: int, k: int) -> int:
@@ -88,6 +88,29 @@ class SketchState:
         self.taken *= self.decay
         return self._reduce(self.b * sqrt(self.decay), y)
 
+    def absorb_points(self, idx: list, val: list) -> SketchState:
+        """One timestep of packed points. Where features outnumber columns the sparse points are never
+        made dense: the Gram matrix of sketch and points has a diagonal, a thin and a sparse part."""
+        n = len(idx)
+        if n == 0 or self.m <= self.ell + n or self.kernel not in ("auto", "colgram"):
+            return self.absorb(dense_columns(self.m, idx, val))
+        y = SparseColumns(self.m, idx, val)
+        self.steps += 1
+        self.energy, self.taken = self.energy * self.decay + y.energy, self.taken * self.decay
+        old = self.b * sqrt(self.decay)
+        cross = y.under(old)
+        gram = np.block([[np.diag(self.sigma**2 * self.decay), cross], [cross.T, y.gram()]])
+        v, values = eig_descending(gram)
+        s = np.sqrt(np.maximum(values[: self.ell], 0))
+        live = s > 1e-8 * max(s[0], 1e-300)
+        w = v[:, : self.ell][:, live] / s[live]
+        u = np.zeros((self.m, self.ell))
+        u[:, live] = old @ w[: self.ell] + y.times(w[self.ell :])
+        s = np.where(live, s, 0.0)
+        self.taken += s[-1] ** 2
+        self.u, self.sigma = u, np.sqrt(np.maximum(s * s - s[-1] ** 2, 0))
+        return self
+
     def _reduce(self, old: np.ndarray, y: np.ndarray) -> SketchState:
         live = np.flatnonzero(old.any(1) | y.any(1))
         u, s = top_left(np.hstack([old[live], y[live]]), self.ell, self.kernel)
@@ -136,6 +159,11 @@ class SketchSelector:
         self.state = SketchState(m, ell, kernel, decay)
         self.ring: list[SketchState] = []
 
+    def update_points(self, idx: list, val: list) -> np.ndarray:
+        if self.window:
+            return self.update(dense_columns(self.state.m, idx, val))
+        return self.state.absorb_points(idx, val).weights(self.k, self.alpha)
+
     def update(self, y: np.ndarray) -> np.ndarray:
         if self.window:
             step = SketchState(self.state.m, self.state.ell, self.state.kernel)

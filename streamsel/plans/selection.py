@@ -16,18 +16,24 @@ from streamsel.operators.sketch import RelativeAlpha, SketchSelector, SketchStat
 
 
 def step_matrices(points: DataFrame, m: int) -> Iterator[tuple[int, np.ndarray]]:
-    """(t, m x n_t) in order of t, one step on the driver at a time. For steps that one machine
+    """(t, m x n_t) in order of t."""
+    for t, idx, val in step_points(points):
+        yield t, dense_columns(m, idx, val)
+
+
+def step_points(points: DataFrame) -> Iterator[tuple[int, list, list]]:
+    """(t, idx, val) in order of t, one step on the driver at a time. For steps that one machine
     holds; `mergeable` keeps points on the executors."""
     held: list = []
     now = None
     for row in points.select("t", "point_id", "idx", "val").orderBy("t", "point_id").toLocalIterator(prefetchPartitions=True):
         if now is not None and row["t"] != now:
-            yield now, dense_columns(m, [r["idx"] for r in held], [r["val"] for r in held])
+            yield now, [r["idx"] for r in held], [r["val"] for r in held]
             held = []
         now = row["t"]
         held.append(row)
     if held:
-        yield now, dense_columns(m, [r["idx"] for r in held], [r["val"] for r in held])
+        yield now, [r["idx"] for r in held], [r["val"] for r in held]
 
 
 def step_sketches(points: DataFrame, m: int, ell: int, kernel: str = "auto", slices: int = 4) -> DataFrame:
@@ -40,7 +46,7 @@ def step_sketches(points: DataFrame, m: int, ell: int, kernel: str = "auto", sli
         state = SketchState(m, ell, kernel)
         for lo in range(0, len(frame), 1000):
             part = frame.iloc[lo : lo + 1000]
-            state.absorb(dense_columns(m, list(part["idx"]), list(part["val"])))
+            state.absorb_points(list(part["idx"]), list(part["val"]))
         row = sketch_rows(state).to_pandas()
         row.insert(0, "t", int(frame["t"].iloc[0]))
         return row
@@ -56,8 +62,8 @@ def stream_weights(points: DataFrame, m: int, k: int, ell: int | None = None, al
     chooser = SketchSelector(m, k, ell, alpha, kernel, **selector)
     out: dict[int, np.ndarray] = {}
     if mode == "sequential":
-        for t, y in step_matrices(points, m):
-            out[t] = chooser.update(y)
+        for t, idx, val in step_points(points):
+            out[t] = chooser.update_points(idx, val)
     elif mode == "mergeable":
         state = chooser.state
         for row in _in_order(step_sketches(points, m, state.ell, kernel)):

@@ -64,6 +64,19 @@ def test_kernels_agree(kernel):
     assert np.allclose(np.abs((u * want[0][:, :5]).sum(0)), 1, atol=0.05 if kernel == "rrqr" else 1e-4)
 
 
+def test_sparse_points_equal_dense_ones():
+    rng = np.random.default_rng(5)
+    idx = [sorted(rng.choice(400, rng.integers(1, 30), replace=False).tolist()) + [400, 401] for _ in range(90)]
+    val = [rng.random(len(i)).tolist() for i in idx]
+    a, b = SketchState(402, 12), SketchState(402, 12, kernel="svd")
+    for lo in (0, 30, 60):
+        a.absorb_points(idx[lo : lo + 30], val[lo : lo + 30])
+        b.absorb_points(idx[lo : lo + 30], val[lo : lo + 30])
+    assert np.allclose(a.b @ a.b.T, b.b @ b.b.T, atol=1e-8) and a.energy == pytest.approx(b.energy) and a.taken == pytest.approx(b.taken)
+    with pytest.raises(ValueError):
+        a.absorb_points([[402]], [[1.0]])
+
+
 def test_lossless_sketch_equals_offline():
     y = low_rank(noise=0)
     chooser = SketchSelector(40, 4, 12, FixedAlpha(2.0))
