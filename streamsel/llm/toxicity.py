@@ -157,7 +157,7 @@ def calibrate(margin: np.ndarray, y: np.ndarray, rounds: int = 40) -> tuple[floa
     return max(float(t[0]), 0.0), float(t[1])
 
 
-def train(docs: list[np.ndarray], shape: np.ndarray, labels: np.ndarray, least_evidence: float = 10.0, least_purity: float = 0.6, most_features: int = 1024) -> ToxicityModel:
+def train(docs: list[np.ndarray], shape: np.ndarray, labels: np.ndarray, least_evidence: float = 10.0, least_purity: float = 0.8, most_features: int = 1024) -> ToxicityModel:
     """From each sampled document's distinct feature ids, its patterns and its label."""
     space = 1 << SPACE_BITS
     group, weight = np.full(space, -1, np.int16), np.zeros(space)
