@@ -18,10 +18,10 @@ def connected_components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
     both = links.unionByName(links.select(F.col("dst").alias("src"), F.col("src").alias("dst")))
     labels = stash(both.groupBy(F.col("src").alias("node")).agg(F.least(F.col("src"), F.min("dst")).alias("label")).select("node", "label"), "labels")
     for _ in range(most_rounds):
-        heard = both.join(labels, F.col("src") == F.col("node")).groupBy("dst").agg(F.min("label").alias("heard"))
-        best = stash(labels.join(heard, F.col("node") == F.col("dst")).select("node", "label", F.least("label", "heard").alias("best")), "best")
+        heard = both.join(labels.hint("merge"), F.col("src") == F.col("node")).groupBy("dst").agg(F.min("label").alias("heard"))
+        best = stash(labels.join(heard.hint("merge"), F.col("node") == F.col("dst")).select("node", "label", F.least("label", "heard").alias("best")), "best")
         jump = best.select(F.col("node").alias("via"), F.col("best").alias("far"))
-        nearer = stash(best.join(jump, F.col("best") == F.col("via")).select("node", F.least("best", "far").alias("label"), (F.least("best", "far") < F.col("label")).alias("moved")), "labels")
+        nearer = stash(best.join(jump.hint("merge"), F.col("best") == F.col("via")).select("node", F.least("best", "far").alias("label"), (F.least("best", "far") < F.col("label")).alias("moved")), "labels")
         labels = nearer.select("node", "label")
         if nearer.where("moved").isEmpty():
             return labels.select("node", F.col("label").alias("component"))

@@ -163,9 +163,31 @@ def emit_keys(size: int, per_cent: int, batches: Iterator[pa.RecordBatch]) -> It
                 yield pa.RecordBatch.from_arrays([pa.array(signed(np.concatenate(keys))), pa.array(signed(np.concatenate(owners)))], ["key", "class"])
 
 
+def joined_locally(pairs: list[np.ndarray]) -> pa.RecordBatch:
+    """Links of one task as a forest: each class with the smallest one it reaches here."""
+    links = np.unique(np.concatenate(pairs), axis=0)
+    nodes, at = np.unique(links, return_inverse=True)
+    at = at.reshape(links.shape)
+    root = np.arange(len(nodes))
+    while True:
+        low = np.minimum(root[at[:, 0]], root[at[:, 1]])
+        new = root.copy()
+        np.minimum.at(new, at[:, 0], low)
+        np.minimum.at(new, at[:, 1], low)
+        np.minimum.at(new, root[at[:, 0]], low)
+        np.minimum.at(new, root[at[:, 1]], low)
+        new = new[new]
+        if (new == root).all():
+            break
+        root = new
+    own = root != np.arange(len(nodes))
+    return pa.RecordBatch.from_arrays([pa.array(nodes[root[own]]), pa.array(nodes[own])], ["src", "dst"])
+
+
 def meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Links from each class of a key to the smallest one; a key's classes come sorted."""
-    last_key, least, sent = None, None, set()
+    """Links between classes of one key (its classes come sorted), joined within the task, so that
+    few rounds are left for the components of all tasks. Some links at a time bound the memory."""
+    last_key, least, held, n = None, 0, [], 0
     for batch in batches:
         key, cls = batch.column(0).to_numpy(), batch.column(1).to_numpy()
         if not len(key):
@@ -173,17 +195,18 @@ def meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         head = np.ones(len(key), bool)
         head[1:] = key[1:] != key[:-1]
         head[0] = last_key is None or key[0] != last_key
-        first = np.where(head, np.arange(len(key)), -1)
-        first = np.maximum.accumulate(first)
-        low = np.where(first >= 0, cls[first], least if least is not None else 0)
+        first = np.maximum.accumulate(np.where(head, np.arange(len(key)), -1))
+        low = np.where(first >= 0, cls[first], least)
         last_key, least = key[-1], low[-1]
-        pairs = np.unique(np.stack([low, cls], 1)[low != cls], axis=0)
-        fresh = [p for p in map(tuple, pairs.tolist()) if p not in sent]
-        if len(sent) < 50_000:
-            sent.update(fresh)
-        if fresh:
-            a, b = zip(*fresh, strict=True)
-            yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["src", "dst"])
+        pairs = np.stack([low, cls], 1)[low != cls]
+        if len(pairs):
+            held.append(pairs)
+            n += len(pairs)
+        if n >= 2_000_000:
+            yield joined_locally(held)
+            held, n = [], 0
+    if held:
+        yield joined_locally(held)
 
 
 def bitmap(grams: np.ndarray) -> np.ndarray:
