@@ -40,7 +40,7 @@ from streamsel.llm.rows import complete_groups
 
 BITS = 2048
 #: A task compares at most two blocks of about so many classes, or so many shingles (8 bytes each).
-BLOCK, BLOCK_SHINGLES = 2048, 1_000_000
+BLOCK, BLOCK_SHINGLES = 8192, 4_000_000
 LEAF, CHILDREN = 16, 8
 
 
