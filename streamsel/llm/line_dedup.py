@@ -26,7 +26,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from streamsel.llm.common import Roller, find_words, flatten, signed, slices, small_batches, stash
-from streamsel.llm.rows import numbered
+from streamsel.llm.rows import numbered, numbered_whole
 
 
 def hash_lines(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -140,7 +140,11 @@ def deletions(rows: DataFrame, rare_documents: int = 64, anchor_words: int = 5,
 def line_dedup(docs: DataFrame, **options) -> DataFrame:
     """row_id, doc_id, n_lines, n_removed, n_blocks, kept_text, emptied."""
     small_batches(docs.sparkSession)
-    rows = numbered(docs)
+    return dedup_rows(numbered(docs), **options)
+
+
+def dedup_rows(rows: DataFrame, **options) -> DataFrame:
+    """`line_dedup` of numbered rows."""
     gone = stash(deletions(rows, **options), "gone").select(F.col("row_id").alias("of"), "gone")
     # a merge join at every size: neither side is known to be small
     joined = rows.join(gone.hint("merge"), F.col("row_id") == F.col("of"), "left")
@@ -155,13 +159,16 @@ def line_dedup(docs: DataFrame, **options) -> DataFrame:
 
 
 def clean(docs: DataFrame, **options) -> DataFrame:
-    """`docs` with the lines deleted; documents of which nothing is left are dropped."""
+    """`docs` with the lines deleted; rows of which nothing is left are dropped. Rows are told apart
+    by number, so one that repeats an id, or has none, is changed or dropped alone."""
+    small_batches(docs.sparkSession)
     columns = docs.columns
-    done = line_dedup(docs, **options).select("doc_id", "kept_text", "emptied", "n_removed", "row_id")
+    whole = numbered_whole(docs)
+    done = dedup_rows(whole.select(F.col("_row").alias("row_id"), F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")), **options)
     if "n_chars" in columns:
         done = done.withColumn("n_chars_left", F.char_length("kept_text").cast("long"))
-    changed = stash(done.where("n_removed > 0").select(F.col("doc_id").alias("_d"), "kept_text", "emptied", *(["n_chars_left"] if "n_chars" in columns else [])), "changed").dropDuplicates(["_d"])
-    joined = docs.join(changed.hint("merge"), F.col("doc_id").cast("long") == F.col("_d"), "left").where(F.col("_d").isNull() | ~F.col("emptied"))
+    changed = stash(done.where("n_removed > 0").select(F.col("row_id").alias("_d"), "kept_text", "emptied", *(["n_chars_left"] if "n_chars" in columns else [])), "changed")
+    joined = whole.join(changed.hint("merge"), F.col("_row") == F.col("_d"), "left").where(F.col("_d").isNull() | ~F.col("emptied"))
     new = {"text": F.when(F.col("_d").isNull(), F.col("text")).otherwise(F.col("kept_text"))}
     if "n_chars" in columns:
         new["n_chars"] = F.when(F.col("_d").isNull(), F.col("n_chars")).otherwise(F.col("n_chars_left"))

@@ -19,6 +19,16 @@ def numbered(docs: DataFrame) -> DataFrame:
     return stash(ordered.select(F.monotonically_increasing_id().alias("row_id"), "doc_id", "text"), "numbered")
 
 
+def numbered_whole(docs: DataFrame, name: str = "_row") -> DataFrame:
+    """`docs` with all its columns and, as column `name`, the number that `numbered` would give the row."""
+    key = F.col("doc_id").cast("long")
+    odd = docs.groupBy(key.alias("of")).agg(F.count(F.lit(1)).alias("n")).where((F.col("n") > 1) | F.col("of").isNull())
+    if odd.isEmpty():
+        return docs.withColumn(name, key)
+    ordered = docs.orderBy(key.asc_nulls_last(), F.col("text").cast("string").asc_nulls_last())
+    return stash(ordered.withColumn(name, F.monotonically_increasing_id()), "numbered")
+
+
 def complete_groups(batches, key: int = 0):
     """Re-cut sorted record batches so that no value of column `key` is in two of them."""
     import pyarrow as pa
