@@ -1,10 +1,8 @@
 """Line dedup by pairwise alignment.
 
-Documents that share rare line hashes are paired, each later one with the first document
-that holds the line (so a line of a million documents makes a million pairs at most, never
-their square). A line is rare if at most `rare_documents` hold it, or if no repeated line of
-its document is rarer, so every document with a repeated line has a partner. The two line
-sequences are aligned with patience diff, and aligned common blocks of at least `block_words`
+Documents that share line hashes are paired, each later one with the first document that
+holds the line (so a line of a million documents makes a million pairs at most, never their
+square), however many hold it. The two line sequences are aligned with patience diff, and aligned common blocks of at least `block_words`
 words go from the later document.
 
 Lines count as anchors from `anchor_words` words. Blank lines go only inside a common block.
@@ -120,16 +118,14 @@ def align(block_words: int, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.Re
             yield pa.RecordBatch.from_arrays([pa.array(rows, pa.int64()), pa.array(lines, pa.list_(pa.int32()))], ["row_id", "gone"])
 
 
-def deletions(rows: DataFrame, rare_documents: int = 64, anchor_words: int = 5, block_words: int = 10) -> DataFrame:
+def deletions(rows: DataFrame, anchor_words: int = 5, block_words: int = 10) -> DataFrame:
     """row_id, gone array<int>: line numbers (from 0) to delete from a document."""
     lines = stash(rows.select("row_id", "text").mapInArrow(hash_lines, "row_id long, hashes array<long>, words array<int>"), "lines")
     each = lines.select("row_id", F.explode(F.array_distinct(F.transform(F.filter(F.arrays_zip("hashes", "words"), lambda x: x["words"] >= anchor_words), lambda x: x["hashes"]))).alias("line"))
-    shared = each.groupBy(F.col("line").alias("l")).agg(F.count(F.lit(1)).alias("df"), F.min("row_id").alias("first")).where("df > 1")
+    shared = each.groupBy(F.col("line").alias("l")).agg(F.count(F.lit(1)).alias("df"), F.min("row_id").alias("first")).where("df > 1").drop("df")
     shared = stash(shared, "shared")
     met = each.join(shared, F.col("line") == F.col("l")).where(F.col("first") < F.col("row_id"))
-    per_row = met.groupBy("row_id").agg(F.collect_list(F.struct("df", "first")).alias("met"), F.min("df").alias("rarest"))
-    partners = F.array_distinct(F.transform(F.filter("met", lambda x: (x["df"] <= rare_documents) | (x["df"] == F.col("rarest"))), lambda x: x["first"]))
-    pairs = stash(per_row.select(F.col("row_id").alias("later"), F.explode(partners).alias("earlier")), "pairs")
+    pairs = stash(met.select(F.col("row_id").alias("later"), F.col("first").alias("earlier")).distinct(), "pairs")
     ours = pairs.join(lines, F.col("later") == F.col("row_id")).select("later", "earlier", "hashes", "words")
     theirs = lines.select("row_id", F.col("hashes").alias("other"))
     both = ours.join(theirs, F.col("earlier") == F.col("row_id")).select("later", "hashes", "words", "other")

@@ -31,3 +31,14 @@ def test_clean_and_keep_one_tell_rows_apart(spark):
     assert sorted(map(str, out)) == sorted(str((i, t, len(t or ""))) for i, t in want)
     kept = [(r["doc_id"], r["text"]) for r in jaccard_join.keep_one(frame(spark, [a, a, b, c, d, None, ""], [1, 1, 2, 2, None, None, None]), 5, 80).collect()]
     assert sorted(map(str, kept)) == sorted(map(str, [(1, a), (2, b), (2, c), (None, d), (None, None), (None, "")]))
+
+
+def test_a_block_of_many_documents_goes_beside_a_rarer_line(spark):
+    rng = random.Random(12)
+    block = [sentence(rng, 6) for _ in range(4)]
+    rare = sentence(rng, 6)
+    texts = [rare + "\n" + sentence(rng, 9)]
+    texts += ["\n".join([sentence(rng, 9), *block]) for _ in range(80)]
+    texts += ["\n".join([*block, sentence(rng, 9), rare])]
+    got = {r["doc_id"]: r["n_removed"] for r in line_dedup.line_dedup(frame(spark, texts)).collect()}
+    assert got == {0: 0, 1: 0} | dict.fromkeys(range(2, 82), 4)
