@@ -2,10 +2,13 @@
 
 Documents that share line hashes are paired, each later one with the first document that
 holds the line (so a line of a million documents makes a million pairs at most, never their
-square), however many hold it. The two line sequences are aligned with patience diff, and aligned common blocks of at least `block_words`
+square), however many hold it. Runs of lines that together make a block of `block_words`
+words, and whole texts that do, have hashes and first holders as lines have, so blocks of
+short lines, or of lines first held in different documents, are met too. The two line
+sequences are aligned with patience diff, and aligned common blocks of at least `block_words`
 words go from the later document.
 
-Lines count as anchors from `anchor_words` words. Blank lines go only inside a common block.
+Single lines count as anchors from `anchor_words` words. Blank lines go only inside a common block.
 Defined results: null text has no lines and stays null; repeated rows are documents of their
 own, in row order; an empty table gives no rows; texts of any length are whole. A document
 all of whose worded lines are deleted has no worded text left: `line_dedup` returns it with
@@ -27,8 +30,24 @@ from streamsel.llm.common import Roller, find_words, flatten, signed, slices, sm
 from streamsel.llm.rows import numbered, numbered_whole
 
 
-def hash_lines(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """row_id, hashes and word counts of its lines, blank ones included."""
+def anchor_spans(text: np.ndarray, words: np.ndarray, anchor_words: int, block_words: int) -> tuple[np.ndarray, np.ndarray]:
+    """First and last line of each anchor: lines of enough words, and from each worded line, both
+    ways, the shortest run of lines that makes a block; also each text that makes one, whole.
+    Every line of a common block is then in a run that lies in the block."""
+    n = len(text)
+    line = np.arange(n)
+    upto = np.concatenate([[0], np.cumsum(words)])
+    first, last = np.searchsorted(text, text), np.searchsorted(text, text, side="right") - 1
+    on = np.searchsorted(upto, upto[:-1] + block_words) - 1  # the first line up to which a block is reached
+    back = np.searchsorted(upto, upto[1:] - block_words, side="right") - 1
+    worded = words > 0
+    ahead, behind, single = worded & (on <= last), worded & (upto[1:] >= block_words) & (back >= first), words >= anchor_words
+    whole = (line == first) & (upto[last + 1] - upto[first] >= block_words)
+    return np.concatenate([line[single], line[ahead], back[behind], line[whole]]), np.concatenate([line[single], on[ahead], line[behind], last[whole]])
+
+
+def hash_lines(anchor_words: int, block_words: int, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """row_id, hashes and word counts of its lines, blank ones included, and hashes of its anchors."""
     for batch in batches:
         for part in slices(batch, "text"):
             data, off = flatten(part.column(1))
@@ -44,11 +63,21 @@ def hash_lines(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             ends = np.empty_like(starts)
             ends[:-1] = starts[1:] - 1
             ends[last] = off[1:][text[last]]
-            hashes = Roller(data).spans(starts, ends)
+            roller = Roller(data)
+            hashes = roller.spans(starts, ends)
             begin, _, _ = find_words(data, off)
             words = np.searchsorted(begin, ends) - np.searchsorted(begin, starts)
-            cuts = pa.array(np.concatenate([[0], np.cumsum(np.bincount(text, minlength=n))]), pa.int32())
-            yield pa.RecordBatch.from_arrays([part.column(0), pa.ListArray.from_arrays(cuts, pa.array(signed(hashes))), pa.ListArray.from_arrays(cuts, pa.array(words.astype(np.int32)))], ["row_id", "hashes", "words"])
+            a, b = anchor_spans(text, words, anchor_words, block_words)
+            # equal anchors of a text are kept once: sorted by text, then hash
+            anchors, of = roller.spans(starts[a], ends[b]), text[a]
+            order = np.lexsort((anchors, of))
+            anchors, of = anchors[order], of[order]
+            new = np.ones(len(of), bool)
+            new[1:] = (of[1:] != of[:-1]) | (anchors[1:] != anchors[:-1])
+            anchors, of = anchors[new], of[new]
+            cut = lambda owners: pa.array(np.concatenate([[0], np.cumsum(np.bincount(owners, minlength=n))]), pa.int32())  # noqa: E731, B023
+            lists = [pa.ListArray.from_arrays(cut(text), pa.array(signed(hashes))), pa.ListArray.from_arrays(cut(text), pa.array(words.astype(np.int32))), pa.ListArray.from_arrays(cut(of), pa.array(signed(anchors)))]
+            yield pa.RecordBatch.from_arrays([part.column(0), *lists], ["row_id", "hashes", "words", "anchors"])
 
 
 def patience(a: list[int], b: list[int]) -> list[tuple[int, int]]:
@@ -120,8 +149,8 @@ def align(block_words: int, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.Re
 
 def deletions(rows: DataFrame, anchor_words: int = 5, block_words: int = 10) -> DataFrame:
     """row_id, gone array<int>: line numbers (from 0) to delete from a document."""
-    lines = stash(rows.select("row_id", "text").mapInArrow(hash_lines, "row_id long, hashes array<long>, words array<int>"), "lines")
-    each = lines.select("row_id", F.explode(F.array_distinct(F.transform(F.filter(F.arrays_zip("hashes", "words"), lambda x: x["words"] >= anchor_words), lambda x: x["hashes"]))).alias("line"))
+    lines = stash(rows.select("row_id", "text").mapInArrow(lambda b: hash_lines(anchor_words, block_words, b), "row_id long, hashes array<long>, words array<int>, anchors array<long>"), "lines")
+    each = lines.select("row_id", F.explode("anchors").alias("line"))
     shared = each.groupBy(F.col("line").alias("l")).agg(F.count(F.lit(1)).alias("df"), F.min("row_id").alias("first")).where("df > 1").drop("df")
     shared = stash(shared, "shared")
     met = each.join(shared, F.col("line") == F.col("l")).where(F.col("first") < F.col("row_id"))

@@ -42,3 +42,32 @@ def test_a_block_of_many_documents_goes_beside_a_rarer_line(spark):
     texts += ["\n".join([*block, sentence(rng, 9), rare])]
     got = {r["doc_id"]: r["n_removed"] for r in line_dedup.line_dedup(frame(spark, texts)).collect()}
     assert got == {0: 0, 1: 0} | dict.fromkeys(range(2, 82), 4)
+
+
+def test_blocks_of_short_lines_and_of_lines_first_held_apart(spark):
+    rng = random.Random(13)
+    one, two = sentence(rng, 6), sentence(rng, 7)
+    short = [sentence(rng, n) for n in (3, 2, 4, 1, 2)]
+    own = lambda: sentence(rng, 9)
+    texts = ["\n".join([own(), one]), "\n".join([two, own()])]
+    texts += ["\n".join([own(), one, two, own()]) for _ in range(3)]
+    texts += ["\n".join([own(), *short, own()]) for _ in range(3)]
+    got = {r["doc_id"]: r["n_removed"] for r in line_dedup.line_dedup(frame(spark, texts)).collect()}
+    assert got == {0: 0, 1: 0, 2: 0, 3: 2, 4: 2, 5: 0, 6: 5, 7: 5}
+
+
+def test_every_line_of_a_block_is_in_an_anchor_inside_it():
+    import numpy as np
+
+    rng = np.random.default_rng(14)
+    for _ in range(200):
+        text = np.sort(rng.integers(0, 4, 30))
+        words = rng.integers(0, 9, 30)
+        spans = set(zip(*(x.tolist() for x in line_dedup.anchor_spans(text, words, 5, 10))))
+        assert all(text[a] == text[b] and a <= b for a, b in spans)
+        for i in range(30):
+            for j in range(i, 30):
+                if text[i] != text[j] or words[i : j + 1].sum() < 10:
+                    continue
+                inside = {x for a, b in spans if i <= a and b <= j and words[a : b + 1].sum() >= 10 for x in range(a, b + 1)}
+                assert inside >= {x for x in range(i, j + 1) if words[x]}
