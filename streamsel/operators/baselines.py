@@ -73,7 +73,11 @@ def spectral_targets(edges: pd.DataFrame, n: int, k: int, rounds: int = 200, see
     return vectors[:, 1 : k + 1] * scale[:, None]
 
 
-def multicluster_lasso(points: DataFrame, long: DataFrame, m: int, k: int, most_nonzero: int, neighbors: int = 5, weight: str = "binary", most_points: int = 20_000) -> np.ndarray:
+#: The multi-cluster lasso refuses more points.
+MOST_POINTS = 20_000
+
+
+def multicluster_lasso(points: DataFrame, long: DataFrame, m: int, k: int, most_nonzero: int, neighbors: int = 5, weight: str = "binary", most_points: int = MOST_POINTS) -> np.ndarray:
     """Batch baseline: graph, spectral targets, one capped lasso path for each, largest absolute
     coefficient. Its graph and eigenvectors need all points at one place, so it refuses more than
     `most_points` (see `feasibility`)."""

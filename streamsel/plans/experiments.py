@@ -92,8 +92,9 @@ def alpha_sweep(spark, sf_dir: str, exponents=(-4, 0, 3, 5, 10), m: int = 500, h
     return out
 
 
-def accuracy_by_h(spark, sf_dir: str, hs=(50, 200, 400), m: int = 600) -> Rows:
-    """All methods on documents, and clustering on all features."""
+def accuracy_by_h(spark, sf_dir: str, hs=(50, 200, 400), m: int = 600, most_points: int = baselines.MOST_POINTS) -> Rows:
+    """All methods on documents, and clustering on all features. Where the multi-cluster lasso
+    refuses so many points, a row gives the bytes of its affinities instead, as in `scaling`."""
     out: Rows = []
     points, size = text_set(spark, sf_dir, m)
     truth, k = label_set(spark, sf_dir, "lang")
@@ -103,8 +104,11 @@ def accuracy_by_h(spark, sf_dir: str, hs=(50, 200, 400), m: int = 600) -> Rows:
     for r in baselines.laplacian_score_cosine(long).toLocalIterator():
         laplacian[r["feature_id"]] = -np.inf if r["score"] is None else r["weight"]
     weights = {"sketch": sketch_of(shuffled, size, k), "offline_ridge": selection.offline_weights(points, size, k), "laplacian": laplacian}
-    if points.count() <= 2_000:
-        weights["multicluster_lasso"] = baselines.multicluster_lasso(points, long, size, k, max(hs))
+    n = points.count()
+    if n <= most_points:
+        weights["multicluster_lasso"] = baselines.multicluster_lasso(points, long, size, k, max(hs), most_points=most_points)
+    else:
+        out.append(("accuracy_by_h", "multicluster_lasso", {"n": n, "infeasible": True}, "bytes", 8.0 * n * n))
     for method, w in weights.items():
         for h in hs:
             out.append(("accuracy_by_h", method, {"h": h}, "nmi", clustered(points, truth, size, k, w, h)))
