@@ -7,9 +7,8 @@ beginnings whose presence goes with the label, dealt into several voters, so tha
 forms and languages without a word list are covered. A voter votes 1 or abstains.
 
 Label model. Votes of the sample's documents are explained by a hidden class: expectation
-maximisation on the distinct vote patterns estimates each voter's rate in either class. Voters
-whose votes depend on each other given the class (pairwise correlation of residuals above a
-limit) share one vote's weight. Posterior labels train a logistic regression on the voters'
+maximisation on the distinct vote patterns estimates each voter's rate in either class and the
+voters' correlations given the class; voters that say the same share one vote's weight. Posterior labels train a logistic regression on the voters'
 votes and the induced features; its intercept and scale are set on the sample's labels.
 
 Only rows with crc32(doc_id as text) mod 5 other than 0 lend labels; labels, language, source
@@ -115,23 +114,39 @@ def vote_matrix(ids: np.ndarray, owner: np.ndarray, n: int, group: np.ndarray, s
     return votes
 
 
-def label_model(votes: np.ndarray, prior: float, rounds: int = 50, tied: float = 0.5) -> tuple[np.ndarray, np.ndarray]:
-    """Posterior of class 1 for each row, and each voter's weight: expectation maximisation on
-    distinct patterns, with correlated voters sharing their weight."""
+class LabelModel:
+    """Voters' rates of voting 1 in either class, their residual correlations and shares, the
+    share of class 1, and the posterior of each row."""
+
+    def __init__(self, posterior, rate1, rate0, correlation, share, prior):
+        self.posterior, self.rate1, self.rate0, self.correlation, self.share, self.prior = posterior, rate1, rate0, correlation, share, prior
+
+
+def label_model(votes: np.ndarray, prior: float, rounds: int = 60) -> LabelModel:
+    """Expectation maximisation on the distinct vote patterns. From a third of the rounds on, the
+    correlations of the voters' residuals, given the class, are estimated in each round too, and
+    each voter's evidence is divided by how many voters say the same (one, plus the squared
+    correlations with the others), so that copies of a voter count once together."""
     rows, back, counts = np.unique(votes, axis=0, return_inverse=True, return_counts=True)
     post = np.clip(prior * 0.2 + 0.7 * (rows.sum(1) > 0), 0.02, 0.98)
-    share = np.ones(votes.shape[1])
+    n = votes.shape[1]
+    share, correlation = np.ones(n), np.eye(n)
     for step in range(rounds):
         w1, w0 = counts * post, counts * (1 - post)
         rate1, rate0 = (w1 @ rows + 0.5) / (w1.sum() + 1), (w0 @ rows + 0.5) / (w0.sum() + 1)
-        if step == rounds // 2:
-            left = (rows - (post[:, None] * rate1 + (1 - post)[:, None] * rate0)) * np.sqrt(counts)[:, None]
-            size = np.sqrt((left**2).sum(0)) + 1e-9
-            share = 1 / (np.abs(left.T @ left / np.outer(size, size)) > tied).sum(1)
+        if step >= rounds // 3:
+            cov = np.zeros((n, n))
+            for w, rate in ((w1, rate1), (w0, rate0)):
+                left = rows - rate
+                cov += (left * w[:, None]).T @ left
+            size = np.sqrt(np.diag(cov)) + 1e-9
+            correlation = cov / np.outer(size, size)
+            np.fill_diagonal(correlation, 1.0)
+            share = 1 / (np.maximum(correlation, 0) ** 2).sum(1)
         prior = float(np.clip(w1.sum() / counts.sum(), 0.01, 0.5))
         gain = rows * np.log(rate1 / rate0) + (1 - rows) * np.log((1 - rate1) / (1 - rate0))
         post = 1 / (1 + np.exp(-np.clip(np.log(prior / (1 - prior)) + gain @ share, -30, 30)))
-    return post[back.ravel()], share
+    return LabelModel(post[back.ravel()], rate1, rate0, correlation, share, prior)
 
 
 def logistic(x: np.ndarray, y: np.ndarray, decay: float = 1e-3, rounds: int = 300, rate: float = 0.5) -> tuple[np.ndarray, float]:
@@ -145,16 +160,32 @@ def logistic(x: np.ndarray, y: np.ndarray, decay: float = 1e-3, rounds: int = 30
     return w, b
 
 
-def calibrate(margin: np.ndarray, y: np.ndarray, rounds: int = 40) -> tuple[float, float]:
-    """Scale and intercept that fit labels best, by Newton steps with a slight pull to (1, 0)."""
-    x = np.stack([margin, np.ones(len(margin))], 1)
-    t = np.array([1.0, 0.0])
+def calibrate(margin: np.ndarray, y: np.ndarray, rounds: int = 200) -> tuple[float, float]:
+    """Scale and intercept that fit labels best. The loss is convex (a slight pull to 0 keeps it
+    strictly so); Newton steps from the log odds are halved until the loss falls, so they cannot
+    cycle, and end when a step gains nothing. A scale below 0 becomes 0, with the log odds beside it."""
+    size = max(float(np.abs(margin).max(initial=0.0)), 1e-9)
+    x = np.stack([margin / size, np.ones(len(margin))], 1)
+    odds = float(np.log((y.sum() + 0.5) / (len(y) - y.sum() + 0.5)))
+
+    def loss(t: np.ndarray) -> float:
+        z = x @ t
+        return float(np.logaddexp(0, z).sum() - (y * z).sum() + 0.005 * (t @ t))
+
+    t = np.array([0.0, odds])
+    now = loss(t)
     for _ in range(rounds):
-        p = 1 / (1 + np.exp(-np.clip(x @ t, -30, 30)))
-        slope = x.T @ (p - y) + 0.01 * (t - [1.0, 0.0])
+        p = 1 / (1 + np.exp(-np.clip(x @ t, -500, 500)))
+        slope = x.T @ (p - y) + 0.01 * t
         curve = (x * (p * (1 - p))[:, None]).T @ x + 0.01 * np.eye(2)
-        t = t - np.clip(np.linalg.solve(curve, slope), -2, 2)
-    return max(float(t[0]), 0.0), float(t[1])
+        way, share = np.linalg.solve(curve, slope), 1.0
+        while share > 1e-8 and loss(t - share * way) >= now:
+            share /= 2
+        after = loss(t - share * way)
+        if after >= now - 1e-10 * max(1.0, abs(now)):
+            break
+        t, now = t - share * way, after
+    return (float(t[0]) / size, float(t[1])) if t[0] > 0 else (0.0, odds)
 
 
 def train(docs: list[np.ndarray], shape: np.ndarray, labels: np.ndarray, least_evidence: float = 10.0, least_purity: float = 0.8, most_features: int = 1024) -> ToxicityModel:
@@ -192,7 +223,7 @@ def train(docs: list[np.ndarray], shape: np.ndarray, labels: np.ndarray, least_e
     ids = np.concatenate(docs)
     votes = vote_matrix(ids, owner, len(docs), group, shape)
     votes[owner[np.isin(ids, insults)], 0] = 1
-    post, _ = label_model(votes, float(n1) / len(labels))
+    post = label_model(votes, float(n1) / len(labels)).posterior
     seen = column[ids] >= 0
     x = np.zeros((len(docs), len(chosen) + votes.shape[1]), np.float32)
     x[owner[seen], column[ids[seen]]] = 1

@@ -167,6 +167,43 @@ def test_held_out_labels_are_not_read(spark):
     assert np.allclose(a, b)
 
 
+def test_calibration_never_cycles():
+    """Scores of rows without any vote stay below one half, whatever the margins' size."""
+    rng = np.random.default_rng(15)
+    for _ in range(400):
+        n, share, top = int(rng.integers(50, 4000)), rng.uniform(0.02, 0.3), rng.uniform(0.5, 60)
+        y = (rng.random(n) < share).astype(float)
+        if not 0 < y.sum() < n / 2:
+            continue
+        margin = np.where(y > 0, rng.uniform(rng.uniform(0.2, 0.6), 1, n) * top, 0.0)
+        wrong = rng.random(n) < rng.choice([0.0, 0.02])
+        margin[wrong & (y == 0)] = top * rng.uniform(0, 1, int((wrong & (y == 0)).sum()))
+        scale, bias = toxicity.calibrate(margin, y)
+        assert scale > 0 and bias < 0, (n, share, top, scale, bias)
+        z = scale * margin + bias
+        p = 1 / (1 + np.exp(-np.clip(z, -500, 500)))
+        assert ((p >= 0.5) == (y > 0)).mean() > 0.93
+        # no small move of either number lowers the loss: it is the minimum
+        size = np.abs(margin).max()
+        loss = lambda a, b: float(np.logaddexp(0, a * margin + b).sum() - (y * (a * margin + b)).sum() + 0.005 * ((a * size) ** 2 + b * b))  # noqa: E731, B023
+        here = loss(scale, bias)
+        assert all(loss(scale + da, bias + db) >= here - 1e-4 * max(here, 1e-3) for da, db in ((0.01 / size, 0), (-0.01 / size, 0), (0, 0.01), (0, -0.01)))
+    flat = toxicity.calibrate(np.zeros(100), np.array([1.0] * 10 + [0.0] * 90))
+    assert abs(1 / (1 + np.exp(-flat[1])) - 0.1) < 0.01
+
+
+def test_label_model_recovers_planted_voters():
+    rng = np.random.default_rng(16)
+    truth = rng.random(6000) < 0.2
+    rates = [(0.8, 0.05), (0.7, 0.1), (0.9, 0.02), (0.6, 0.2), (0.75, 0.08)]
+    votes = np.stack([np.where(truth, rng.random(6000) < a, rng.random(6000) < b) for a, b in rates], 1).astype(float)
+    found = toxicity.label_model(np.hstack([votes, votes[:, :1], votes[:, :1]]), 0.3)
+    assert np.abs(found.rate1[:5] - [a for a, _ in rates]).max() < 0.08 and np.abs(found.rate0[:5] - [b for _, b in rates]).max() < 0.05
+    assert abs(found.share[0] - 1 / 3) < 0.05 and found.share[2] > 0.8 and abs(found.prior - 0.2) < 0.04
+    assert ((found.posterior > 0.5) == truth).mean() > 0.95
+    assert found.correlation[0, 5] > 0.99 and abs(found.correlation[1, 2]) < 0.3
+
+
 # ---------------------------------------------------------------- fixity
 
 
