@@ -172,6 +172,68 @@ def test_robust_outliers(spark):
     assert robust_outliers.judge(frame(spark, [])).count() == 0
 
 
+def brute_mcd(x, share, starts=60, seed=0):
+    """Least log determinant (with floors) over many random starts, and its location and scatter."""
+    import numpy as np
+
+    rng, floor = np.random.default_rng(seed), np.diag(np.square(robust_outliers.FLOOR_SD))
+    h, best = round(share * len(x)), None
+    for _ in range(starts):
+        own = rng.choice(len(x), 6, replace=False)
+        for _ in range(30):
+            m, c = x[own].mean(0), np.cov(x[own].T, bias=True) + floor
+            new = np.argsort(np.einsum("ij,jk,ik->i", x - m, np.linalg.inv(c), x - m), kind="stable")[:h]
+            if len(own) == h and set(new) == set(own):
+                break
+            own = new
+        m, c = x[own].mean(0), np.cov(x[own].T, bias=True) + floor
+        if best is None or np.linalg.slogdet(c)[1] < best[0]:
+            best = (np.linalg.slogdet(c)[1], m, c)
+    return best
+
+
+def test_least_determinant_against_many_random_starts(spark):
+    """A fifth of a group is a tight cluster of junk, which pulls the plain mean and covariance to it."""
+    import numpy as np
+
+    rng, rows, data = np.random.default_rng(17), [], {}
+    for g, junk in (("clean", 0), ("masked", 60), ("small", 4)):
+        n = 30 if g == "small" else 300
+        mix_in = rng.standard_normal((5, 5)) * 0.5 + np.eye(5)
+        x = rng.standard_normal((n, 5)) @ mix_in
+        x[:junk] = 12 + 0.1 * rng.standard_normal((junk, 5))
+        data[g] = x
+        rows += [(g, *r) for r in x.tolist()]
+    fit = spark.createDataFrame(rows, "group string, " + ", ".join(f"{c} double" for c in robust_outliers.STATS))
+    got = {r["group"]: r for r in robust_outliers.estimates(fit, 0.75).collect()}
+    for g, x in data.items():
+        logdet, m, c = brute_mcd(x, 0.75)
+        r = got[g]
+        assert abs(r["n"] - 0.75 * len(x)) < 1e-6
+        assert r["logdet"] <= logdet + (0.6 if g == "small" else 0.15), g
+        if g == "masked":
+            mean = np.array([r[f"a{i}"] for i in range(5)])
+            assert np.abs(mean - m).max() < 0.3 and np.abs(mean).max() < 2
+
+
+def test_masked_junk_is_rejected_and_clean_rows_stay(spark):
+    rng = random.Random(18)
+    texts, lang, source = [], [], []
+    for i in range(400):
+        n = rng.randrange(60, 300)
+        junk = i % 5 == 0 and i < 300
+        texts.append("\n".join(" ".join(("### $$$" if junk and rng.random() < 0.5 else f"word{rng.randrange(10**6)}") for _ in range(10)) for _ in range(n // 10)))
+        lang.append("en" if i < 300 else [None, "de"][i % 2])
+        source.append(["a", None, "c" * (i % 7)][i % 3])
+    docs = spark.createDataFrame([(i, t, a, b, "x", 1.0) for i, (t, a, b) in enumerate(zip(texts, lang, source))], "doc_id long, text string, lang string, source string, s_words string, group double")
+    got = {r["doc_id"]: r for r in robust_outliers.judge(docs).collect()}
+    assert len(got) == 400
+    junk = [i for i in range(300) if i % 5 == 0 and not got[i]["base_failed"]]
+    clean = [i for i in range(400) if i >= 300 or i % 5]
+    assert sum(not got[i]["kept"] for i in junk) >= 0.95 * len(junk)
+    assert sum(got[i]["kept"] for i in clean) >= 0.98 * len(clean)
+
+
 def test_line_dedup(spark):
     rng = random.Random(6)
     line = lambda: " ".join(words(rng, 12))
