@@ -120,31 +120,41 @@ def patience(a: list[int], b: list[int]) -> list[tuple[int, int]]:
     return sorted(out)
 
 
-def common_blocks(a: list[int], b: list[int], words: list[int], block_words: int) -> list[int]:
+def common_blocks(a: np.ndarray, b: np.ndarray, words: np.ndarray, block_words: int) -> np.ndarray:
     """Lines of `a` in aligned blocks of enough words."""
-    gone: list[int] = []
-    run: list[int] = []
-    last = (-2, -2)
-    for i, j in [*patience(a, b), (-9, -9)]:
-        if (i, j) != (last[0] + 1, last[1] + 1):
-            if sum(words[x] for x in run) >= block_words:
-                gone += run
-            run = []
-        run.append(i)
-        last = (i, j)
-    return gone
+    # equal ends, the whole of most copies, are found without leaving arrays
+    n = min(len(a), len(b))
+    differ = np.flatnonzero(a[:n] != b[:n])
+    head = int(differ[0]) if len(differ) else n
+    rest = n - head
+    differ = np.flatnonzero(a[len(a) - rest :][::-1] != b[len(b) - rest :][::-1])
+    tail = int(differ[0]) if len(differ) else rest
+    inner = patience(a[head : len(a) - tail].tolist(), b[head : len(b) - tail].tolist())
+    i = np.concatenate([np.arange(head), np.array([x for x, _ in inner], np.int64) + head, np.arange(len(a) - tail, len(a))])
+    j = np.concatenate([np.arange(head), np.array([y for _, y in inner], np.int64) + head, np.arange(len(b) - tail, len(b))])
+    if not len(i):
+        return i
+    start = np.concatenate([[True], (i[1:] != i[:-1] + 1) | (j[1:] != j[:-1] + 1)])
+    block = np.cumsum(start) - 1
+    return i[np.bincount(block, weights=words[i])[block] >= block_words]
 
 
 def align(block_words: int, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """row_id and lines to delete of each pair; lists are read from the batch as arrays, one pair at a time."""
     for batch in batches:
-        rows, lines = [], []
-        for row, a, w, b in zip(*(batch.column(i).to_pylist() for i in range(4)), strict=True):
-            gone = common_blocks(a, b, w, block_words)
-            if gone:
-                rows.append(row)
+        rows, lines, sizes = batch.column(0).to_numpy(), [], []
+        cells = [(x.offsets.to_numpy(), x.values.to_numpy()) for x in (batch.column(k) for k in (1, 2, 3))]
+        hit = []
+        for n in range(len(rows)):
+            a, words, b = (values[off[n] : off[n + 1]] for off, values in cells)
+            gone = common_blocks(a, b, words, block_words)
+            if len(gone):
+                hit.append(n)
                 lines.append(gone)
-        if rows:
-            yield pa.RecordBatch.from_arrays([pa.array(rows, pa.int64()), pa.array(lines, pa.list_(pa.int32()))], ["row_id", "gone"])
+                sizes.append(len(gone))
+        if hit:
+            offsets = pa.array(np.concatenate([[0], np.cumsum(sizes)]), pa.int32())
+            yield pa.RecordBatch.from_arrays([pa.array(rows[hit], pa.int64()), pa.ListArray.from_arrays(offsets, pa.array(np.concatenate(lines), pa.int32()))], ["row_id", "gone"])
 
 
 def deletions(rows: DataFrame, anchor_words: int = 5, block_words: int = 10) -> DataFrame:
