@@ -10,8 +10,10 @@ Documents with equal shingle sets form a class; classes are compared, copies nev
    Keys hold several shingles each, so a line or passage that many documents share does not
    bring them together.
 2. Meeting classes link to the smallest of their key; components of these links are groups
-   that no similar pair crosses.
-3. In each group a signature tree is built: leaves hold classes, nodes the OR of their
+   that no similar pair crosses. Chance meetings chain groups together, so they are refined:
+   signature trees are built over the classes' bitmaps alone (512 bytes a class, not the whole
+   set), and only pairs whose bitmaps and sizes allow enough overlap stay linked.
+3. In each refined group a signature tree is built: leaves hold classes, nodes the OR of their
    shingle bitmaps and the range of their sizes. A dual traversal drops node pairs whose
    greatest possible overlap is below the need, and pairs already known to be connected;
    what is left is compared shingle by shingle. Large groups are cut into blocks by hash and
@@ -20,7 +22,9 @@ Documents with equal shingle sets form a class; classes are compared, copies nev
 
 Defined results: a text without words, or null, has an empty set and is linked with nothing;
 one of fewer words than a shingle has its whole sequence as its only shingle; repeated rows
-are copies; an empty table gives no rows. Sets are compared by 64-bit hashes of shingles.
+are copies; an empty table gives no rows. A null doc_id is linked like any other, but lends its
+component no number: `component_id` is the smallest id that is not null. Sets are compared by
+64-bit hashes of shingles. `keep_one` numbers rows itself, so null and repeated ids lose nothing.
 """
 
 from __future__ import annotations
@@ -38,7 +42,7 @@ from streamsel.llm.common import MIX_A, MIX_B, flatten, mix, shingles, signed, s
 from streamsel.llm.graph import connected_components
 from streamsel.llm.rows import complete_groups, numbered_whole
 
-BITS = 2048
+BITS = 4096
 #: A task compares at most two blocks of about so many classes, or so many shingles (8 bytes each).
 BLOCK, BLOCK_SHINGLES = 8192, 4_000_000
 LEAF, CHILDREN = 16, 8
@@ -119,11 +123,21 @@ def class_hashes(grams: np.ndarray, bounds: np.ndarray) -> np.ndarray:
     return fold(grams, owner, len(counts), MIX_A) ^ (counts.astype(np.uint64) * np.uint64(MIX_B))
 
 
+def bitmaps(grams: np.ndarray, bounds: np.ndarray) -> np.ndarray:
+    """A row of BITS / 64 words for each set: the bits of its shingles."""
+    n = len(bounds) - 1
+    bits = np.zeros((n, BITS), bool)
+    bits[np.repeat(np.arange(n), np.diff(bounds)), (mix(grams ^ np.uint64(MIX_A)) % np.uint64(BITS)).astype(np.int64)] = True
+    return np.packbits(bits, axis=1).view(np.uint64)
+
+
 def describe(size: int, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         for part in slices(batch, "text"):
             grams, bounds = text_sets(part, "text", size)
-            yield pa.RecordBatch.from_arrays([part.column(0), pa.array(np.diff(bounds)), pa.array(signed(class_hashes(grams, bounds)))], ["doc_id", "n_shingles", "class"])
+            counts = np.diff(bounds)
+            lists = [row.tobytes() if n else None for row, n in zip(bitmaps(grams, bounds), counts, strict=True)]
+            yield pa.RecordBatch.from_arrays([part.column(0), pa.array(counts), pa.array(signed(class_hashes(grams, bounds))), pa.array(lists, pa.binary())], ["doc_id", "n_shingles", "class", "bits"])
 
 
 def part_keys(ladder: Ladder, grams: np.ndarray, own_class: np.uint64) -> np.ndarray:
@@ -209,12 +223,6 @@ def meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield joined_locally(held)
 
 
-def bitmap(grams: np.ndarray) -> np.ndarray:
-    bits = np.zeros(BITS, np.uint8)
-    bits[(mix(grams ^ np.uint64(MIX_A)) % np.uint64(BITS)).astype(np.int64)] = 1
-    return np.packbits(bits).view(np.uint64)
-
-
 class Node:
     __slots__ = ("bits", "items", "kids", "least_bits", "sizes")
 
@@ -239,10 +247,10 @@ def signature_tree(bits: np.ndarray, sizes: np.ndarray) -> Node:
     return level[0]
 
 
-def similar_links(sets: list[np.ndarray], per_cent: int) -> list[tuple[int, int]]:
-    """Enough similar pairs to connect all that similarity connects, found by dual traversal."""
-    n = len(sets)
-    bits, sizes = np.stack([bitmap(s) for s in sets]), np.array([len(s) for s in sets])
+def similar_links(bits: np.ndarray, sizes: np.ndarray, per_cent: int, sets: list[np.ndarray] | None = None) -> list[tuple[int, int]]:
+    """Enough similar pairs to connect all that similarity connects, found by dual traversal.
+    Without `sets`, pairs that bitmaps and sizes allow to be similar."""
+    n = len(sizes)
     root = np.arange(n)
 
     def could(overlap: int, a: int, b: int) -> bool:
@@ -286,6 +294,10 @@ def similar_links(sets: list[np.ndarray], per_cent: int) -> list[tuple[int, int]
         for i, j in zip(a[may].tolist(), b[may].tolist(), strict=True):
             if root[i] == root[j]:
                 continue
+            if sets is None:
+                links.append((i, j))
+                root[root == root[j]] = root[i]
+                continue
             small, large = (sets[i], sets[j]) if len(sets[i]) <= len(sets[j]) else (sets[j], sets[i])
             at = np.minimum(np.searchsorted(large, small), len(large) - 1)
             if could(int((large[at] == small).sum()), len(small), len(large)):
@@ -298,29 +310,47 @@ def gather_sets(size: int, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.Rec
     for batch in batches:
         for part in slices(batch, "text"):
             grams, bounds = text_sets(part, "text", size)
-            data = [grams[a:b].tobytes() for a, b in zip(bounds[:-1], bounds[1:], strict=True)]
             own = class_hashes(grams, bounds) == part.column(0).to_numpy().view(np.uint64)
-            yield pa.RecordBatch.from_arrays([part.column(0), pa.array(data, pa.binary())], ["class", "shingles"]).filter(pa.array(own))
+            data = [grams[a:b].tobytes() if o else None for a, b, o in zip(bounds[:-1], bounds[1:], own, strict=True)]
+            yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), pa.array(data, pa.binary())], ["class", "tasks", "shingles"]).filter(pa.array(own))
 
 
-def verify(per_cent: int, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+def each_task(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[np.ndarray, pa.Table]]:
+    """The classes of each task, once each, with their rows (task, class, ...)."""
     for group in complete_groups(batches):
         task, cls = group.column(0).to_numpy(), group.column(1).to_numpy()
         bounds = np.flatnonzero(np.concatenate([[True], task[1:] != task[:-1], [True]]))
-        out: list[tuple[int, int]] = []
         for lo, hi in zip(bounds[:-1].tolist(), bounds[1:].tolist(), strict=True):
-            sets = [np.frombuffer(s, np.uint64) for s in group.column(2).slice(lo, hi - lo).to_pylist()]
-            out += [(int(cls[lo + i]), int(cls[lo + j])) for i, j in similar_links(sets, per_cent)]
-        if out:
-            a, b = zip(*out, strict=True)
-            yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["src", "dst"])
+            own, first = np.unique(cls[lo:hi], return_index=True)
+            if len(own) > 1:
+                yield own, group.slice(lo, hi - lo).take(pa.array(first))
+
+
+def refine(per_cent: int, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Links between classes whose bitmaps allow them to be similar, joined within the task."""
+    for cls, rows in each_task(batches):
+        bits = np.frombuffer(b"".join(rows.column(3).to_pylist()), np.uint64).reshape(len(cls), -1)
+        links = similar_links(bits, rows.column(2).to_numpy().astype(np.int64), per_cent)
+        if links:
+            yield joined_locally([cls[np.array(links)]])
+
+
+def verify(per_cent: int, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for cls, rows in each_task(batches):
+        sets = [np.frombuffer(s, np.uint64) for s in rows.column(2).to_pylist()]
+        sizes = np.array([len(s) for s in sets])
+        bits = np.concatenate([bitmaps(s, np.array([0, len(s)])) for s in sets])
+        links = similar_links(bits, sizes, per_cent, sets)
+        if links:
+            a, b = cls[np.array(links)].T
+            yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], ["src", "dst"])
 
 
 def deal(light: DataFrame, per_cent: int) -> DataFrame:
-    """task, class: which tasks compare a class. A group of bounded size is one task. A larger one is
-    first cut into size levels (a class near a level's top is in the next one too, as sizes of
-    similar sets differ by a bounded ratio), and a level into blocks by hash, one task for each
-    pair of blocks."""
+    """class, speaker, n, tasks: which tasks compare a class. A group of bounded size is one task. A
+    larger one is first cut into size levels (a class near a level's top is in the next one too, as
+    sizes of similar sets differ by a bounded ratio), and a level into blocks by hash, one task for
+    each pair of blocks."""
 
     def bounded(keys: list[str], df: DataFrame, name: str) -> DataFrame:
         blocks = F.greatest(F.ceil(F.count(F.lit(1)) / BLOCK), F.ceil(F.sum("n") / BLOCK_SHINGLES)).cast("int")
@@ -332,13 +362,13 @@ def deal(light: DataFrame, per_cent: int) -> DataFrame:
     own = F.floor(F.log(F.col("n").cast("double")) / F.log(F.lit(span))).cast("int")
     near = F.col("n") * ratio * (1 + 1e-9) >= F.pow(F.lit(span), own + 1)
     levels = F.when(F.col("blocks") == 1, F.array(F.lit(-1))).when(near, F.array(own, own + 1)).otherwise(F.array(own))
-    placed = sized.select("class", "n", "group", F.explode(levels).alias("level"))
+    placed = sized.select("class", "speaker", "n", "group", F.explode(levels).alias("level"))
     parts = bounded(["group", "level"], placed, "counts")
     dealt = placed.join(parts, (F.col("group") == F.col("_group")) & (F.col("level") == F.col("_level")))
     dealt = dealt.withColumn("block", F.pmod(F.xxhash64("class"), F.col("blocks")).cast("int"))
     others = F.when(F.col("blocks") == 1, F.array(F.lit(0))).otherwise(F.array_remove(F.sequence(F.lit(0), F.col("blocks") - 1), F.col("block")))
-    tasks = dealt.select("class", "group", "level", "block", F.explode(others).alias("other"))
-    return tasks.select(F.xxhash64("group", "level", F.least("block", "other"), F.greatest("block", "other")).alias("task"), "class")
+    task = F.transform(others, lambda o: F.xxhash64("group", "level", F.least("block", o), F.greatest("block", o)))
+    return dealt.select("class", "speaker", "n", task.alias("tasks"))
 
 
 def join_documents(docs: DataFrame, words: int = 4, per_cent: int = 85) -> DataFrame:
@@ -347,20 +377,30 @@ def join_documents(docs: DataFrame, words: int = 4, per_cent: int = 85) -> DataF
     small_batches(spark)
     n = tasks_for(spark)
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    described = stash(texts.mapInArrow(lambda b: describe(words, b), "doc_id long, n_shingles long, class long"), "sets")
+    described = stash(texts.mapInArrow(lambda b: describe(words, b), "doc_id long, n_shingles long, class long, bits binary"), "sets")
     keys = texts.mapInArrow(lambda b: emit_keys(words, per_cent, b), "key long, class long")
     met = stash(keys.repartition(n, "key").sortWithinPartitions("key", "class").mapInArrow(meet, "src long, dst long"), "met")
-    groups = connected_components(met)
     speakers = described.where("n_shingles > 0").groupBy("class").agg(F.min("doc_id").alias("speaker"), F.min("n_shingles").alias("n"))
     sizes = speakers.select(F.col("class").alias("of"), "speaker", "n")
-    light = stash(groups.join(sizes, F.col("node") == F.col("of")).select(F.col("node").alias("class"), "speaker", "n", F.col("component").alias("group")), "groups")
-    asked = stash(deal(light, per_cent), "dealt")
+
+    def grouped(links: DataFrame) -> DataFrame:
+        groups = connected_components(links)
+        light = groups.join(sizes, F.col("node") == F.col("of")).select(F.col("node").alias("class"), "speaker", "n", F.col("component").alias("group"))
+        return stash(deal(stash(light, "groups"), per_cent), "dealt")
+
+    def by_task(rows: DataFrame, *columns: str) -> DataFrame:
+        each = rows.select(F.explode("tasks").alias("task"), *columns)
+        return each.repartition(n, "task").sortWithinPartitions("task", "class")
+
+    # what stands for a class is read at its speaker's row, so nothing is gathered by class
+    asked = grouped(met).select("tasks", "speaker", "n", F.col("class").alias("of"))
+    maps = described.where("n_shingles > 0").join(asked.hint("merge"), (F.col("doc_id").eqNullSafe(F.col("speaker"))) & (F.col("class") == F.col("of")))
+    refined = stash(by_task(maps, "class", "n", "bits").mapInArrow(lambda b: refine(per_cent, b), "src long, dst long"), "refined")
+    asked = grouped(refined).select("class", "speaker", "tasks")
     # a set is recomputed from its speaker's text; rows that repeat the id with another text are dropped
-    wanted = light.select("class", "speaker")
-    whole = texts.join(wanted.hint("merge"), F.col("doc_id") == F.col("speaker")).select("class", "text")
-    sets = stash(whole.mapInArrow(lambda b: gather_sets(words, b), "class long, shingles binary"), "shingles").dropDuplicates(["class"])
-    spread = asked.join(sets.withColumnRenamed("class", "of"), F.col("class") == F.col("of")).select("task", "class", "shingles")
-    links = stash(spread.repartition(n, "task").sortWithinPartitions("task", "class").mapInArrow(lambda b: verify(per_cent, b), "src long, dst long"), "links")
+    whole = texts.join(asked.hint("merge"), F.col("doc_id").eqNullSafe(F.col("speaker"))).select("class", "tasks", "text")
+    sets = whole.mapInArrow(lambda b: gather_sets(words, b), "class long, tasks array<long>, shingles binary")
+    links = stash(by_task(sets, "class", "shingles").mapInArrow(lambda b: verify(per_cent, b), "src long, dst long"), "links")
     components = connected_components(links)
     best = components.join(speakers, F.col("node") == F.col("class")).groupBy("component").agg(F.min("speaker").alias("least"))
     least = components.join(best.withColumnRenamed("component", "c"), F.col("component") == F.col("c")).select(F.col("node").alias("member"), "least")

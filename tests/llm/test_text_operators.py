@@ -120,6 +120,8 @@ def test_jaccard_join(spark, monkeypatch, size, per_cent, block):
     want = components(sets, per_cent)
     assert [got[i]["n_shingles"] for i in range(len(texts))] == [len(s) for s in sets]
     assert [got[i]["component_id"] for i in range(len(texts))] == want
+    nulls = jaccard_join.join_documents(frame(spark, [texts[20], texts[20], texts[20], None], [None, 7, None, None]), size, per_cent).collect()
+    assert [r["component_id"] for r in nulls if r["n_shingles"]] == [7, 7, 7]
     kept = {r["doc_id"] for r in jaccard_join.keep_one(frame(spark, texts), size, per_cent).collect()}
     assert kept == {i for i, c in enumerate(want) if i == c}
 
