@@ -9,11 +9,12 @@ Documents with equal shingle sets form a class; classes are compared, copies nev
    A set with so many empty parts that the argument fails meets its like by prefix filtering.
    Keys hold several shingles each, so a line or passage that many documents share does not
    bring them together.
-2. Meeting classes link to the smallest of their key; components of these links are groups
-   that no similar pair crosses. Chance meetings chain groups together, so they are refined:
-   signature trees are built over the classes' bitmaps alone (512 bytes a class, not the whole
-   set), and only pairs whose bitmaps and sizes allow enough overlap stay linked.
-3. In each refined group a signature tree is built: leaves hold classes, nodes the OR of their
+2. Classes that share a key are a group. Chance meetings are many, so groups are first refined:
+   signature trees over the classes' bitmaps alone (512 bytes a class, not the whole set) keep
+   the pairs whose bitmaps and sizes allow enough overlap. Groups of equal members count once;
+   each class's largest group goes first, and of the other groups only those go that are not
+   yet within one refined component, so copies of copies are not compared under every key.
+3. In each component of the refined links a signature tree is built: leaves hold classes, nodes the OR of their
    shingle bitmaps and the range of their sizes. A dual traversal drops node pairs whose
    greatest possible overlap is below the need, and pairs already known to be connected;
    what is left is compared shingle by shingle. Large groups are cut into blocks by hash and
@@ -199,28 +200,27 @@ def joined_locally(pairs: list[np.ndarray]) -> pa.RecordBatch:
 
 
 def meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Links between classes of one key (its classes come sorted), joined within the task, so that
-    few rounds are left for the components of all tasks. Some links at a time bound the memory."""
-    last_key, least, held, n = None, 0, [], 0
+    """The (key, class) rows, once each, of keys that several classes have; rows come sorted. One row is
+    held back, so a key may span any number of batches."""
+    last: tuple[np.ndarray, np.ndarray] | None = None
+    sent = False  # whether the row held back has been handed on
+
     for batch in batches:
         key, cls = batch.column(0).to_numpy(), batch.column(1).to_numpy()
         if not len(key):
             continue
-        head = np.ones(len(key), bool)
-        head[1:] = key[1:] != key[:-1]
-        head[0] = last_key is None or key[0] != last_key
-        first = np.maximum.accumulate(np.where(head, np.arange(len(key)), -1))
-        low = np.where(first >= 0, cls[first], least)
-        last_key, least = key[-1], low[-1]
-        pairs = np.stack([low, cls], 1)[low != cls]
-        if len(pairs):
-            held.append(pairs)
-            n += len(pairs)
-        if n >= 2_000_000:
-            yield joined_locally(held)
-            held, n = [], 0
-    if held:
-        yield joined_locally(held)
+        if last is not None:
+            key, cls = np.concatenate([last[0], key]), np.concatenate([last[1], cls])
+        new = np.concatenate([[True], (key[1:] != key[:-1]) | (cls[1:] != cls[:-1])])
+        key, cls = key[new], cls[new]
+        same = key[1:] == key[:-1]
+        hit = np.concatenate([[False], same]) | np.concatenate([same, [False]])
+        last, was_sent = (key[-1:], cls[-1:]), sent
+        sent = bool(hit[-1]) or (len(key) == 1 and was_sent)
+        if was_sent:
+            hit[0] = False
+        if hit.any():
+            yield pa.RecordBatch.from_arrays([pa.array(key[hit]), pa.array(cls[hit])], ["key", "class"])
 
 
 class Node:
@@ -247,11 +247,11 @@ def signature_tree(bits: np.ndarray, sizes: np.ndarray) -> Node:
     return level[0]
 
 
-def similar_links(bits: np.ndarray, sizes: np.ndarray, per_cent: int, sets: list[np.ndarray] | None = None) -> list[tuple[int, int]]:
+def similar_links(bits: np.ndarray, sizes: np.ndarray, per_cent: int, sets: list[np.ndarray] | None = None, known: np.ndarray | None = None) -> list[tuple[int, int]]:
     """Enough similar pairs to connect all that similarity connects, found by dual traversal.
-    Without `sets`, pairs that bitmaps and sizes allow to be similar."""
-    n = len(sizes)
-    root = np.arange(n)
+    Without `sets`, pairs that bitmaps and sizes allow to be similar. Rows of equal `known` are
+    connected already."""
+    root = np.arange(len(sizes)) if known is None else known.copy()
 
     def could(overlap: int, a: int, b: int) -> bool:
         return 100 * overlap >= per_cent * (a + b - overlap)
@@ -327,10 +327,12 @@ def each_task(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[np.ndarray, p
 
 
 def refine(per_cent: int, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Links between classes whose bitmaps allow them to be similar, joined within the task."""
+    """Links between classes whose bitmaps allow them to be similar, joined within the task; classes of
+    one component (`comp`) are not compared again."""
     for cls, rows in each_task(batches):
-        bits = np.frombuffer(b"".join(rows.column(3).to_pylist()), np.uint64).reshape(len(cls), -1)
-        links = similar_links(bits, rows.column(2).to_numpy().astype(np.int64), per_cent)
+        bits = np.frombuffer(b"".join(rows.column(4).to_pylist()), np.uint64).reshape(len(cls), -1)
+        known = np.unique(rows.column(3).to_numpy(), return_inverse=True)[1]
+        links = similar_links(bits, rows.column(2).to_numpy().astype(np.int64), per_cent, known=known)
         if links:
             yield joined_locally([cls[np.array(links)]])
 
@@ -379,24 +381,43 @@ def join_documents(docs: DataFrame, words: int = 4, per_cent: int = 85) -> DataF
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     described = stash(texts.mapInArrow(lambda b: describe(words, b), "doc_id long, n_shingles long, class long, bits binary"), "sets")
     keys = texts.mapInArrow(lambda b: emit_keys(words, per_cent, b), "key long, class long")
-    met = stash(keys.repartition(n, "key").sortWithinPartitions("key", "class").mapInArrow(meet, "src long, dst long"), "met")
+    met = stash(keys.repartition(n, "key").sortWithinPartitions("key", "class").mapInArrow(meet, "key long, class long"), "met")
     speakers = described.where("n_shingles > 0").groupBy("class").agg(F.min("doc_id").alias("speaker"), F.min("n_shingles").alias("n"))
     sizes = speakers.select(F.col("class").alias("of"), "speaker", "n")
 
-    def grouped(links: DataFrame) -> DataFrame:
-        groups = connected_components(links)
-        light = groups.join(sizes, F.col("node") == F.col("of")).select(F.col("node").alias("class"), "speaker", "n", F.col("component").alias("group"))
-        return stash(deal(stash(light, "groups"), per_cent), "dealt")
+    def dealt(groups: DataFrame) -> DataFrame:
+        light = groups.join(sizes, F.col("class") == F.col("of")).select("class", "speaker", "n", "group")
+        return deal(stash(light, "groups"), per_cent)
 
     def by_task(rows: DataFrame, *columns: str) -> DataFrame:
         each = rows.select(F.explode("tasks").alias("task"), *columns)
         return each.repartition(n, "task").sortWithinPartitions("task", "class")
 
-    # what stands for a class is read at its speaker's row, so nothing is gathered by class
-    asked = grouped(met).select("tasks", "speaker", "n", F.col("class").alias("of"))
-    maps = described.where("n_shingles > 0").join(asked.hint("merge"), (F.col("doc_id").eqNullSafe(F.col("speaker"))) & (F.col("class") == F.col("of")))
-    refined = stash(by_task(maps, "class", "n", "bits").mapInArrow(lambda b: refine(per_cent, b), "src long, dst long"), "refined")
-    asked = grouped(refined).select("class", "speaker", "tasks")
+    def refined(groups: DataFrame, known: DataFrame | None) -> DataFrame:
+        asked = dealt(groups).select("tasks", "speaker", F.col("class").alias("of"))
+        if known is not None:
+            asked = asked.join(known.hint("merge"), F.col("of") == F.col("node"), "left")
+        comp = F.col("of") if known is None else F.coalesce("component", "of")
+        asked = asked.select("tasks", "speaker", "of", comp.alias("comp"))
+        # what stands for a class is read at its speaker's row, so nothing is gathered by class
+        same = F.col("doc_id").eqNullSafe(F.col("speaker")) & (F.col("class") == F.col("of"))
+        maps = described.where("n_shingles > 0").join(asked.hint("merge"), same)
+        rows = by_task(maps, "class", F.col("n_shingles").alias("n"), "comp", "bits")
+        return stash(rows.mapInArrow(lambda b: refine(per_cent, b), "src long, dst long"), "refined")
+
+    # of keys with equal members the least stands for all
+    members = met.groupBy("key").agg(F.count(F.lit(1)).alias("size"), F.sum(F.xxhash64("class").cast("decimal(20)")).alias("mark"))
+    once = members.groupBy("size", "mark").agg(F.min("key").alias("group")).select("size", "group")
+    each = stash(met.join(once.hint("merge"), F.col("key") == F.col("group")).select("class", "group", "size"), "met")
+    most = each.groupBy("class").agg(F.max(F.struct("size", "group")).alias("top")).select(F.col("top.group").alias("g")).distinct()
+    first = refined(each.join(most.hint("merge"), F.col("group") == F.col("g")).select("class", "group"), None)
+    known = stash(connected_components(first), "known")
+    marked = each.join(known.hint("merge"), F.col("class") == F.col("node"), "left").select("class", "group", F.coalesce("component", "class").alias("comp"))
+    apart = marked.groupBy("group").agg(F.min("comp").alias("low"), F.max("comp").alias("high")).where("low <> high").select(F.col("group").alias("g"))
+    rest = each.join(apart.hint("merge"), F.col("group") == F.col("g")).join(most.withColumnRenamed("g", "done").hint("merge"), F.col("group") == F.col("done"), "left_anti")
+    second = refined(rest.select("class", "group"), known)
+    groups = connected_components(first.unionByName(second)).select(F.col("node").alias("class"), F.col("component").alias("group"))
+    asked = stash(dealt(groups), "dealt").select("class", "speaker", "tasks")
     # a set is recomputed from its speaker's text; rows that repeat the id with another text are dropped
     whole = texts.join(asked.hint("merge"), F.col("doc_id").eqNullSafe(F.col("speaker"))).select("class", "tasks", "text")
     sets = whole.mapInArrow(lambda b: gather_sets(words, b), "class long, tasks array<long>, shingles binary")

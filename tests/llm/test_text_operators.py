@@ -126,6 +126,23 @@ def test_jaccard_join(spark, monkeypatch, size, per_cent, block):
     assert kept == {i for i, c in enumerate(want) if i == c}
 
 
+def test_keys_of_several_classes_span_batches():
+    import numpy as np
+    import pyarrow as pa
+
+    rng = np.random.default_rng(19)
+    for _ in range(200):
+        rows = sorted(zip(rng.integers(0, 6, 14).tolist(), rng.integers(0, 4, 14).tolist()))
+        cuts = sorted(rng.integers(0, 15, 4).tolist())
+        parts = [rows[a:b] for a, b in zip([0, *cuts], [*cuts, 14])]
+        batches = [pa.RecordBatch.from_arrays([pa.array([k for k, _ in p], pa.int64()), pa.array([c for _, c in p], pa.int64())], ["key", "class"]) for p in parts]
+        got = [(k, c) for b in jaccard_join.meet(iter(batches)) for k, c in zip(*(x.to_pylist() for x in b.columns))]
+        by = defaultdict(set)
+        for k, c in rows:
+            by[k].add(c)
+        assert got == sorted((k, c) for k, cs in by.items() if len(cs) > 1 for c in cs)
+
+
 def test_parts_filter_is_complete():
     import numpy as np
 
