@@ -162,3 +162,14 @@ def weights_frame(spark, weights: dict[int, np.ndarray], schema: str = "t long,
 
 def squared_norm(points: DataFrame) -> float:
     return points.select(F.sum(F.aggregate("val", F.lit(0.0), lambda a, x: a + x * x)).alias("s")).head()["s"] or 0.0
+
+
+def entry_norms(long: DataFrame) -> DataFrame:
+    """One row: Frobenius norm, sum of absolute entries, largest absolute entry."""
+    v = F.col("value")
+    return long.agg(F.sqrt(F.sum(v * v)).alias("frobenius"), F.sum(F.abs(v)).alias("one"), F.max(F.abs(v)).alias("largest"))
+
+
+def spectral_norm(points: DataFrame, m: int, method: str = "auto") -> float:
+    """The largest singular value of all points."""
+    return float(truncated_svd(points, m, 1, method)[1][0])

@@ -50,6 +50,40 @@ def local_nmi(a: np.ndarray, b: np.ndarray, norm: str = "max") -> float:
     return mutual / {"max": max(ha, hb), "min": min(ha, hb), "mean": (ha + hb) / 2, "sqrt": sqrt(ha * hb)}[norm]
 
 
+def mean_nmi(results: DataFrame) -> DataFrame:
+    """subset, method, value -> method, subsets, mean_nmi, sd_nmi (of the subsets given)."""
+    return results.groupBy("method").agg(F.count("value").alias("subsets"), F.avg("value").alias("mean_nmi"), F.stddev_pop("value").alias("sd_nmi"))
+
+
+def nmi_ratio(results: DataFrame, base: str) -> DataFrame:
+    """setting, method, value -> setting, method, ratio to the method `base` in the same setting."""
+    of = results.where(F.col("method") == base).select("setting", F.col("value").alias("of"))
+    other = results.where(F.col("method") != base).join(of, "setting")
+    return other.select("setting", "method", F.when(F.col("of") != 0, F.col("value") / F.col("of")).alias("ratio"))
+
+
+def speedup(seconds: DataFrame, of: str) -> DataFrame:
+    """n, method, seconds -> n, method, times: how many times as long as `of` each method takes."""
+    own = seconds.where(F.col("method") == of).select("n", F.col("seconds").alias("own"))
+    return seconds.where(F.col("method") != of).join(own, "n").select("n", "method", (F.col("seconds") / F.col("own")).alias("times"))
+
+
+def nmi_by_step(assigned: DataFrame, truth: DataFrame, norm: str = "max") -> DataFrame:
+    """t, nmi: one value for each timestep of `assigned` (t, point_id, cluster), in one pass."""
+    cells = assigned.join(truth, "point_id").groupBy("t", "cluster", "label").agg(F.count(F.lit(1)).alias("n"))
+    sizes = cells.groupBy("t").agg(F.sum("n").alias("all_n"))
+    joint = cells.join(sizes, "t").withColumn("p", F.col("n") / F.col("all_n"))
+
+    def entropy(by: str) -> DataFrame:
+        return joint.groupBy("t", by).agg(F.sum("p").alias("p")).groupBy("t").agg((-F.sum(F.col("p") * F.log("p"))).alias("h_" + by))
+
+    both = joint.groupBy("t").agg((-F.sum(F.col("p") * F.log("p"))).alias("h_both"))
+    row = both.join(entropy("cluster"), "t").join(entropy("label"), "t")
+    a, b = F.col("h_cluster"), F.col("h_label")
+    base = {"max": F.greatest(a, b), "min": F.least(a, b), "mean": (a + b) / 2, "sqrt": F.sqrt(a * b)}[norm]
+    return row.select("t", F.when((a < 1e-12) | (b < 1e-12), 0.0).otherwise((a + b - F.col("h_both")) / base).alias("nmi"))
+
+
 def win_counts(results: DataFrame, a: str, b: str) -> DataFrame:
     """subset, method, value -> how often each of two methods is ahead."""
     wide = results.groupBy("subset").agg(F.max(F.when(F.col("method") == a, F.col("value"))).alias("a"), F.max(F.when(F.col("method") == b, F.col("value"))).alias("b"))
@@ -111,7 +145,7 @@ def spectrum_terms(s_all: np.ndarray, b_s: np.ndarray, k: int, ell: int, alpha:
     need = safe(sqrt(m) * kappa**2 * norm**2 * gamma_a * gamma_b * k * tail, gap**2)
     simple = safe(sqrt(m) * norm**2 * tail, gap**2)
     sk = float(b_s[k - 1])
-    u_bound = sqrt(2 * gap) / (sqrt(gap + 8 * kappa**2 * norm**2) * sqrt(sqrt(gap**2 + 16 * kappa**4 * norm**4)) + 1e-300)
+    u_bound = sqrt(2 * gap) / (sqrt(gap + 8 * kappa**2 * norm**2) * sqrt(gap**2 + 16 * kappa**4 * norm**4) + 1e-300)
     u_bound_theorem = sqrt(2) * gap / (sqrt(gap + 8 * kappa**2 * norm**2) * sqrt(gap**2 + 16 * kappa**4 * norm**4) + 1e-300)
     d_bound = safe(sqrt(tail), sk * sk + alpha) * sqrt(gamma_a * gamma_b * k / (ell - k)) if ell > k else np.inf
     total = safe(k * sqrt(tail), sk * sk + alpha) * sqrt(gamma_a * gamma_b / (ell - k)) + safe(float(s_all[k - 1]), float(s_all[k - 1]) ** 2 + alpha) * u_bound_theorem if ell > k else np.inf

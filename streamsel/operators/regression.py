@@ -83,6 +83,57 @@ def lars_path(g: np.ndarray, q: np.ndarray, most_nonzero: int) -> np.ndarray:
     return x
 
 
+def conjugate_ridge(product, q: np.ndarray, alpha: float, tol: float = 1e-10, most: int = 500) -> np.ndarray:
+    """Ridge for all targets by conjugate gradients; `product` maps x (m x k) to g x, so g need not exist."""
+    x, rest = np.zeros_like(q), q.copy()
+    way, size = rest.copy(), (rest * rest).sum(0)
+    stop = tol * np.maximum(size, 1e-300)
+    for _ in range(most):
+        if (size <= stop).all():
+            break
+        pushed = product(way) + alpha * way
+        bend = (way * pushed).sum(0)
+        step = np.divide(size, bend, out=np.zeros_like(size), where=bend > 0)
+        x, rest = x + step * way, rest - step * pushed
+        new = (rest * rest).sum(0)
+        way, size = rest + np.divide(new, size, out=np.zeros_like(new), where=size > 0) * way, new
+    return x
+
+
+def regress(points: DataFrame, targets: DataFrame, m: int, alpha: float, p: int = 2, gram_features: int = 4_096) -> np.ndarray:
+    """Coefficients (m x k) of any targets (point_id, v array<double>) on the points: ridge (p = 2, with
+    alpha 0 unregularised) or lasso (p = 1). Two summed matrices leave the workers, Y A and, up to
+    `gram_features` features, Y Y.T; beyond that ridge runs on products with the points."""
+    from streamsel.operators.distributed import _summed, feature_gram
+
+    if p not in (1, 2):
+        raise ValueError("p is 1 or 2")
+    first = targets.select(F.size("v").alias("k")).head()
+    if first is None:
+        return np.zeros((m, 0))
+    k = first["k"]
+    joined = points.join(targets.select("point_id", F.col("v").alias("_v")), "point_id")
+    # a target is appended to its point as features m, m + 1, ..., so one pass sums Y A
+    wide = joined.select("point_id", F.concat("idx", F.sequence(F.lit(m), F.lit(m + k - 1))).cast("array<int>").alias("idx"), F.concat("val", "_v").alias("val"))
+    q = _summed(wide, lambda y: y[:m] @ y[m:].T, m + k, k)
+    if p == 1:
+        x = lasso_targets(points.sparkSession, feature_gram(points, m), q, alpha=alpha).toPandas()
+        out = np.zeros((m, k))
+        out[x["feature_id"], x["h"]] = x["x"]
+        return out
+    if m <= gram_features:
+        return ridge_normal(feature_gram(points, m), q, alpha)
+    spark = points.sparkSession
+
+    def product(x: np.ndarray) -> np.ndarray:
+        shared = spark.sparkContext.broadcast(x)
+        out = _summed(points, lambda y: y @ (y.T @ shared.value), m, x.shape[1])
+        shared.destroy()
+        return out
+
+    return conjugate_ridge(product, q, alpha, most=100)
+
+
 def lasso_targets(spark: SparkSession, g: np.ndarray, q: np.ndarray, alpha: float | None = None, most_nonzero: int | None = None) -> DataFrame:
     """h, feature_id, x: all targets, one task each; the Gram matrix (m x m, checked by the caller) is broadcast."""
     shared = spark.sparkContext.broadcast((g, q))

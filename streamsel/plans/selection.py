@@ -6,6 +6,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -13,6 +14,7 @@ from streamsel.operators.distributed import feature_gram, merged_sketch, sketch_
 from streamsel.operators.local import dense_columns, eig_descending, thin
 from streamsel.operators.regression import lasso_targets
 from streamsel.operators.sketch import RelativeAlpha, SketchSelector, SketchState, as_alpha, ridge_from_svd, score_max
+from streamsel.sources.tables import written
 
 
 def step_matrices(points: DataFrame, m: int) -> Iterator[tuple[int, np.ndarray]]:
@@ -36,48 +38,108 @@ def step_points(points: DataFrame) -> Iterator[tuple[int, list, list]]:
         yield now, [r["idx"] for r in held], [r["val"] for r in held]
 
 
-def step_sketches(points: DataFrame, m: int, ell: int, kernel: str = "auto", slices: int = 4) -> DataFrame:
-    """t, b, head: a sketch of each step, made in parallel. A large step is cut into `slices`
-    before it is grouped, so no task holds a whole step's points."""
-    keyed = points.select("t", F.pmod(F.xxhash64("point_id"), F.lit(slices)).cast("int").alias("slice"), "idx", "val", "point_id")
-
-    def make(frame: pd.DataFrame) -> pd.DataFrame:
-        frame = frame.sort_values("point_id")
-        state = SketchState(m, ell, kernel)
-        for lo in range(0, len(frame), 1000):
-            part = frame.iloc[lo : lo + 1000]
-            state.absorb_points(list(part["idx"]), list(part["val"]))
-        row = sketch_rows(state).to_pandas()
-        row.insert(0, "t", int(frame["t"].iloc[0]))
-        return row
-
-    return keyed.groupBy("t", "slice").applyInPandas(make, "t long, b binary, head binary")
+def step_ranges(points: DataFrame, ranges: int) -> DataFrame:
+    """`points` with `part`: ranges of whole timesteps of about equal numbers of points, in order of t.
+    Their bounds are quantiles of t, the same whenever they are asked for."""
+    shares = [i / ranges for i in range(1, ranges)]
+    bounds = points.agg(F.percentile_approx("t", F.array(*[F.lit(x) for x in shares]), F.lit(10_000)).alias("b")).head()["b"] if shares else []
+    inside = F.size(F.filter(F.array(*[F.lit(int(x)) for x in sorted(set(bounds or []))]).cast("array<bigint>"), lambda x: F.col("t") > x))
+    return points.select(inside.cast("int").alias("part"), F.col("t").cast("long").alias("t"), F.col("point_id").cast("long").alias("point_id"), "idx", "val")
+
+
+def steps_in(batches) -> Iterator[tuple[int, int, list, list, bytes | None, bytes | None]]:
+    """(part, t, idx, val, b, head) of each step of sorted batches (part, t, point_id, idx, val, b, head);
+    only one step is held at a time."""
+    now, idx, val, extra = None, [], [], (None, None)
+    for batch in batches:
+        part, t, i, v = (batch.column(k).to_pylist() for k in (0, 1, 3, 4))
+        b, head = ((batch.column(k) for k in (5, 6)) if batch.num_columns > 5 else (None, None))
+        for n, key in enumerate(zip(part, t, strict=True)):
+            if key != now:
+                if now is not None:
+                    yield (*now, idx, val, *extra)
+                now, idx, val = key, [], []
+                extra = (b[n].as_py(), head[n].as_py()) if b is not None else (None, None)
+            if i[n] is not None:
+                idx.append(i[n])
+                val.append(v[n])
+    if now is not None:
+        yield (*now, idx, val, *extra)
+
+
+def range_weights(points: DataFrame, m: int, k: int, ell: int, alpha, kernel: str = "auto", ranges: int | None = None) -> DataFrame:
+    """t, feature_id, weight at every step, made on the executors. Each range of steps is sketched by a
+    task; the sketches of the ranges before it (at most `ranges` - 1 merges of m x ell doubles, however
+    long the stream) become a range's start, from which a second pass takes its steps in order. The
+    driver never holds points, nor more than one range's sketch beside the running one."""
+    spark = points.sparkSession
+    ranges = ranges or min(max(spark.sparkContext.defaultParallelism, 2), 64)
+    placed = written(step_ranges(points, ranges), "ranges")
+
+    def in_order(df: DataFrame) -> DataFrame:
+        return df.repartition(ranges, "part").sortWithinPartitions("part", "t", "point_id")
+
+    def sketch(batches):
+        state, now = None, None
+        for part, _, idx, val, _, _ in steps_in(batches):
+            if part != now:
+                if state is not None:
+                    yield with_part(state, now)
+                state, now = SketchState(m, ell, kernel), part
+            state.absorb_points(idx, val)
+        if state is not None:
+            yield with_part(state, now)
+
+    def with_part(state: SketchState, part: int) -> pa.RecordBatch:
+        row = sketch_rows(state)
+        return pa.RecordBatch.from_arrays([pa.array([part], pa.int32()), row.column(0), row.column(1)], ["part", "b", "head"])
+
+    sketches = written(in_order(placed).mapInArrow(sketch, "part int, b binary, head binary"), "range-sketches")
+    columns = "part int, t long, point_id long, idx array<int>, val array<double>, b binary, head binary"
+    starts, state = None, None
+    for row in sketches.orderBy("part").toLocalIterator():
+        if state is not None:  # a start goes before all steps of its range
+            head = sketch_rows(state)
+            start = spark.createDataFrame([(row["part"], -(1 << 62), -1, None, None, head.column(0)[0].as_py(), head.column(1)[0].as_py())], columns)
+            start = written(start, "start")
+            starts = start if starts is None else starts.unionByName(start)
+        own = sketch_from(row["b"], row["head"], m, ell, kernel)
+        state = own if state is None else state.merge(own)
+    whole = placed.select("*", F.lit(None).cast("binary").alias("b"), F.lit(None).cast("binary").alias("head"))
+    whole = whole if starts is None else whole.unionByName(starts)
+
+    def weigh(batches):
+        state, now = None, None
+        for part, t, idx, val, b, head in steps_in(batches):
+            if part != now:
+                now, state = part, SketchState(m, ell, kernel)
+            if b is not None:
+                state = sketch_from(b, head, m, ell, kernel)
+                continue
+            w = state.absorb_points(idx, val).weights(k, alpha)
+            yield pa.RecordBatch.from_arrays([pa.array(np.full(m, t)), pa.array(np.arange(m, dtype=np.int32)), pa.array(w)], ["t", "feature_id", "weight"])
+
+    return in_order(whole).mapInArrow(weigh, "t long, feature_id int, weight double")
 
 
 def stream_weights(points: DataFrame, m: int, k: int, ell: int | None = None, alpha=RelativeAlpha(3), mode: str = "sequential", kernel: str = "auto", **selector) -> DataFrame:
     """t, feature_id, weight at every step, from one pass over the points.
 
-    `sequential` is the exact recursion; `mergeable` sketches all steps in parallel and merges them
-    in order, which obeys the same error bound without being equal bit by bit."""
+    `sequential` is the exact recursion; `mergeable` sketches ranges of steps in parallel and starts
+    each range from the merged sketches before it, which obeys the same error bound without being
+    equal bit by bit."""
     chooser = SketchSelector(m, k, ell, alpha, kernel, **selector)
     out: dict[int, np.ndarray] = {}
     if mode == "sequential":
         for t, idx, val in step_points(points):
             out[t] = chooser.update_points(idx, val)
     elif mode == "mergeable":
-        state = chooser.state
-        for row in _in_order(step_sketches(points, m, state.ell, kernel)):
-            state.merge(sketch_from(row["b"], row["head"], m, state.ell, kernel))
-            out[row["t"]] = state.weights(k, chooser.alpha)
+        return range_weights(points, m, k, chooser.state.ell, chooser.alpha, kernel)
     else:
         raise ValueError(f"unknown mode {mode!r}")
     return weights_frame(points.sparkSession, out)
 
 
-def _in_order(sketches: DataFrame):
-    return sketches.orderBy("t").toLocalIterator()
-
-
 def final_weights(points: DataFrame, m: int, k: int, ell: int, alpha=RelativeAlpha(3)) -> np.ndarray:
     """Weights after all points by tree merges only: the form for very large steps."""
     return merged_sketch(points, m, ell).weights(k, alpha)
@@ -148,3 +210,16 @@ def load_sketch(spark, path: str, batch_id: int, kernel: str = "auto") -> Sketch
     state = sketch_from(bytes(row["b"]), bytes(row["head"]), row["m"], row["ell"], kernel)
     state.steps = row["steps"]
     return state
+
+
+def merge_sketches(spark, paths: list[tuple[str, int]], kernel: str = "auto") -> SketchState:
+    """One sketch from those that several jobs have saved (path, batch), merged in the order given."""
+    state = None
+    for path, batch_id in paths:
+        other = load_sketch(spark, path, batch_id, kernel)
+        if state is not None and (other.m, other.ell) != (state.m, state.ell):
+            raise ValueError("sketches of different shapes do not merge")
+        state = other if state is None else state.merge(other)
+    if state is None:
+        raise ValueError("no sketch to merge")
+    return state

@@ -114,9 +114,9 @@ def prefix_points(spark, sf_dir):
 
 @query("matrix_norms", f"WITH {tf_sql(200)} SELECT round(sqrt(sum(value * value)), 6) AS frobenius, round(sum(abs(value)), 5) AS one, max(abs(value)) AS largest FROM tf")
 def matrix_norms(spark, sf_dir):
-    v = F.col("value")
-    row = text_tf(spark, sf_dir, 200).agg(F.sqrt(F.sum(v * v)).alias("frobenius"), F.sum(F.abs(v)).alias("one"), F.max(F.abs(v)).alias("largest"))
-    return rounded(rounded(row, 6, "frobenius"), 5, "one")
+    from streamsel.operators.distributed import entry_norms
+
+    return rounded(rounded(entry_norms(text_tf(spark, sf_dir, 200)), 6, "frobenius"), 5, "one")
 
 
 @query("feature_gram", f"WITH {tf_sql(40)} SELECT a.feature_id AS f, b.feature_id AS g, round(sum(a.value * b.value), 6) AS gram FROM unit a JOIN unit b USING (point_id) WHERE a.feature_id <= b.feature_id GROUP BY ALL")

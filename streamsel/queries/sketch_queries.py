@@ -275,13 +275,18 @@ def orthogonal_ridge(spark, sf_dir):
     return rounded(indicator_fit(spark, sf_dir).select("feature", regression.orthogonal_ridge(F.col("xhat"), 3.0).alias("x")), 5, "x")
 
 
-@query("ranking_agreement", "SELECT true AS agree")
+@query("ranking_agreement", ORTHO_SQL + """, w AS (SELECT feature, greatest(abs(xhat) - 1500.0 / 2, 0) AS l, abs(xhat) / 1501 AS r FROM c),
+k AS (SELECT *, row_number() OVER (ORDER BY l DESC, feature) AS lasso_rank, row_number() OVER (ORDER BY r DESC, feature) AS ridge_rank, count(*) FILTER (l > 0) OVER () AS nonzero FROM w)
+SELECT feature, CAST(lasso_rank AS BIGINT) AS lasso_rank, CAST(ridge_rank AS BIGINT) AS ridge_rank, nonzero FROM k WHERE l > 0""")
 def ranking_agreement(spark, sf_dir):
-    """Where lasso weights are not zero, lasso and ridge rank alike (orthogonal design)."""
-    fit = indicator_fit(spark, sf_dir).select(F.hash("feature").alias("feature_id"), F.abs(regression.orthogonal_lasso(F.col("xhat"), 1500.0)).alias("l"), F.abs(regression.orthogonal_ridge(F.col("xhat"), 1500.0)).alias("r"))
-    lasso = select.rank_features(fit.select("feature_id", F.col("l").alias("weight"))).where("weight > 0")
-    ridge = select.rank_features(fit.select("feature_id", F.col("r").alias("weight")))
-    return lasso.join(ridge.select("feature_id", F.col("rank").alias("other")), "feature_id").agg(F.coalesce(F.every(F.col("rank") == F.col("other")), F.lit(True)).alias("agree"))
+    """The ranks that lasso and ridge give, where lasso weights are not zero (orthogonal design)."""
+    fit = indicator_fit(spark, sf_dir)
+    names = fit.select(F.col("feature").alias("feature_id"), F.abs(regression.orthogonal_lasso(F.col("xhat"), 1500.0)).alias("l"), F.abs(regression.orthogonal_ridge(F.col("xhat"), 1500.0)).alias("r"))
+    lasso = select.rank_features(names.select("feature_id", F.col("l").alias("weight"))).where("weight > 0")
+    ridge = select.rank_features(names.select("feature_id", F.col("r").alias("weight"))).select("feature_id", F.col("rank").alias("ridge_rank"))
+    count = lasso.agg(F.count(F.lit(1)).alias("nonzero"))  # one row
+    both = lasso.join(ridge, "feature_id").crossJoin(F.broadcast(count))
+    return longs(both.select(F.col("feature_id").alias("feature"), F.col("rank").alias("lasso_rank"), "ridge_rank", "nonzero"), "lasso_rank", "ridge_rank", "nonzero")
 
 
 @query("score_max_abs", "SELECT vec_id AS feature_id, CAST(list_max(list_transform(embedding, lambda x: abs(x))) AS DOUBLE) AS weight FROM embeddings")

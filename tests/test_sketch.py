@@ -226,3 +226,10 @@ def test_coreset_tree():
     assert len([x for x in tree.levels if x is not None]) <= 6
     cost = lambda c: ((y[:, None] - c[None]) ** 2).sum(2).min(1).sum()
     assert cost(tree.finalize()) <= 1.3 * baselines.local_kmeans(y, 4)[2]
+
+
+def test_direction_bound_by_hand():
+    """Singular values 2 and 1: kappa 2, norm 2, gap 3, so the root factors are 131 and 9 + 16 * 16 * 16."""
+    terms = measures.spectrum_terms(np.array([2.0, 1.0]), np.array([2.0, 1.0, 0.0]), 2, 3, 1.0, 4)
+    low = (131.0 * (9.0 + 4096.0)) ** 0.5
+    assert abs(terms["u_bound"] - 6.0**0.5 / low) < 1e-12 and abs(terms["u_bound_theorem"] - 3 * 2.0**0.5 / low) < 1e-12

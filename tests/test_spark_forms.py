@@ -52,6 +52,53 @@ def test_stream_modes(points, dense):
     assert (selection.offline_weights(points, M, 3, FixedAlpha(0.05), p=1) > 0).any()
 
 
+def test_ranges_keep_the_error_bound(points, dense):
+    ell = 12
+    got = selection.stream_weights(points, M, 3, ell, FixedAlpha(1.0), mode="mergeable").toPandas()
+    steps = sorted({r["t"] for r in points.select("t").distinct().collect()})
+    assert sorted(got["t"].unique()) == steps and (got.groupby("t").size() == M).all()
+    for n in (1, 3):
+        same = selection.range_weights(points, M, 3, M + 1, FixedAlpha(1.0), ranges=n).orderBy("t", "feature_id").toPandas()["weight"]
+        exact = selection.stream_weights(points, M, 3, M + 1, FixedAlpha(1.0)).orderBy("t", "feature_id").toPandas()["weight"]
+        assert np.allclose(same, exact, atol=1e-7)
+
+
+def test_regress_takes_any_target(points, dense):
+    rng = np.random.default_rng(21)
+    ids = [r["point_id"] for r in points.select("point_id").orderBy("t", "point_id").collect()]
+    a = rng.standard_normal((len(ids), 2))
+    targets = points.sparkSession.createDataFrame([(int(i), v.tolist()) for i, v in zip(ids, a)], "point_id long, v array<double>")
+    want = np.linalg.solve(dense @ dense.T + 0.5 * np.eye(M), dense @ a)
+    from streamsel.operators.regression import lasso_cd, regress
+
+    assert np.allclose(regress(points, targets, M, 0.5), want, atol=1e-8)
+    assert np.allclose(regress(points, targets, M, 0.5, gram_features=1), want, atol=1e-4)
+    x = regress(points, targets, M, 0.3, p=1)
+    assert np.allclose(x, np.column_stack([lasso_cd(dense @ dense.T, dense @ a[:, h], 0.3) for h in range(2)]), atol=1e-6)
+    assert abs(D.spectral_norm(points, M) - np.linalg.norm(dense, 2)) < 1e-8
+
+
+def test_means_ratios_and_steps(spark):
+    rows = spark.createDataFrame([(0, "a", 0.5), (1, "a", 0.7), (0, "b", 0.25)], "subset int, method string, value double")
+    assert {r["method"]: (r["subsets"], round(r["mean_nmi"], 9)) for r in measures.mean_nmi(rows).collect()} == {"a": (2, 0.6), "b": (1, 0.25)}
+    assert [(r["setting"], r["ratio"]) for r in measures.nmi_ratio(rows.withColumnRenamed("subset", "setting"), "a").collect()] == [(0, 0.5)]
+    times = spark.createDataFrame([(10, "sketch", 2.0), (10, "batch", 70.0)], "n long, method string, seconds double")
+    assert [(r["method"], r["times"]) for r in measures.speedup(times, "sketch").collect()] == [("batch", 35.0)]
+    truth = spark.createDataFrame([(i, str(i % 2)) for i in range(8)], "point_id long, label string")
+    assigned = spark.createDataFrame([(t, i, i % 2 if t else i // 4) for t in (0, 1) for i in range(8)], "t long, point_id long, cluster int")
+    assert {r["t"]: round(r["nmi"], 9) for r in measures.nmi_by_step(assigned, truth).collect()} == {0: 0.0, 1: 1.0}
+
+
+def test_saved_sketches_merge(spark, points, tmp_path):
+    for n in (0, 1):
+        chooser = SketchSelector(M, 3, M + 1, FixedAlpha(1.0))
+        for t, y in selection.step_matrices(points.where(F.col("t") % 2 == n), M):
+            chooser.update(y)
+        selection.save_sketch(spark, chooser.state, f"{tmp_path}/s{n}", 5)
+    both = selection.merge_sketches(spark, [(f"{tmp_path}/s0", 5), (f"{tmp_path}/s1", 5)])
+    assert np.allclose(both.weights(3, FixedAlpha(1.0)), selection.final_weights(points, M, 3, M + 1, FixedAlpha(1.0)), atol=1e-7)
+
+
 def test_targets(points, dense):
     total = (dense.T @ dense).sum(1)
     shifted = points.withColumn("val", F.transform("val", lambda x: F.abs(x)))
