@@ -41,7 +41,7 @@ from pyspark.sql import functions as F
 
 from streamsel.llm.common import MIX_A, MIX_B, flatten, mix, shingles, signed, slices, small_batches, stash, tasks_for, word_hashes
 from streamsel.llm.graph import connected_components
-from streamsel.llm.rows import complete_groups, numbered_whole
+from streamsel.llm.rows import complete_groups, numbered_whole, unused
 
 BITS = 4096
 #: A task compares at most two blocks of about so many classes, or so many shingles (8 bytes each).
@@ -433,7 +433,8 @@ def join_documents(docs: DataFrame, words: int = 4, per_cent: int = 85) -> DataF
 def keep_one(docs: DataFrame, words: int = 4, per_cent: int = 85) -> DataFrame:
     """The rows of `docs` that are the first of their component; documents without words stay. Rows
     are told apart by number: of those that repeat a text the first stays, whatever their ids."""
-    whole = numbered_whole(docs)
-    found = join_documents(whole.select(F.col("_row").alias("doc_id"), "text"), words, per_cent)
-    firsts = found.where(F.col("doc_id") == F.col("component_id")).select(F.col("doc_id").alias("_first"))
-    return whole.join(firsts.hint("merge"), F.col("_row") == F.col("_first"), "left_semi").select(*docs.columns)
+    row, first = unused(docs.columns, "_row", "_first")
+    whole = numbered_whole(docs, row)
+    found = join_documents(whole.select(F.col(row).alias("doc_id"), "text"), words, per_cent)
+    firsts = found.where(F.col("doc_id") == F.col("component_id")).select(F.col("doc_id").alias(first))
+    return whole.join(firsts.hint("merge"), F.col(row) == F.col(first), "left_semi").select(*[F.col(f"`{c}`") for c in docs.columns])

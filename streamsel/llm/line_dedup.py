@@ -27,7 +27,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from streamsel.llm.common import Roller, find_words, flatten, signed, slices, small_batches, stash
-from streamsel.llm.rows import numbered, numbered_whole
+from streamsel.llm.rows import numbered, numbered_whole, unused
 
 
 def anchor_spans(text: np.ndarray, words: np.ndarray, anchor_words: int, block_words: int) -> tuple[np.ndarray, np.ndarray]:
@@ -198,13 +198,13 @@ def clean(docs: DataFrame, **options) -> DataFrame:
     by number, so one that repeats an id, or has none, is changed or dropped alone."""
     small_batches(docs.sparkSession)
     columns = docs.columns
-    whole = numbered_whole(docs)
-    done = dedup_rows(whole.select(F.col("_row").alias("row_id"), F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")), **options)
+    row, of, text, emptied, chars = unused(columns, "_row", "_of", "_text", "_emptied", "_chars")
+    whole = numbered_whole(docs, row)
+    done = dedup_rows(whole.select(F.col(row).alias("row_id"), F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")), **options)
+    changed = done.where("n_removed > 0").select(F.col("row_id").alias(of), F.col("kept_text").alias(text), F.col("emptied").alias(emptied), F.char_length("kept_text").cast("long").alias(chars))
+    changed = stash(changed, "changed")
+    joined = whole.join(changed.hint("merge"), F.col(row) == F.col(of), "left").where(F.col(of).isNull() | ~F.col(emptied))
+    new = {"text": F.when(F.col(of).isNull(), F.col("text")).otherwise(F.col(text))}
     if "n_chars" in columns:
-        done = done.withColumn("n_chars_left", F.char_length("kept_text").cast("long"))
-    changed = stash(done.where("n_removed > 0").select(F.col("row_id").alias("_d"), "kept_text", "emptied", *(["n_chars_left"] if "n_chars" in columns else [])), "changed")
-    joined = whole.join(changed.hint("merge"), F.col("_row") == F.col("_d"), "left").where(F.col("_d").isNull() | ~F.col("emptied"))
-    new = {"text": F.when(F.col("_d").isNull(), F.col("text")).otherwise(F.col("kept_text"))}
-    if "n_chars" in columns:
-        new["n_chars"] = F.when(F.col("_d").isNull(), F.col("n_chars")).otherwise(F.col("n_chars_left"))
-    return joined.select(*[new[c].cast(docs.schema[c].dataType).alias(c) if c in new else joined[c] for c in columns])
+        new["n_chars"] = F.when(F.col(of).isNull(), F.col("n_chars")).otherwise(F.col(chars))
+    return joined.select(*[new[c].cast(docs.schema[c].dataType).alias(c) if c in new else F.col(f"`{c}`") for c in columns])

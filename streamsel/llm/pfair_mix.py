@@ -23,6 +23,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from streamsel.llm.common import let, stash
+from streamsel.llm.rows import unused
 
 
 def ranked_in_source(docs: DataFrame, id_col: str, source_col: str, bucket_rows: int = 20_000) -> tuple[DataFrame, DataFrame]:
@@ -113,9 +114,10 @@ def schedule(docs: DataFrame, weights: Mapping[str, float] | None = None, temper
 
 def mix(docs: DataFrame, **options) -> DataFrame:
     """All rows of `docs` with all their columns, in the order of the schedule."""
-    plan = schedule(docs, **options).select(F.col("doc_id").alias("_id"), F.col("source").alias("_source"), "slot", "place_in_block").distinct()
+    id_, source, at = unused(docs.columns, "_id", "_source", "_at")
+    plan = schedule(docs, **options).select(F.col("doc_id").alias(id_), F.col("source").alias(source), "slot", "place_in_block").distinct()
     # repeated (doc_id, source) rows share the first of their places
-    plan = plan.groupBy("_id", "_source").agg(F.min(F.struct("slot", "place_in_block")).alias("_at"))
-    same = F.col("doc_id").cast("long").eqNullSafe(F.col("_id")) & F.col("source").cast("string").eqNullSafe(F.col("_source"))
+    plan = plan.groupBy(id_, source).agg(F.min(F.struct("slot", "place_in_block")).alias(at))
+    same = F.col("doc_id").cast("long").eqNullSafe(F.col(id_)) & F.col("source").cast("string").eqNullSafe(F.col(source))
     joined = docs.join(plan.hint("merge"), same)
-    return joined.repartitionByRange(F.col("_at.slot"), F.col("_at.place_in_block")).sortWithinPartitions("_at").select(*[joined[c] for c in docs.columns])
+    return joined.repartitionByRange(F.col(f"{at}.slot"), F.col(f"{at}.place_in_block")).sortWithinPartitions(at).select(*[F.col(f"`{c}`") for c in docs.columns])

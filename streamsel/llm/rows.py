@@ -19,6 +19,17 @@ def numbered(docs: DataFrame) -> DataFrame:
     return stash(ordered.select(F.monotonically_increasing_id().alias("row_id"), "doc_id", "text"), "numbered")
 
 
+def unused(columns: list[str], *names: str) -> list[str]:
+    """`names`, lengthened until none is a column, whatever the case of its letters."""
+    taken, out = {c.lower() for c in columns}, []
+    for name in names:
+        while name.lower() in taken:
+            name += "_"
+        taken.add(name.lower())
+        out.append(name)
+    return out
+
+
 def numbered_whole(docs: DataFrame, name: str = "_row") -> DataFrame:
     """`docs` with all its columns and, as column `name`, the number that `numbered` would give the row."""
     key = F.col("doc_id").cast("long")

@@ -71,3 +71,20 @@ def test_every_line_of_a_block_is_in_an_anchor_inside_it():
                     continue
                 inside = {x for a, b in spans if i <= a and b <= j and words[a : b + 1].sum() >= 10 for x in range(a, b + 1)}
                 assert inside >= {x for x in range(i, j + 1) if words[x]}
+
+
+def test_columns_with_clashing_names_survive_the_stages(spark):
+    from streamsel.llm import pfair_mix
+
+    rng = random.Random(20)
+    a, b = sentence(rng, 14), sentence(rng, 30)
+    names = ["emptied", "kept_text", "row_id", "_row", "_of", "_text", "_at", "_id", "_source", "_first", "slot", "class", "group", "n_removed", "a.b"]
+    rows = [(i, t, "en", "s", len(t or ""), *[f"{n}{i}" for n in names]) for i, t in enumerate([a, f"{a}\n{b}", b, None])]
+    docs = spark.createDataFrame(rows, SCHEMA + "".join(f", `{n}` string" for n in names))
+    for stage in (line_dedup.clean, pfair_mix.mix, lambda d: jaccard_join.keep_one(d, 5, 80)):
+        out = stage(docs)
+        assert out.columns == docs.columns
+        for r in out.collect():
+            assert [r[n] for n in names] == [f"{n}{r['doc_id']}" for n in names]
+    cleaned = {r["doc_id"]: r["text"] for r in line_dedup.clean(docs).collect()}
+    assert cleaned == {0: a, 1: b, 3: None}  # the line of row 2 is first held by row 1
