@@ -77,7 +77,7 @@ def range_weights(points: DataFrame, m: int, k: int, ell: int, alpha, kernel: st
     placed = written(step_ranges(points, ranges), "ranges")
 
     def in_order(df: DataFrame) -> DataFrame:
-        return df.repartition(ranges, "part").sortWithinPartitions("part", "t", "point_id")
+        return df.repartitionByRange(ranges, "part").sortWithinPartitions("part", "t", "point_id")
 
     def sketch(batches):
         state, now = None, None
