@@ -144,6 +144,23 @@ def test_search_against_brute_force(spark):
     assert anisotropic_search.search(vectors.where("vec_id < 0"), vectors).count() == 0
 
 
+def test_many_copies_leave_room_for_other_candidates(spark):
+    rng = np.random.default_rng(5)
+    x = rng.standard_normal((400, 8))
+    rows = [(i, v.tolist()) for i, v in enumerate(x)] + [(1000 + i, x[3].tolist()) for i in range(300)]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>").repartition(5)
+    vectors = anisotropic_search.valid_vectors(df)
+    got = anisotropic_search.search(vectors, vectors.where("vec_id in (3, 5, 1100)"), 5, depth=40).orderBy("query_id", "rank").collect()
+    lists = {q: [r["vec_id"] for r in got if r["query_id"] == q] for q in (3, 5, 1100)}
+    assert lists[3] == [1000, 1001, 1002, 1003, 1004] and lists[1100] == [3, 1000, 1001, 1002, 1003]
+    ids = np.array([i for i, _ in rows])
+    unit = np.array([v for _, v in rows])
+    unit /= np.linalg.norm(unit, axis=1, keepdims=True)
+    s = unit @ unit[5]
+    s[ids == 5] = -9
+    assert lists[5] == ids[np.lexsort((ids, -np.round(s, 12)))[:5]].tolist()
+
+
 # ---------------------------------------------------------------- toxicity
 
 
