@@ -313,3 +313,29 @@ def test_passages(spark):
     assert (8, 6) in pairs or (8, 7) in pairs
     assert {k for k in pairs} <= {(9, 0), (7, 6), (8, 6), (8, 7)}
     assert compact_windows.passages(frame(spark, [])).count() == 0
+
+
+@pytest.mark.parametrize("flush", [compact_windows.FLUSH, 200])
+def test_passages_of_interleaved_variants_against_all_pairs(spark, monkeypatch, flush):
+    import numpy as np
+    import pyarrow as pa
+
+    monkeypatch.setattr(compact_windows, "FLUSH", flush)
+    rng = random.Random(31)
+    passage = words(rng, 120, 10**6)
+    # three variants, of which two share half of the passage, one holder after the other
+    kinds = [passage, passage[:60] + words(rng, 60, 10**6), words(rng, 60, 10**6) + passage[60:]]
+    texts = [" ".join(words(rng, 20 + i, 10**6) + kinds[i % 3] + words(rng, 30, 10**6)) for i in range(45)]
+    texts += [" ".join(words(rng, 200, 10**6)) for _ in range(5)]
+    got = compact_windows.passages(frame(spark, texts).repartition(4)).collect()
+    hashes, owner = compact_windows.word_hashes(*compact_windows.flatten(pa.array(texts)))
+    tokens, text, _ = compact_windows.shingles(hashes, owner, 5)
+    each = np.split(tokens, np.searchsorted(text, np.arange(1, len(texts))))
+    want = {(a, b) for a in range(len(texts)) for b in range(a) if next(compact_windows.best_stretches(each[a], each[b], 46, 0.8), None)}
+    root = list(range(len(texts)))
+    for r in got:
+        a, b = root[r["doc_id"]], root[r["other_doc_id"]]
+        assert tuple(sorted((r["doc_id"], r["other_doc_id"]), reverse=True)) in want
+        root = [b if x == a else x for x in root]
+    assert {x for p in want for x in p} == set(range(45)) == {x for r in got for x in (r["doc_id"], r["other_doc_id"])}
+    assert all(root[a] == root[b] for a, b in want)
