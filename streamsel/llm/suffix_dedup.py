@@ -10,12 +10,14 @@
    grouped by anchor, and their suffixes are ordered by deep-shallow sorting: a multikey sort
    on eight-byte symbols down to a shallow depth, then blind tries for the groups that still
    share their prefix. Suffixes that agree on `length` bytes are repeats.
-   An anchor with more than `HOT` different blocks (a passage in a great many contexts) is not
-   gathered in one task: its windows are exploded and grouped by a 128-bit hash, with the
-   first occurrence found by a partial aggregate.
+   An anchor with more than `HOT` different blocks (a passage in a great many contexts) is broken
+   up first: its blocks are cut where the anchor's offset in the window passes a multiple of a
+   width, and the bytes that all windows of such a stretch share become the new anchor. Equal
+   windows have equal offsets, so they stay together. Step 1 settles the new blocks again, and
+   widths shrink to one, where a stretch is one window; what is left at any width is sorted.
 3. Spans are joined to their documents and merged.
 
-Block and window equality in steps 1 and in hot groups is by 128 bits of hash. Defined
+Block equality in step 1 is by 128 bits of hash. Defined
 results: null text is empty; repeated (doc_id, text) rows count as rows of their own, in
 row order; an empty table gives no rows; texts of any length are whole.
 """
@@ -27,6 +29,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -37,9 +40,9 @@ GRAM = 32
 HOT = 256
 SHALLOW = 24
 FLUSH = 1_000_000
-BLOCKS = "key long, block long, row_id long, start int, windows int, settled boolean"
-FOUND = "row_id long, start int, windows int, key long, kind int"
-STRINGS = "key long, other long, row_id long, start int, windows int, bytes binary"
+BLOCKS = "key long, block long, row_id long, start int, windows int, at int, settled boolean"
+FOUND = "row_id long, start int, windows int, at int, key long, kind int"
+STRINGS = "key long, row_id long, start int, windows int, bytes binary"
 SPANS = "row_id long, low int, high int"
 
 
@@ -64,10 +67,10 @@ def leftmost_minima(values: np.ndarray, width: int) -> np.ndarray:
 
 
 def blocks_of(data: np.ndarray, off: np.ndarray, length: int) -> tuple[np.ndarray, ...]:
-    """text number, start in the text, windows, anchor hash and block hash of all blocks."""
+    """text number, start in the text, windows, the anchor's place in the text, anchor hash and block hash of all blocks."""
     n = len(data)
     if n < length:
-        return (np.zeros(0, np.int64),) * 3 + (np.zeros(0, np.uint64),) * 2
+        return (np.zeros(0, np.int64),) * 4 + (np.zeros(0, np.uint64),) * 2
     roll = Roller(data)
     grams = np.arange(n - GRAM + 1)
     hashes = roll.spans(grams, grams + GRAM)
@@ -80,39 +83,85 @@ def blocks_of(data: np.ndarray, off: np.ndarray, length: int) -> tuple[np.ndarra
     run = np.cumsum(first) - 1
     windows = np.bincount(run[whole], minlength=len(starts))
     block = roll.spans(starts, starts + windows + length - 1)
-    return text[starts], starts - off[text[starts]], windows, hashes[at[starts]], block
+    base = off[text[starts]]
+    return text[starts], starts - base, windows, at[starts] - base, hashes[at[starts]], block
 
 
-def emit_blocks(length: int, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Blocks of a task's documents; those that repeat within FLUSH blocks are settled here."""
+def settled_here(found: Iterator[tuple[np.ndarray, ...]]) -> Iterator[pa.RecordBatch]:
+    """Blocks (key, block, row, start, windows, at) of a task; those that repeat within FLUSH blocks are settled here."""
     held: list[tuple[np.ndarray, ...]] = []
 
     def flush() -> pa.RecordBatch:
-        key, block, row, start, windows = (np.concatenate(x) for x in zip(*held, strict=True))
+        key, block, row, start, windows, at = (np.concatenate(x) for x in zip(*held, strict=True))
         held.clear()
         order = np.lexsort((start, row, block, key))
-        key, block, row, start, windows = (x[order] for x in (key, block, row, start, windows))
+        key, block, row, start, windows, at = (x[order] for x in (key, block, row, start, windows, at))
         again = np.zeros(len(key), bool)
         again[1:] = (key[1:] == key[:-1]) & (block[1:] == block[:-1])
         # settled rows are sent by their place, so that a hot block's rows spread over tasks
         sent = np.where(again, mix(row.view(np.uint64) * np.uint64(MIX_B) + start.astype(np.uint64)), key)
-        return pa.RecordBatch.from_arrays([pa.array(signed(sent)), pa.array(signed(block)), pa.array(row), pa.array(start.astype(np.int32)), pa.array(windows.astype(np.int32)), pa.array(again)], ["key", "block", "row_id", "start", "windows", "settled"])
+        small = [pa.array(x.astype(np.int32)) for x in (start, windows, at)]
+        return pa.RecordBatch.from_arrays([pa.array(signed(sent)), pa.array(signed(block)), pa.array(row), *small, pa.array(again)], ["key", "block", "row_id", "start", "windows", "at", "settled"])
 
-    for batch in batches:
-        for part in slices(batch, "text"):
-            rows = part.column(0).to_numpy()
-            text, start, windows, key, block = blocks_of(*flatten(part.column(1)), length)
-            held.append((key, block, rows[text], start, windows))
-            if sum(len(x[0]) for x in held) >= FLUSH:
-                yield flush()
+    for blocks in found:
+        held.append(blocks)
+        if sum(len(x[0]) for x in held) >= FLUSH:
+            yield flush()
     if held:
         yield flush()
 
 
+def emit_blocks(length: int, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def found() -> Iterator[tuple[np.ndarray, ...]]:
+        for batch in batches:
+            for part in slices(batch, "text"):
+                rows = part.column(0).to_numpy()
+                text, start, windows, at, key, block = blocks_of(*flatten(part.column(1)), length)
+                yield key, block, rows[text], start, windows, at
+
+    return settled_here(found())
+
+
+def widths(length: int) -> list[int]:
+    """Widths of stretches of anchor offsets, ever finer, down to one."""
+    out, width = [], length - GRAM + 1
+    while width > 1:
+        width = -(-width // 4)
+        out.append(width)
+    return out
+
+
+def split_blocks(length: int, width: int, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """The `wanted` blocks cut into stretches of `width` anchor offsets. The key is the bytes that
+    every window of the stretch has in common, a block again all bytes of its windows."""
+
+    def found() -> Iterator[tuple[np.ndarray, ...]]:
+        for batch in batches:
+            for part in slices(batch, "text"):
+                data, off = flatten(part.column(1))
+                wanted = part.column(2)
+                owner = np.repeat(np.arange(part.num_rows), pc.list_value_length(wanted).to_numpy(zero_copy_only=False))
+                start, windows, at = (x.to_numpy().astype(np.int64) for x in wanted.flatten().flatten())
+                low, high = at - start - windows + 1, at - start  # offsets of the anchor in the block's windows
+                first = low // width
+                times = high // width - first + 1
+                of = np.repeat(np.arange(len(owner)), times)
+                cell = first[of] + np.arange(len(of)) - np.repeat(np.cumsum(times) - times, times)
+                least, most = cell * width, np.minimum(cell * width + width, length - GRAM + 1) - 1
+                a, b = np.maximum(low[of], least), np.minimum(high[of], most)
+                base, at = off[owner[of]], at[of]
+                roll = Roller(data)
+                key = mix(roll.spans(base + at - least, base + at + length - most) ^ mix(cell.astype(np.uint64) + np.uint64(width << 32)))
+                block = roll.spans(base + at - b, base + at - a + length)
+                yield key, block, part.column(0).to_numpy()[owner[of]], at - b, b - a + 1, at
+
+    return settled_here(found())
+
+
 def settle(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """kind 0: a block to remove; 1: a first occurrence to compare; 2: the same, under a hot anchor."""
     for group in complete_groups(batches):
-        key, block, row, start, windows, settled = (group.column(i).to_numpy() for i in range(6))
+        key, block, row, start, windows, at, settled = (group.column(i).to_numpy() for i in range(7))
         own = ~settled
         head = np.ones(len(key), bool)
         head[1:] = (key[1:] != key[:-1]) | (block[1:] != block[:-1]) | settled[:-1]
@@ -121,33 +170,20 @@ def settle(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         kinds = np.bincount(number, weights=head)[number]
         kind = np.where(~head, 0, np.where(kinds > HOT, 2, 1))
         keep = ~head | (kinds > 1)
-        yield pa.RecordBatch.from_arrays([pa.array(x[keep]) for x in (row, start, windows, key, kind.astype(np.int32))], ["row_id", "start", "windows", "key", "kind"])
+        yield pa.RecordBatch.from_arrays([pa.array(x[keep]) for x in (row, start, windows, at, key, kind.astype(np.int32))], ["row_id", "start", "windows", "at", "key", "kind"])
 
 
 def cut_strings(length: int, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """The bytes of blocks to compare; for hot anchors the hashes of all their windows."""
-    names = ["key", "other", "row_id", "start", "windows", "bytes"]
-    types_ = [pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.binary()]
+    """The bytes of blocks to compare."""
     for batch in batches:
-        rows: list[tuple] = []
-        for row, text, wanted in zip(batch.column(0).to_pylist(), batch.column(1), batch.column(2).to_pylist(), strict=True):
-            data = text.as_buffer() if text.is_valid else b""
-            data = np.frombuffer(data, np.uint8)
-            roll = None
-            for w in wanted:
-                start, windows = w["start"], w["windows"]
-                if w["kind"] == 1:
-                    rows.append((w["key"], 0, row, start, windows, data[start : start + windows + length - 1].tobytes()))
-                else:
-                    roll = roll or (Roller(data), Roller(data, MIX_B | 1))
-                    at = np.arange(start, start + windows)
-                    a, b = (signed(r.spans(at, at + length)).tolist() for r in roll)
-                    rows += [(x, y, row, p, 1, None) for x, y, p in zip(a, b, at.tolist(), strict=True)]
-            if len(rows) > 50_000:
-                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), types_, strict=True)], names)
-                rows = []
-        if rows:
-            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), types_, strict=True)], names)
+        for part in slices(batch, "text"):
+            data, off = flatten(part.column(1))
+            wanted = part.column(2)
+            owner = np.repeat(np.arange(part.num_rows), pc.list_value_length(wanted).to_numpy(zero_copy_only=False))
+            start, windows, key = wanted.flatten().flatten()
+            low = off[owner] + start.to_numpy()
+            cut = [data[a:b].tobytes() for a, b in zip(low.tolist(), (low + windows.to_numpy() + (length - 1)).tolist(), strict=True)]
+            yield pa.RecordBatch.from_arrays([key, pa.array(part.column(0).to_numpy()[owner]), start, windows, pa.array(cut, pa.binary())], ["key", "row_id", "start", "windows", "bytes"])
 
 
 class BlindTrie:
@@ -235,8 +271,8 @@ def deep_shallow(strings: list[bytes], starts: np.ndarray, owner: np.ndarray, le
 
 def compare_strings(length: int, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for group in complete_groups(batches):
-        key, _, row, start, windows = (group.column(i).to_numpy() for i in range(5))
-        strings = group.column(5).to_pylist()
+        key, row, start, windows = (group.column(i).to_numpy() for i in range(4))
+        strings = group.column(4).to_pylist()
         bounds = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1], [True]]))
         lo = 0
         while lo < len(bounds) - 1:  # some anchors at a time
@@ -265,23 +301,28 @@ def repeated_spans(rows: DataFrame, length: int = 100) -> DataFrame:
     """row_id, spans: byte spans (low, high) of `rows` (row_id, text) to remove; they may overlap."""
     n = tasks_for(rows.sparkSession)
     texts = rows.select("row_id", "text")
-    blocks = texts.mapInArrow(lambda b: emit_blocks(length, b), BLOCKS)
-    found = stash(blocks.repartition(n, "key").sortWithinPartitions("key", "block", "settled", "row_id", "start").mapInArrow(settle, FOUND), "blocks")
-    wanted = found.where("kind > 0").groupBy("row_id").agg(F.collect_list(F.struct("start", "windows", "key", "kind")).alias("wanted"))
-    asked = texts.join(wanted.hint("merge"), "row_id").select("row_id", "text", "wanted")
-    strings = stash(asked.mapInArrow(lambda b: cut_strings(length, b), STRINGS), "strings")
-    plain = strings.where(F.col("bytes").isNotNull()).repartition(n, "key").sortWithinPartitions("key").mapInArrow(lambda b: compare_strings(length, b), SPANS)
-    settled = found.where("kind = 0").select("row_id", F.col("start").alias("low"), (F.col("start") + F.col("windows") + (length - 1)).alias("high"))
-    by_row = settled.unionByName(plain).groupBy("row_id").agg(F.collect_list(F.struct("low", "high")).alias("spans"))
-    # hot anchors: what is first stays, so each block loses its windows but those; rows of the last
-    # join are documents, not windows
-    hot = strings.where(F.col("bytes").isNull()).select("key", "other", "row_id", "start")
-    first = hot.groupBy("key", "other").agg(F.min(F.struct("row_id", "start")).alias("first"))
-    stay = first.groupBy(F.col("first.row_id").alias("of")).agg(F.collect_list("first.start").alias("stay"))
-    blocks = found.where("kind = 2").groupBy("row_id").agg(F.collect_list(F.sequence(F.col("start"), F.col("start") + F.col("windows") - 1)).alias("all"))
-    again = F.array_except(F.flatten("all"), F.coalesce("stay", F.array().cast("array<int>")))
-    lost = blocks.join(stay, F.col("row_id") == F.col("of"), "left").select("row_id", F.transform(again, lambda x: F.struct(x.alias("low"), (x + length).alias("high"))).alias("spans"))
-    return by_row.unionByName(lost).groupBy("row_id").agg(F.flatten(F.collect_list("spans")).alias("spans"))
+
+    def looked_up(found: DataFrame, *columns: str) -> DataFrame:
+        """The texts of the documents that `found` names, each with its blocks."""
+        wanted = found.groupBy("row_id").agg(F.collect_list(F.struct(*columns)).alias("wanted"))
+        return texts.join(wanted.hint("merge"), "row_id").select("row_id", "text", "wanted")
+
+    def settled(blocks: DataFrame) -> DataFrame:
+        return stash(blocks.repartition(n, "key").sortWithinPartitions("key", "block", "settled", "row_id", "start").mapInArrow(settle, FOUND), "blocks")
+
+    found = settled(texts.mapInArrow(lambda b: emit_blocks(length, b), BLOCKS))
+    closed, compared = found.where("kind = 0"), found.where("kind = 1")
+    for width in widths(length):  # four widths at most for 100 bytes; cold tables need none
+        hot = found.where("kind = 2")
+        if hot.isEmpty():
+            break
+        asked = looked_up(hot, "start", "windows", "at")
+        found = settled(asked.mapInArrow(lambda b, width=width: split_blocks(length, width, b), BLOCKS))
+        closed, compared = closed.unionByName(found.where("kind = 0")), compared.unionByName(found.where("kind = 1"))
+    strings = looked_up(compared, "start", "windows", "key").mapInArrow(lambda b: cut_strings(length, b), STRINGS)
+    plain = strings.repartition(n, "key").sortWithinPartitions("key").mapInArrow(lambda b: compare_strings(length, b), SPANS)
+    whole = closed.select("row_id", F.col("start").alias("low"), (F.col("start") + F.col("windows") + (length - 1)).alias("high"))
+    return whole.unionByName(plain).groupBy("row_id").agg(F.collect_list(F.struct("low", "high")).alias("spans"))
 
 
 CLEANED = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, kept_text string"
