@@ -12,7 +12,10 @@ runs only. Pieces get their ranks in parallel (counts of (bucket, length), then
 and their places by an equi-join on length with a table of rank ranges.
 
 Defined results: a null text is an empty one and gives the single end token; repeated rows
-are packed each; an empty table gives no rows. Texts of any length are whole.
+are packed each; an empty table gives no rows. Texts of any length are whole. Pieces of equal
+length take their places by hash and doc_id or, with `in_order`, in the order that the rows of
+`docs` have in their files, so a schedule that an earlier stage has written carries over to the
+sequences (a table that is not read from files has no such order and goes by hash).
 """
 
 from __future__ import annotations
@@ -24,6 +27,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+from pyspark.errors import AnalysisException
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -87,12 +91,17 @@ def cut_pieces(path: str, capacity: int, end_id: int, batches: Iterator[pa.Recor
     end, step = np.array([end_id], "<u4").tobytes(), 4 * capacity
     for batch in batches:
         rows: list[tuple] = []
-        for doc, text in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
+        owner: list[int] = []
+        for i, (doc, text) in enumerate(zip(batch.column(0).to_pylist(), batch.column(1), strict=True)):
             ids = token_bytes(kept, text.as_py() or "") + end
-            rows += [(doc, n, at // 4, len(part) // 4, zlib.crc32(part)) for n, at in enumerate(range(0, len(ids), step)) for part in [ids[at : at + step]]]
+            cut = [(doc, n, at // 4, len(part) // 4, zlib.crc32(part)) for n, at in enumerate(range(0, len(ids), step)) for part in [ids[at : at + step]]]
+            rows += cut
+            owner += [i] * len(cut)
         if rows:
             types_ = [pa.int64(), pa.int32(), pa.int64(), pa.int32(), pa.int64()]
-            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), types_, strict=True)], ["doc_id", "piece", "start", "length", "ids_crc32"])
+            columns = [pa.array(c, t) for c, t in zip(zip(*rows, strict=True), types_, strict=True)]
+            whose = [batch.column(c).take(pa.array(owner)) for c in range(2, batch.num_columns)]
+            yield pa.RecordBatch.from_arrays([*columns, *whose], ["doc_id", "piece", "start", "length", "ids_crc32", *batch.schema.names[2:]])
 
 
 class Run:
@@ -141,19 +150,34 @@ def sweep(sizes: dict[int, int], capacity: int) -> list[tuple[int, int, int, int
     return placed
 
 
-def pieces_of(docs: DataFrame, tokenizer_path: str, capacity: int = 4096, end_id: int = 1) -> DataFrame:
-    """One row for each piece; the only pass over the texts."""
-    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    return texts.mapInArrow(lambda batches: cut_pieces(tokenizer_path, capacity, end_id, batches), PIECES)
+def from_files(docs: DataFrame) -> bool:
+    """Whether the rows of `docs` know their file and their place in it."""
+    try:
+        docs.select("_metadata.file_name", "_metadata.row_index")
+    except AnalysisException:
+        return False
+    return True
 
 
-def pack(docs: DataFrame, tokenizer_path: str, capacity: int = 4096, end_id: int = 1, bucket_rows: int = 20_000) -> DataFrame:
+def pieces_of(docs: DataFrame, tokenizer_path: str, capacity: int = 4096, end_id: int = 1, in_order: bool = False) -> DataFrame:
+    """One row for each piece; the only pass over the texts. `in_order` adds the row's file and place."""
+    place = [F.col("_metadata.file_name").alias("file"), F.col("_metadata.row_index").alias("at")] if in_order else []
+    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), *place)
+    schema = PIECES + (", file string, at long" if in_order else "")
+    return texts.mapInArrow(lambda batches: cut_pieces(tokenizer_path, capacity, end_id, batches), schema)
+
+
+def pack(docs: DataFrame, tokenizer_path: str, capacity: int = 4096, end_id: int = 1, bucket_rows: int = 20_000, in_order: bool = False) -> DataFrame:
     """doc_id, piece, start, length, ids_crc32, sequence_id, offset of every piece."""
     spark = docs.sparkSession
     small_batches(spark)
-    pieces = stash(pieces_of(docs, tokenizer_path, capacity, end_id), "pieces")
-    buckets = max(64, -(-pieces.count() // bucket_rows))
-    pieces = pieces.withColumn("bucket", F.pmod(F.xxhash64("doc_id", "piece"), F.lit(buckets)).cast("int"))
+    in_order = in_order and from_files(docs)
+    pieces = stash(pieces_of(docs, tokenizer_path, capacity, end_id, in_order), "pieces")
+    if in_order:  # a bucket is a run of rows of a file, so buckets in order are rows in order
+        pieces = pieces.withColumn("bucket", F.struct("file", F.floor(F.col("at") / bucket_rows).alias("run")))
+    else:
+        buckets = max(64, -(-pieces.count() // bucket_rows))
+        pieces = pieces.withColumn("bucket", F.pmod(F.xxhash64("doc_id", "piece"), F.lit(buckets)).cast("int"))
     counts = stash(pieces.groupBy("length", "bucket").agg(F.count(F.lit(1)).alias("n")), "lengths")
     # at most `capacity` rows, whatever the corpus holds
     sizes = {r["length"]: r["n"] for r in counts.groupBy("length").agg(F.sum("n").alias("n")).collect()}
@@ -162,7 +186,7 @@ def pack(docs: DataFrame, tokenizer_path: str, capacity: int = 4096, end_id: int
     plan = spark.createDataFrame(sweep(sizes, capacity), "of_length int, low long, high long, first long, offset long")
     before = Window.partitionBy("length").orderBy("bucket").rowsBetween(Window.unboundedPreceding, -1)
     offsets = counts.select(F.col("length").alias("l"), F.col("bucket").alias("b"), F.coalesce(F.sum("n").over(before), F.lit(0)).alias("skip"))
-    own = Window.partitionBy("length", "bucket").orderBy("doc_id", "piece", "start", "ids_crc32")
+    own = Window.partitionBy("length", "bucket").orderBy(*(["at"] if in_order else []), "doc_id", "piece", "start", "ids_crc32")
     local = pieces.withColumn("local", F.row_number().over(own) - 1)
     ranked = local.join(offsets, (F.col("length") == F.col("l")) & (F.col("bucket") == F.col("b"))).withColumn("rank", F.col("skip") + F.col("local"))
     # the plan's rows are bounded by the capacity (a few runs for each length), so it may be broadcast

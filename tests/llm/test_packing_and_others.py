@@ -259,3 +259,18 @@ def test_pipeline_stages(spark):
         now = after
     packed = corpus_pipeline.STAGES[-1][1](spark, now, SMALL)
     assert {r["doc_id"] for r in packed.select("doc_id").distinct().collect()} == {r["doc_id"] for r in now.select("doc_id").collect()}
+
+
+def test_packing_keeps_the_order_of_the_files(spark, tmp_path):
+    """Places of pieces of equal length follow the rows' order in their files, whatever the ids."""
+    from streamsel.llm import best_fit_packing
+    from streamsel.llm.entry import tokenizer_path
+
+    rows = [((i * 37) % 101, "one two three") for i in range(100)]  # ten full sequences
+    spark.createDataFrame(rows, "doc_id long, text string").coalesce(1).write.parquet(f"{tmp_path}/a")
+    got = best_fit_packing.pack(spark.read.parquet(f"{tmp_path}/a"), tokenizer_path(), capacity=40, bucket_rows=7, in_order=True).collect()
+    place = {r["doc_id"]: (r["offset"], r["sequence_id"]) for r in got}
+    assert len(got) == 100 and [d for d, _ in rows] == sorted(place, key=place.get)
+    # a table without files has no such order, and still packs every piece
+    got = best_fit_packing.pack(spark.createDataFrame(rows, "doc_id long, text string").groupBy("doc_id").agg(F.max("text").alias("text")), tokenizer_path(), capacity=40, in_order=True)
+    assert got.count() == 100
