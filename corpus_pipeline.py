@@ -2,7 +2,8 @@
 
 STAGES lists (name, function); each function takes (spark, docs, sf_dir) and returns a
 DataFrame, which `run` writes as Parquet to the shared folder and reads again for the next.
-All but the last return the columns of documents.
+All but the last return the columns of documents. The mixing stage sets the order of the rows in
+their files, and packing deals places to pieces of equal length in that order.
 """
 
 from __future__ import annotations
@@ -31,7 +32,7 @@ def mixing_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame
 
 
 def packing_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return best_fit_packing.pack(docs, tokenizer_path())
+    return best_fit_packing.pack(docs, tokenizer_path(), in_order=True)
 
 
 STAGES = [("toxicity", toxicity_stage), ("line dedup", line_stage), ("near copies", near_copy_stage), ("mixing", mixing_stage), ("packing", packing_stage)]
