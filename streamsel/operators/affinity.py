@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from streamsel.operators.distributed import _points, _summed, squared_norm, truncated_svd
-from streamsel.operators.local import eig_descending, thin
+from streamsel.operators.local import dense_columns, eig_descending, thin
 
 
 def cosine_affinity(long: DataFrame, least: float | None = None) -> DataFrame:
@@ -22,15 +22,41 @@ def cosine_affinity(long: DataFrame, least: float | None = None) -> DataFrame:
     return s if least is None else s.where(F.col("s") >= least)
 
 
+def affinity_by_blocks(points: DataFrame, m: int, block: int = 2_000, least: float | None = None) -> DataFrame:
+    """The same from packed points, for dense ones: points are dealt to blocks of about `block`, and a
+    pair of blocks is one matrix product in one task. Quadratic in the points, as the measure is."""
+    blocks = max(1, ceil(points.count() / block))
+    own = F.pmod(F.xxhash64("point_id"), F.lit(blocks)).cast("int")
+    dealt = points.select("point_id", "idx", "val", own.alias("block"), F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))).alias("other"))
+    low, high = F.least("block", "other"), F.greatest("block", "other")
+    dealt = dealt.select("point_id", "idx", "val", "block", low.alias("low"), high.alias("high"))
+
+    def product(table: pa.Table) -> pa.Table:
+        of, ids = table.column("block").to_numpy(), table.column("point_id").to_numpy()
+        low, high = table.column("low")[0].as_py(), table.column("high")[0].as_py()
+        y = dense_columns(m, table.column("idx").to_pylist(), table.column("val").to_pylist())
+        a, b = np.flatnonzero(of == low), np.flatnonzero(of == high)
+        s = y[:, a].T @ y[:, b]
+        keep = ids[a][:, None] <= ids[b] if low == high else np.ones(s.shape, bool)
+        if least is not None:
+            keep &= s >= least
+        i, j = np.nonzero(keep)
+        one, two = ids[a][i], ids[b][j]
+        return pa.table([pa.array(np.minimum(one, two)), pa.array(np.maximum(one, two)), pa.array(s[i, j])], ["i", "j", "s"])
+
+    return dealt.groupBy("low", "high").applyInArrow(product, "i long, j long, s double")
+
+
 def feature_gram_long(long: DataFrame) -> DataFrame:
     a = long.select("point_id", F.col("feature_id").alias("f"), F.col("value").alias("x"))
     b = long.select("point_id", F.col("feature_id").alias("g"), F.col("value").alias("y"))
     return a.join(b, "point_id").where(F.col("f") <= F.col("g")).groupBy("f", "g").agg(F.sum(F.col("x") * F.col("y")).alias("gram"))
 
 
-def knn_graph(long: DataFrame, neighbors: int = 5) -> DataFrame:
-    """i, j, s: each point's nearest others by cosine (equal to nine digits: the smaller id)."""
-    s = cosine_affinity(long).where(F.col("i") < F.col("j"))
+def knn_graph(long: DataFrame, neighbors: int = 5, affinity: DataFrame | None = None) -> DataFrame:
+    """i, j, s: each point's nearest others by cosine (equal to nine digits: the smaller id). For dense
+    points pass the affinity from `affinity_by_blocks`."""
+    s = (cosine_affinity(long) if affinity is None else affinity).where(F.col("i") < F.col("j"))
     both = s.unionByName(s.select(F.col("j").alias("i"), F.col("i").alias("j"), "s"))
     order = Window.partitionBy("i").orderBy(F.desc(F.round("s", 9)), "j")
     return both.withColumn("_r", F.row_number().over(order)).where(F.col("_r") <= neighbors).drop("_r")

@@ -6,6 +6,7 @@ from __future__ import annotations
 import numpy as np
 import pandas as pd
 import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -14,10 +15,10 @@ from streamsel.operators.distributed import _points, feature_gram
 from streamsel.operators.regression import lars_path
 
 
-def laplacian_score(long: DataFrame, neighbors: int = 5, weight: str = "binary") -> DataFrame:
+def laplacian_score(long: DataFrame, neighbors: int = 5, weight: str = "binary", affinity: DataFrame | None = None) -> DataFrame:
     """feature_id, score (smaller is better) on the symmetric neighbour graph; edge weights are
     binary, heat (exp of minus the squared distance, unit points) or dot. weight = -score."""
-    directed = knn_graph(long, neighbors)
+    directed = knn_graph(long, neighbors, affinity)
     value = {"binary": F.lit(1.0), "heat": F.exp(2 * F.col("s") - 2), "dot": F.col("s")}[weight]
     both = directed.select("i", "j", value.alias("w")).unionByName(directed.select(F.col("j").alias("i"), F.col("i").alias("j"), value.alias("w")))
     edges = both.groupBy("i", "j").agg(F.max("w").alias("w"))
@@ -77,7 +78,7 @@ def spectral_targets(edges: pd.DataFrame, n: int, k: int, rounds: int = 200, see
 MOST_POINTS = 20_000
 
 
-def multicluster_lasso(points: DataFrame, long: DataFrame, m: int, k: int, most_nonzero: int, neighbors: int = 5, weight: str = "binary", most_points: int = MOST_POINTS) -> np.ndarray:
+def multicluster_lasso(points: DataFrame, long: DataFrame, m: int, k: int, most_nonzero: int, neighbors: int = 5, weight: str = "binary", most_points: int = MOST_POINTS, affinity: DataFrame | None = None) -> np.ndarray:
     """Batch baseline: graph, spectral targets, one capped lasso path for each, largest absolute
     coefficient. Its graph and eigenvectors need all points at one place, so it refuses more than
     `most_points` (see `feasibility`)."""
@@ -85,7 +86,7 @@ def multicluster_lasso(points: DataFrame, long: DataFrame, m: int, k: int, most_
     if len(ids) > most_points:
         raise MemoryError("the batch baseline holds a graph of all points; use the sketch")
     place = {p: n for n, p in enumerate(ids)}
-    directed = knn_graph(long, neighbors)
+    directed = knn_graph(long, neighbors, affinity)
     value = {"binary": F.lit(1.0), "heat": F.exp(2 * F.col("s") - 2), "dot": F.col("s")}[weight]
     edges = directed.select("i", "j", value.alias("w")).toPandas()
     both = pd.concat([edges, edges.rename(columns={"i": "j", "j": "i"})]).groupby(["i", "j"], as_index=False)["w"].max()
@@ -255,3 +256,47 @@ class CoresetKMeans:
     def finalize(self, restarts: int = 10) -> np.ndarray:
         y, weight = self.coreset()
         return local_kmeans(y, self.k, weight, restarts)[0]
+
+
+def coreset_centres(points: DataFrame, m: int, k: int, coreset_size: int = 500, seed: int = 0, restarts: int = 10, fan_in: int = 8) -> np.ndarray:
+    """The coreset tree on the executors: one tree for each partition, then merges and reductions of
+    `fan_in` coresets at a time, and k-means on the last. A message is coreset_size x m doubles."""
+
+    def sent(tree: CoresetKMeans, y: np.ndarray, weight: np.ndarray) -> pa.RecordBatch:
+        y, weight = tree.reduce(y, weight)
+        return pa.RecordBatch.from_arrays([pa.array([np.ascontiguousarray(y, "<f8").tobytes()], pa.binary()), pa.array([weight.astype("<f8").tobytes()], pa.binary())], ["y", "weight"])
+
+    def own_seed() -> int:
+        return seed + 1 + TaskContext.get().partitionId()
+
+    def make(batches):
+        tree = CoresetKMeans(k, coreset_size, own_seed())
+        for batch in batches:
+            for _, y in _points(batch, m):
+                tree.update(y.T)
+        if tree.levels:
+            yield sent(tree, *tree.coreset())
+
+    def arrays(y: bytes, weight: bytes) -> tuple[np.ndarray, np.ndarray]:
+        return np.frombuffer(y, "<f8").reshape(-1, m), np.frombuffer(weight, "<f8")
+
+    def merged(tree: CoresetKMeans, parts) -> tuple[np.ndarray, np.ndarray] | None:
+        total = None
+        for y, weight in parts:
+            part = arrays(y, weight)
+            total = part if total is None else tree.reduce(np.vstack([total[0], part[0]]), np.concatenate([total[1], part[1]]))
+        return total
+
+    def join(batches):
+        tree = CoresetKMeans(k, coreset_size, own_seed())
+        total = merged(tree, (pair for batch in batches for pair in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True)))
+        if total is not None:
+            yield sent(tree, *total)
+
+    parts = points.select("idx", "val").mapInArrow(make, "y binary, weight binary")
+    n = parts.rdd.getNumPartitions()
+    while n > fan_in:
+        n = -(-n // fan_in)
+        parts = parts.repartition(n).mapInArrow(join, "y binary, weight binary")
+    total = merged(CoresetKMeans(k, coreset_size, seed), ((r["y"], r["weight"]) for r in parts.toLocalIterator()))
+    return np.zeros((k, m)) if total is None else local_kmeans(total[0], k, total[1], restarts, seed=seed)[0]

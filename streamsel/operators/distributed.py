@@ -36,6 +36,13 @@ def _summed(points: DataFrame, partial, m: int, cols: int, fan_in: int = 16) ->
         if total is not None:
             yield pa.RecordBatch.from_arrays([pa.array([0], pa.int32()), pa.array([total.astype("<f8").tobytes()], pa.binary())], ["part", "data"])
 
+    total = tree_sum(points.select("idx", "val").mapInArrow(run, "part int, data binary"), fan_in)
+    return np.zeros((m, cols)) if total is None else total.reshape(-1, cols)
+
+
+def tree_sum(sums: DataFrame, fan_in: int = 16) -> np.ndarray | None:
+    """The sum of equally long arrays of doubles (column `data`), merged in a tree on the executors."""
+
     def add(batches):
         total = None
         for batch in batches:
@@ -45,7 +52,7 @@ def _summed(points: DataFrame, partial, m: int, cols: int, fan_in: int = 16) ->
         if total is not None:
             yield pa.RecordBatch.from_arrays([pa.array([0], pa.int32()), pa.array([total.tobytes()], pa.binary())], ["part", "data"])
 
-    sums = points.select("idx", "val").mapInArrow(run, "part int, data binary")
+    sums = sums.mapInArrow(add, "part int, data binary")
     n = sums.rdd.getNumPartitions()
     while n > fan_in:
         n = -(-n // fan_in)
@@ -54,7 +61,7 @@ def _summed(points: DataFrame, partial, m: int, cols: int, fan_in: int = 16) ->
     for row in sums.toLocalIterator():  # at most fan_in matrices, one at a time
         part = np.frombuffer(row["data"], "<f8")
         total = part.copy() if total is None else total + part
-    return np.zeros((m, cols)) if total is None else total.reshape(-1, cols)
+    return total
 
 
 def feature_gram(points: DataFrame, m: int) -> np.ndarray:

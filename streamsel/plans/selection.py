@@ -10,6 +10,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from streamsel.operators.blocked import blocked_weights
 from streamsel.operators.distributed import feature_gram, merged_sketch, sketch_from, sketch_rows, truncated_svd, weights_frame
 from streamsel.operators.local import dense_columns, eig_descending, thin
 from streamsel.operators.regression import lasso_targets
@@ -127,7 +128,10 @@ def stream_weights(points: DataFrame, m: int, k: int, ell: int | None = None, al
 
     `sequential` is the exact recursion; `mergeable` sketches ranges of steps in parallel and starts
     each range from the merged sketches before it, which obeys the same error bound without being
-    equal bit by bit."""
+    equal bit by bit. The kernel `blocked` is the exact recursion with the features dealt to the
+    executors in blocks, for feature spaces too large for one node; it takes `width` and `decay`."""
+    if kernel == "blocked":
+        return blocked_weights(points, m, k, ell, alpha, **selector)
     chooser = SketchSelector(m, k, ell, alpha, kernel, **selector)
     out: dict[int, np.ndarray] = {}
     if mode == "sequential":

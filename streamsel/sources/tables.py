@@ -51,6 +51,12 @@ def written(df: DataFrame, name: str, by: str | None = None) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def forget(spark: SparkSession, path: str) -> None:
+    """Delete a folder that `written` or a run of its own has made."""
+    target = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    target.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(target, True)
+
+
 def overwrite_steps(df: DataFrame, path: str) -> None:
     """Replace only the timesteps that `df` holds, so that a replayed step is written once."""
     df.write.mode("overwrite").option("partitionOverwriteMode", "dynamic").partitionBy("t").parquet(path)

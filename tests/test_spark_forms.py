@@ -202,3 +202,40 @@ def test_pushdown(spark):
 
     plan = table(spark, "/root/testdata/sf0.001", "documents", "doc_id", "lang").where("doc_id > 5")._jdf.queryExecution().toString()
     assert "PushedFilters: [IsNotNull(doc_id), GreaterThan(doc_id,5)]" in plan and "ReadSchema: struct<doc_id:bigint,lang:string>" in plan
+
+
+def test_blocked_features_equal_the_whole(points, dense):
+    want = selection.stream_weights(points, M, 3, 6, FixedAlpha(1.0)).orderBy("t", "feature_id").toPandas()["weight"].to_numpy()
+    for width in (5, 12, 100):
+        got = selection.stream_weights(points, M, 3, 6, FixedAlpha(1.0), kernel="blocked", width=width).orderBy("t", "feature_id").toPandas()
+        assert got["feature_id"].tolist() == list(range(M)) * 3 and np.allclose(got["weight"].to_numpy(), want, atol=1e-8)
+
+
+def test_blocked_features_refuse_what_is_outside(spark):
+    from streamsel.operators.blocked import BlockedSketch
+
+    for idx, val in (([12], [1.0]), ([-1], [1.0]), ([0], [float("nan")])):
+        bad = spark.createDataFrame([(0, idx, val)], "point_id long, idx array<int>, val array<double>")
+        with pytest.raises(ValueError):
+            BlockedSketch(spark, M, 4, 5).absorb(bad)
+
+
+def test_affinity_by_blocks(points, dense):
+    want = dense.T @ dense
+    got = affinity.affinity_by_blocks(points, M, block=20).toPandas()
+    assert len(got) == 90 * 91 // 2 and (got["i"] <= got["j"]).all()
+    assert np.allclose(got["s"], want[got["i"], got["j"]])
+    assert affinity.affinity_by_blocks(points, M, block=20, least=0.9).count() == int((np.triu(want) >= 0.9).sum())
+    long = P.unpack(points)
+    graph = [sorted((r["i"], r["j"]) for r in affinity.knn_graph(long, 4, a).collect()) for a in (None, affinity.affinity_by_blocks(points, M, 20))]
+    assert graph[0] == graph[1]
+
+
+def test_coresets_of_partitions_merge(spark):
+    rng = np.random.default_rng(2)
+    y = np.concatenate([rng.normal(c, 0.05, (400, 3)) for c in (0.0, 1.0, 2.0)])
+    frame = spark.createDataFrame([(i, [0, 1, 2], y[i].tolist()) for i in range(len(y))], "point_id long, idx array<int>, val array<double>").repartition(11)
+    centres = baselines.coreset_centres(frame, 3, 3, 60)
+    assert np.allclose(np.sort(centres[:, 0]), [0, 1, 2], atol=0.05)
+    cost = baselines.assign(frame, centres).agg(F.sum("d2")).head()[0]
+    assert cost < 1.2 * baselines.local_kmeans(y, 3)[2]
