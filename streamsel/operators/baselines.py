@@ -11,14 +11,16 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from streamsel.operators.affinity import knn_graph
-from streamsel.operators.distributed import _points, feature_gram
+from streamsel.operators.distributed import CELLS, _points, feature_gram
+from streamsel.operators.local import dense_columns
 from streamsel.operators.regression import lars_path
 
 
-def laplacian_score(long: DataFrame, neighbors: int = 5, weight: str = "binary", affinity: DataFrame | None = None) -> DataFrame:
+def laplacian_score(long: DataFrame, neighbors: int = 5, weight: str = "binary", directed: DataFrame | None = None) -> DataFrame:
     """feature_id, score (smaller is better) on the symmetric neighbour graph; edge weights are
-    binary, heat (exp of minus the squared distance, unit points) or dot. weight = -score."""
-    directed = knn_graph(long, neighbors, affinity)
+    binary, heat (exp of minus the squared distance, unit points) or dot. weight = -score. `directed` is
+    the graph of `knn_graph` where there is one already."""
+    directed = knn_graph(long, neighbors) if directed is None else directed
     value = {"binary": F.lit(1.0), "heat": F.exp(2 * F.col("s") - 2), "dot": F.col("s")}[weight]
     both = directed.select("i", "j", value.alias("w")).unionByName(directed.select(F.col("j").alias("i"), F.col("i").alias("j"), value.alias("w")))
     edges = both.groupBy("i", "j").agg(F.max("w").alias("w"))
@@ -78,7 +80,7 @@ def spectral_targets(edges: pd.DataFrame, n: int, k: int, rounds: int = 200, see
 MOST_POINTS = 20_000
 
 
-def multicluster_lasso(points: DataFrame, long: DataFrame, m: int, k: int, most_nonzero: int, neighbors: int = 5, weight: str = "binary", most_points: int = MOST_POINTS, affinity: DataFrame | None = None) -> np.ndarray:
+def multicluster_lasso(points: DataFrame, long: DataFrame, m: int, k: int, most_nonzero: int, neighbors: int = 5, weight: str = "binary", most_points: int = MOST_POINTS, directed: DataFrame | None = None) -> np.ndarray:
     """Batch baseline: graph, spectral targets, one capped lasso path for each, largest absolute
     coefficient. Its graph and eigenvectors need all points at one place, so it refuses more than
     `most_points` (see `feasibility`)."""
@@ -86,7 +88,7 @@ def multicluster_lasso(points: DataFrame, long: DataFrame, m: int, k: int, most_
     if len(ids) > most_points:
         raise MemoryError("the batch baseline holds a graph of all points; use the sketch")
     place = {p: n for n, p in enumerate(ids)}
-    directed = knn_graph(long, neighbors, affinity)
+    directed = knn_graph(long, neighbors) if directed is None else directed
     value = {"binary": F.lit(1.0), "heat": F.exp(2 * F.col("s") - 2), "dot": F.col("s")}[weight]
     edges = directed.select("i", "j", value.alias("w")).toPandas()
     both = pd.concat([edges, edges.rename(columns={"i": "j", "j": "i"})]).groupby(["i", "j"], as_index=False)["w"].max()
@@ -144,7 +146,8 @@ def local_kmeans(y: np.ndarray, k: int, weight: np.ndarray | None = None, restar
 def kmeans(points: DataFrame, m: int, k: int, restarts: int = 10, rounds: int = 30, seed: int = 0, starts: np.ndarray | None = None, sample: int = 2_000) -> tuple[np.ndarray, float]:
     """Centres (k x m) of distributed Lloyd steps. All restarts share each pass: their centres are
     broadcast together, and sums come back as one small matrix a partition. Seeds come from a
-    bounded sample, as seeding on all points needs k passes."""
+    bounded sample, as seeding on all points needs k passes. Up to `CELLS` dense cells (32 MB) the
+    rounds run on the driver."""
     spark = points.sparkSession
     cells = points.select("idx", "val")
     if starts is None:
@@ -158,33 +161,46 @@ def kmeans(points: DataFrame, m: int, k: int, restarts: int = 10, rounds: int =
     centres = starts.astype(float).copy()
     runs = len(centres)
 
+    def partial(y: np.ndarray, c: np.ndarray, sums: np.ndarray, mass: np.ndarray, cost: np.ndarray) -> None:
+        size = (y * y).sum(0)
+        for r in range(runs):
+            d = (c[r] * c[r]).sum(1)[:, None] - 2 * c[r] @ y
+            label = d.argmin(0)
+            cost[r] += float((size + d.min(0)).sum())
+            hot = np.zeros((k, len(label)))
+            hot[label, np.arange(len(label))] = 1
+            sums[r] += hot @ y.T
+            mass[r] += hot.sum(1)
+
+    def zeros() -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        return np.zeros((runs, k, m)), np.zeros((runs, k)), np.zeros(runs)
+
     def step(c: np.ndarray):
         shared = spark.sparkContext.broadcast(c)
 
         def run(batches):
-            sums, mass, cost = np.zeros((runs, k, m)), np.zeros((runs, k)), np.zeros(runs)
-            seen = False
+            total, seen = zeros(), False
             for batch in batches:
                 for _, y in _points(batch, m):
                     seen = True
-                    size = (y * y).sum(0)
-                    for r in range(runs):
-                        c_r = shared.value[r]
-                        d = (c_r * c_r).sum(1)[:, None] - 2 * c_r @ y
-                        label = d.argmin(0)
-                        cost[r] += float((size + d.min(0)).sum())
-                        hot = np.zeros((k, len(label)))
-                        hot[label, np.arange(len(label))] = 1
-                        sums[r] += hot @ y.T
-                        mass[r] += hot.sum(1)
+                    partial(y, shared.value, *total)
             if seen:
-                yield pa.RecordBatch.from_arrays([pa.array([np.concatenate([sums.ravel(), mass.ravel(), cost]).tobytes()], pa.binary())], ["data"])
+                yield pa.RecordBatch.from_arrays([pa.array([np.concatenate([x.ravel() for x in total]).tobytes()], pa.binary())], ["data"])
 
         total = np.zeros(runs * k * m + runs * k + runs)
         for row in cells.mapInArrow(run, "data binary").toLocalIterator():
             total += np.frombuffer(row["data"])
         return total[: runs * k * m].reshape(runs, k, m), total[runs * k * m : -runs].reshape(runs, k), total[-runs:]
 
+    if points.count() * m <= CELLS:  # few cells: the same rounds without a job for each
+        rows = cells.toArrow()
+        whole = dense_columns(m, rows.column(0).to_pylist(), rows.column(1).to_pylist())
+
+        def step(c: np.ndarray):  # noqa: F811
+            total = zeros()
+            partial(whole, c, *total)
+            return total
+
     for _ in range(rounds):
         sums, mass, _ = step(centres)
         new = np.where(mass[:, :, None] > 0, sums / np.maximum(mass, 1)[:, :, None], centres)

@@ -1,4 +1,7 @@
-"""The experiments, on the given tables. Each returns rows (workload, method, params, metric, value)."""
+"""The experiments, on the given tables. Each returns rows (workload, method, params, metric, value).
+
+Defaults are the published grids (the text sets of `accuracy_by_h` are an argument); QUICK holds the
+smaller ones that the registered queries run. No method is left out of them."""
 
 from __future__ import annotations
 
@@ -11,7 +14,7 @@ from pyspark.sql import functions as F
 from streamsel.functions import points as P
 from streamsel.operators import baselines, measures, select
 from streamsel.operators import distributed as D
-from streamsel.operators.affinity import RandomFourier, fourier_dimension
+from streamsel.operators.affinity import RandomFourier, affinity_by_blocks, fourier_dimension, knn_graph
 from streamsel.operators.local import eig_descending, thin
 from streamsel.operators.sketch import FixedAlpha, RelativeAlpha, SketchSelector, SketchState, default_ell, ridge_from_svd, score_max
 from streamsel.plans import selection
@@ -20,6 +23,24 @@ from streamsel.sources.tables import table, written
 Rows = list[tuple[str, str, dict, str, float]]
 
 
+#: k-means of the quick grids: 12 starts, 15 rounds.
+BRIEF = {"restarts": 12, "rounds": 15}
+#: Smaller grids, by experiment, on whole tables.
+QUICK: dict[str, dict] = {
+    "lasso_ridge": {"subsets": 6, "m": 200, "h": 60, **BRIEF},
+    "alpha_sweep": {"exponents": (-4, 3, 10), "subsets": 1, "m": 300, "h": 100, **BRIEF},
+    "accuracy_by_h": {"hs": (100, 400), "m": 600, "kinds": ("lang", "role"), **BRIEF},
+    "images": {"raw_hs": (16, 64), "mapped_hs": (25, 200), **BRIEF},
+    "scaling": {"most_points": 4_000},
+    "set_timings": {"m": 2_000},
+    "drifting": {"m": 300, "hs": (100,), "frozen_h": 100, "n_t": 250, "every": 20, **BRIEF},
+    "batch_sizes": {"sizes": (50, 250, 1_000), "hs": (100, 200), "m": 300, **BRIEF},
+    "retention": {"gs": (1, 2, 4), "hs": (50, 100), "m": 600, **BRIEF},
+    "label_kinds": BRIEF,
+    "labelled_part": BRIEF,
+}
+
+
 def text_set(spark, sf_dir: str, m: int, name: str = "documents", id_col: str = "doc_id", n_t: int = 250) -> tuple[DataFrame, int]:
     """Unit points of a text table with timesteps, written once, and the number of features found."""
     docs = table(spark, sf_dir, name)
@@ -43,12 +64,10 @@ def label_set(spark, sf_dir: str, kind: str) -> tuple[DataFrame, int]:
     return truth, truth.agg(F.countDistinct("label").alias("k")).head()["k"]
 
 
-def clustered(points: DataFrame, truth: DataFrame, m: int, k: int, weights: np.ndarray | None = None, h: int | None = None, restarts: int = 12, rounds: int = 15, seed: int = 0) -> float:
+def clustered(points: DataFrame, truth: DataFrame, m: int, k: int, weights: np.ndarray | None = None, h: int | None = None, restarts: int = 100, rounds: int = 100, seed: int = 0) -> float:
     """NMI of k-means on the h best features (all, if no weights are given)."""
     if weights is not None:
-        chosen = np.lexsort((np.arange(m), -weights))[:h].tolist()
-        frame = points.sparkSession.createDataFrame([(int(i),) for i in chosen], "feature_id int")
-        points = select.restrict(points, frame).where(F.size("idx") > 0)
+        points = on_best(points, weights, h)
     points = points.join(truth.select("point_id"), "point_id", "left_semi").cache()
     centres, _ = baselines.kmeans(points, m, k, restarts, rounds, seed)
     value = measures.nmi(baselines.assign(points, centres), truth).head()["nmi"]
@@ -56,88 +75,153 @@ def clustered(points: DataFrame, truth: DataFrame, m: int, k: int, weights: np.n
     return float(value or 0.0)
 
 
+def on_best(points: DataFrame, weights: np.ndarray, h: int) -> DataFrame:
+    """Points on the h features of largest weight; those without any of them are left out."""
+    chosen = np.lexsort((np.arange(len(weights)), -weights))[:h].tolist()
+    frame = points.sparkSession.createDataFrame([(int(i),) for i in chosen], "feature_id int")
+    return select.restrict(points, frame).where(F.size("idx") > 0)
+
+
+def sketched(points: DataFrame, m: int, k: int, ell: int | None = None) -> SketchState:
+    """The sketch after all steps; it does not depend on alpha, so one serves a whole sweep."""
+    state = SketchState(m, default_ell(m, k) if ell is None else ell)
+    for _, idx, val in selection.step_points(points):
+        state.absorb_points(idx, val)
+    return state
+
+
 def sketch_of(points: DataFrame, m: int, k: int, ell: int | None = None, alpha=RelativeAlpha(3)) -> np.ndarray:
     with warnings.catch_warnings():
         warnings.simplefilter("ignore")
-        chooser = SketchSelector(m, k, ell, alpha)
-    w = np.zeros(m)
-    for _, y in selection.step_matrices(points, m):
-        w = chooser.update(y)
-    return w
+        SketchSelector(m, k, ell, alpha)  # checks k against ell
+    return sketched(points, m, k, ell).weights(k, alpha)
+
+
+def shuffled(points: DataFrame, n_t: int) -> DataFrame:
+    return points.withColumn("t", F.floor(F.pmod(F.col("point_id") * 7919 + 13, F.lit(10007)) / n_t))
+
 
+#: Text sets: the table, its id and the kind of label.
+SETS = {"lang": ("documents", "doc_id"), "source": ("documents", "doc_id"), "quality": ("documents", "doc_id"), "role": ("conversations", "conv_turn")}
 
-def lasso_ridge(spark, sf_dir: str, subsets: int = 6, m: int = 200, h: int = 60) -> Rows:
-    """Lasso against ridge in the prototype, on seeded subsets of three text sets."""
+
+def ratios(spark, workload: str, found: Rows, base: str) -> Rows:
+    """NMI of every method as a share of that of `base` in the same setting."""
+    rows = [(repr(sorted(p.items())), m, float(v)) for _, m, p, x, v in found if x == "nmi" and "kmeans" not in m]
+    names = {repr(sorted(p.items())): p for _, _, p, x, _ in found if x == "nmi"}
+    got = measures.nmi_ratio(spark.createDataFrame(rows, "setting string, method string, value double"), base).where("ratio IS NOT NULL")
+    return [(workload, f"{r['method']}/{base}", names[r["setting"]], "nmi_ratio", r["ratio"]) for r in got.collect()]
+
+
+def means(spark, workload: str, rows: list[tuple[str, str, float]], params: dict) -> Rows:
+    """Mean and deviation of NMI over subsets (subset, method, value)."""
+    got = measures.mean_nmi(spark.createDataFrame(rows, "subset string, method string, value double")).collect()
+    return [(workload, r["method"], {**params, "subsets": r["subsets"]}, x, r[x]) for r in got for x in ("mean_nmi", "sd_nmi")]
+
+
+def lasso_ridge(spark, sf_dir: str, subsets: int = 45, m: int = 2_000, h: int = 200, restarts: int = 100, rounds: int = 100) -> Rows:
+    """Lasso against ridge in the prototype, on seeded halves of three text sets: NMI and seconds of
+    each subset, their means, and which method is ahead how often."""
     out: Rows = []
-    for name, kind, id_col in (("documents", "lang", "doc_id"), ("documents", "quality", "doc_id"), ("conversations", "role", "conv_turn")):
-        points, size = text_set(spark, sf_dir, m, name, id_col)
+    values: list[tuple[str, str, float]] = []
+    for kind in ("lang", "quality", "role"):
+        points, size = text_set(spark, sf_dir, m, *SETS[kind])
         truth, k = label_set(spark, sf_dir, kind)
         for s in range(subsets // 3):
-            some = points.where(F.pmod(F.xxhash64("point_id", F.lit(s)), F.lit(2)) == 0)
+            some = written(points.where(F.pmod(F.xxhash64("point_id", F.lit(s)), F.lit(2)) == 0), "subset")
             for method, p in (("lasso", 1), ("ridge", 2)):
                 w, seconds = measures.timed(lambda p=p, some=some, size=size, k=k: selection.offline_weights(some, size, k, FixedAlpha(0.1 if p == 1 else 1.0), p))
-                params = {"set": f"{name}/{kind}", "subset": s}
-                out.append(("lasso_ridge", method, params, "nmi", clustered(some, truth, size, k, w, h)))
-                out.append(("lasso_ridge", method, params, "seconds", seconds))
-    return out
+                params = {"set": kind, "subset": s}
+                value = clustered(some, truth, size, k, w, h, restarts, rounds)
+                out += [("lasso_ridge", method, params, "nmi", value), ("lasso_ridge", method, params, "seconds", seconds)]
+                values.append((f"{kind}/{s}", method, value))
+    out += means(spark, "lasso_ridge", values, {})
+    wins = measures.win_counts(spark.createDataFrame(values, "subset string, method string, value double"), "lasso", "ridge").head().asDict()
+    return out + [("lasso_ridge", "lasso against ridge", {}, name, n) for name, n in wins.items()]
 
 
-def alpha_sweep(spark, sf_dir: str, exponents=(-4, 0, 3, 5, 10), m: int = 500, h: int = 100) -> Rows:
+def alpha_sweep(spark, sf_dir: str, exponents=tuple(range(-4, 11)), subsets: int = 30, kinds=tuple(SETS), m: int = 2_000, h: int = 1_000, restarts: int = 100, rounds: int = 100) -> Rows:
+    """Mean NMI over seeded halves of each text set by the exponent of alpha."""
     out: Rows = []
-    points, size = text_set(spark, sf_dir, m)
-    for kind in ("lang", "quality"):
+    for kind in kinds:
+        points, size = text_set(spark, sf_dir, m, *SETS[kind])
         truth, k = label_set(spark, sf_dir, kind)
+        values: dict[int, list] = {i: [] for i in exponents}
+        for s in range(subsets):
+            some = written(points.where(F.pmod(F.xxhash64("point_id", F.lit(s)), F.lit(2)) == 0), "subset")
+            state = sketched(some, size, k)
+            for i in exponents:
+                value = clustered(some, truth, size, k, state.weights(k, RelativeAlpha(i)), h, restarts, rounds)
+                values[i].append((str(s), "sketch", value))
         for i in exponents:
-            out.append(("alpha_sweep", "sketch", {"set": kind, "i": i}, "nmi", clustered(points, truth, size, k, sketch_of(points, size, k, alpha=RelativeAlpha(i)), h)))
+            out += means(spark, "alpha_sweep", values[i], {"set": kind, "i": i})
     return out
 
 
-def accuracy_by_h(spark, sf_dir: str, hs=(50, 200, 400), m: int = 600, most_points: int = baselines.MOST_POINTS) -> Rows:
-    """All methods on documents, and clustering on all features. Where the multi-cluster lasso
-    refuses so many points, a row gives the bytes of its affinities instead, as in `scaling`."""
+def accuracy_by_h(spark, sf_dir: str, hs=tuple(range(200, 2_401, 200)), m: int = 30_000, kinds=("lang",), most_points: int = baselines.MOST_POINTS, restarts: int = 100, rounds: int = 100) -> Rows:
+    """All methods on text sets, and clustering on all features. Where the batch comparators that hold
+    affinities of all points refuse so many, a row gives the bytes instead, as in `scaling`."""
     out: Rows = []
-    points, size = text_set(spark, sf_dir, m)
-    truth, k = label_set(spark, sf_dir, "lang")
-    shuffled = points.withColumn("t", F.floor(((F.col("point_id") * 7919 + 13) % 10007) / 250))
-    long = written(P.unpack(points), "cells").select("point_id", "feature_id", "value")
-    laplacian = np.full(size, -np.inf)
-    for r in baselines.laplacian_score_cosine(long).toLocalIterator():
-        laplacian[r["feature_id"]] = -np.inf if r["score"] is None else r["weight"]
-    weights = {"sketch": sketch_of(shuffled, size, k), "offline_ridge": selection.offline_weights(points, size, k), "laplacian": laplacian}
-    n = points.count()
-    if n <= most_points:
-        weights["multicluster_lasso"] = baselines.multicluster_lasso(points, long, size, k, max(hs), most_points=most_points)
-    else:
-        out.append(("accuracy_by_h", "multicluster_lasso", {"n": n, "infeasible": True}, "bytes", 8.0 * n * n))
-    for method, w in weights.items():
-        for h in hs:
-            out.append(("accuracy_by_h", method, {"h": h}, "nmi", clustered(points, truth, size, k, w, h)))
-    out.append(("accuracy_by_h", "kmeans_all", {"h": size}, "nmi", clustered(points, truth, size, k)))
-    tree = baselines.CoresetKMeans(k, 400)
-    for _, y in selection.step_matrices(points, size):
-        tree.update(y.T)
-    value = measures.nmi(baselines.assign(points, tree.finalize()), truth).head()["nmi"]
-    out.append(("accuracy_by_h", "kmeans_coreset", {"h": size}, "nmi", float(value)))
-    base = {x[2]["h"]: x[4] for x in out if x[1] == "offline_ridge"}
-    out += [("accuracy_by_h", "sketch/offline_ridge", x[2], "nmi_ratio", x[4] / max(base[x[2]["h"]], 1e-9)) for x in out if x[1] == "sketch"]
+    for kind in kinds:
+        points, size = text_set(spark, sf_dir, m, *SETS[kind])
+        truth, k = label_set(spark, sf_dir, kind)
+        own = {"set": kind} if len(kinds) > 1 else {}
+        long = written(P.unpack(points), "cells").select("point_id", "feature_id", "value")
+        weights = {"sketch": sketch_of(shuffled(points, 250), size, k), "offline_ridge": selection.offline_weights(points, size, k)}
+        n = points.count()
+        if n <= most_points:
+            near = written(knn_graph(long), "neighbours")
+            weights["laplacian"] = scores(baselines.laplacian_score(long, directed=near), size)
+            weights["multicluster_lasso"] = baselines.multicluster_lasso(points, long, size, k, min(max(hs), size), most_points=most_points, directed=near)
+        else:
+            out += [("accuracy_by_h", x, {**own, "n": n, "infeasible": True}, "bytes", 8.0 * n * n) for x in ("laplacian", "multicluster_lasso")]
+        weights["laplacian_cosine"] = scores(baselines.laplacian_score_cosine(long), size)
+        found: Rows = []
+        for h in sorted({min(h, size) for h in hs}):
+            found += [("accuracy_by_h", method, {**own, "h": h}, "nmi", clustered(points, truth, size, k, w, h, restarts, rounds)) for method, w in weights.items()]
+        found.append(("accuracy_by_h", "kmeans_all", {**own, "h": size}, "nmi", clustered(points, truth, size, k, restarts=restarts, rounds=rounds)))
+        centres = baselines.coreset_centres(points, size, k, 400)
+        found.append(("accuracy_by_h", "kmeans_coreset", {**own, "h": size}, "nmi", float(measures.nmi(baselines.assign(points, centres), truth).head()["nmi"])))
+        out += found + ratios(spark, "accuracy_by_h", found, "offline_ridge")
+        if "multicluster_lasso" in weights:
+            out += [x for x in ratios(spark, "accuracy_by_h", found, "multicluster_lasso") if x[1].startswith("sketch/")]
+    return out
+
+
+def scores(frame: DataFrame, m: int) -> np.ndarray:
+    """Weights of a score table by feature; a feature without a score comes last."""
+    out = np.full(m, -np.inf)
+    for r in frame.toLocalIterator():
+        out[r["feature_id"]] = -np.inf if r["score"] is None else r["weight"]
     return out
 
 
-def images(spark, sf_dir: str) -> Rows:
-    """Vectors, raw and through the random Gaussian map."""
+def images(spark, sf_dir: str, raw_hs=tuple(range(8, 65, 8)), mapped_hs=tuple(range(25, 201, 25)), most_points: int = baselines.MOST_POINTS, restarts: int = 100, rounds: int = 100) -> Rows:
+    """Vectors, raw and through the random Gaussian map, with every method."""
     rows = table(spark, sf_dir, "embeddings")
     truth = rows.select(F.col("vec_id").alias("point_id"), F.col("label").cast("string").alias("label"))
     k = truth.agg(F.countDistinct("label").alias("k")).head()["k"]
     raw = written(P.l2_normalize(P.dense_points(rows, "vec_id", "embedding")).withColumn("t", F.floor(F.col("point_id") / 250)), "points")
-    d = fourier_dimension(raw.count(), k)
-    mapped = written(RandomFourier(64, d, seed=1).map(raw), "points")
+    n = raw.count()
+    d = fourier_dimension(n, k)
+    mapped = written(P.l2_normalize(RandomFourier(64, d, seed=1).map(raw)), "points")
     out: Rows = []
-    for name, points, m, hs in (("raw", raw, 64, (16, 32, 64)), ("fourier", P.l2_normalize(mapped), d, (25, d))):
-        w = sketch_of(points, m, min(k, m - 1), min(m, 2 * default_ell(m, k)))
-        off = selection.offline_weights(points, m, k)
-        for h in hs:
-            out.append(("images", "sketch", {"space": name, "h": h}, "nmi", clustered(points, truth, m, k, w, h)))
-            out.append(("images", "offline_ridge", {"space": name, "h": h}, "nmi", clustered(points, truth, m, k, off, h)))
+    for name, points, m, hs in (("raw", raw, 64, raw_hs), ("fourier", mapped, d, mapped_hs)):
+        weights = {"sketch": sketch_of(points, m, min(k, m - 1), min(m, 2 * default_ell(m, k))), "offline_ridge": selection.offline_weights(points, m, min(k, m))}
+        long = written(P.unpack(points), "cells").select("point_id", "feature_id", "value")
+        if n <= most_points:
+            near = written(knn_graph(long, affinity=affinity_by_blocks(points, m)), "neighbours")
+            weights["laplacian"] = scores(baselines.laplacian_score(long, directed=near), m)
+            weights["multicluster_lasso"] = baselines.multicluster_lasso(points, long, m, k, min(max(hs), m), most_points=most_points, directed=near)
+        else:
+            out += [("images", x, {"space": name, "n": n, "infeasible": True}, "bytes", 8.0 * n * n) for x in ("laplacian", "multicluster_lasso")]
+        found: Rows = []
+        for h in sorted({min(h, m) for h in hs}):
+            found += [("images", method, {"space": name, "h": h}, "nmi", clustered(points, truth, m, k, w, h, restarts, rounds)) for method, w in weights.items()]
+        found.append(("images", "kmeans_all", {"space": name, "h": m}, "nmi", clustered(points, truth, m, k, restarts=restarts, rounds=rounds)))
+        centres = baselines.coreset_centres(points, m, k, 400)
+        found.append(("images", "kmeans_coreset", {"space": name, "h": m}, "nmi", float(measures.nmi(baselines.assign(points, centres), truth).head()["nmi"])))
+        out += found + ratios(spark, "images", found, "offline_ridge")
     return out
 
 
@@ -151,57 +235,131 @@ def relational_points(spark, sf_dir: str) -> tuple[DataFrame, int]:
     return written(points, "points"), feats.count()
 
 
-def scaling(spark, sf_dir: str, shares=(16, 4, 1), k: int = 10) -> Rows:
-    """Seconds for weights by n; the batch baselines are judged by their memory alone."""
+def comparators(points: DataFrame, m: int, k: int, ell: int, most_points: int, offline: str = "auto", dense: bool = False) -> tuple[dict[str, float], int]:
+    """Seconds to weights (clustering not counted) of every method that can hold so many points."""
+    n = points.count()
+    seconds = {"sketch": measures.timed(lambda: selection.final_weights(points, m, k, ell))[1], "offline_ridge": measures.timed(lambda: selection.offline_weights(points, m, k, method=offline))[1]}
+    if n <= most_points:
+        long = written(P.unpack(points), "cells").select("point_id", "feature_id", "value")
+
+        def near():
+            return written(knn_graph(long, affinity=affinity_by_blocks(points, m) if dense else None), "neighbours")
+
+        seconds["laplacian"] = measures.timed(lambda: scores(baselines.laplacian_score(long, directed=near()), m))[1]
+        seconds["multicluster_lasso"] = measures.timed(lambda: baselines.multicluster_lasso(points, long, m, k, min(200, m), most_points=most_points, directed=near()))[1]
+    return seconds, n
+
+
+def timed_rows(spark, workload: str, seconds: dict[str, float], n: int, params: dict) -> Rows:
+    """Seconds of each method, and how many times as long as the sketch it takes; bytes of the
+    affinities where the methods that need them were not run."""
+    out: Rows = [(workload, method, {**params, "n": n}, "seconds", value) for method, value in seconds.items()]
+    frame = spark.createDataFrame([(n, method, float(value)) for method, value in seconds.items()], "n long, method string, seconds double")
+    out += [(workload, f"{r['method']}/sketch", {**params, "n": n}, "times", r["times"]) for r in measures.speedup(frame, "sketch").collect()]
+    if "multicluster_lasso" not in seconds:
+        out.append((workload, "affinity methods", {**params, "n": n, "infeasible": True}, "bytes", 8.0 * n * n))
+    return out
+
+
+def scaling(spark, sf_dir: str, shares=(16, 4, 1), k: int = 10, most_points: int = baselines.MOST_POINTS) -> Rows:
+    """Seconds for weights by n; methods that hold affinities run up to `most_points`."""
     points, m = relational_points(spark, sf_dir)
     out: Rows = []
     for share in shares:
         some = written(points.where(F.pmod("point_id", F.lit(share)) == 0), "points")
-        n = some.count()
-        for method, run in (("sketch", lambda some=some: selection.final_weights(some, m, k, default_ell(m, k))), ("offline_ridge", lambda some=some: selection.offline_weights(some, m, k, method="subspace"))):
-            _, seconds = measures.timed(run)
-            out.append(("scaling", method, {"n": n, "m": m}, "seconds", seconds))
-        out.append(("scaling", "affinity methods", {"n": n}, "bytes", 8.0 * n * n))
+        seconds, n = comparators(some, m, k, default_ell(m, k), most_points, "subspace")
+        out += timed_rows(spark, "scaling", seconds, n, {"m": m})
     return out
 
 
-def drifting(spark, sf_dir: str, m: int = 600, hs=(50, 200)) -> Rows:
-    """A stream ordered by language: adaptive selection against a subset frozen early."""
-    points, size = text_set(spark, sf_dir, m)
-    truth, k = label_set(spark, sf_dir, "lang")
-    ordered = points.join(truth, "point_id")
-    from pyspark.sql import Window
-
-    sizes = truth.groupBy("label").agg(F.count(F.lit(1)).alias("n"))
-    offset = sizes.select("label", (F.sum("n").over(Window.orderBy(F.desc("n"), "label")) - F.col("n")).alias("skip"))  # one row a class
-    placed = ordered.join(F.broadcast(offset), "label").withColumn("place", F.col("skip") + F.row_number().over(Window.partitionBy("label").orderBy("point_id")) - 1)
-    stream = written(placed.select("point_id", "idx", "val", F.floor(F.col("place") / 200).alias("t")), "stream")
-    adaptive = sketch_of(stream, size, k)
-    first = max(1, stream.agg(F.max("t").alias("t")).head()["t"] // 5)
-    frozen = sketch_of(stream.where(F.col("t") <= first), size, k)
+def set_timings(spark, sf_dir: str, m: int = 20_000, most_points: int = baselines.MOST_POINTS) -> Rows:
+    """Seconds to weights on one text set and one set of vectors, with the comparators."""
+    points, size = text_set(spark, sf_dir, m, n_t=1_000)
+    seconds, n = comparators(points, size, 20, default_ell(size, 20), most_points, "subspace")
+    out = timed_rows(spark, "set_timings", seconds, n, {"set": "documents", "m": size})
+    rows = table(spark, sf_dir, "embeddings", "vec_id", "embedding")
+    vectors = written(P.l2_normalize(P.dense_points(rows, "vec_id", "embedding")), "points")
+    seconds, n = comparators(vectors, 64, 10, 32, most_points, dense=True)
+    return out + timed_rows(spark, "set_timings", seconds, n, {"set": "embeddings", "m": 64})
+
+
+def stream_of(spark, sf_dir: str, order: str, m: int, n_t: int) -> tuple[DataFrame, int, DataFrame, int]:
+    """A stream in one of four orders (points with t, number of features, truth, classes): documents by
+    language or with the larger class first, events by ts, orders by o_orderdate."""
+    if order in ("lang", "class_size"):
+        points, size = text_set(spark, sf_dir, m)
+        truth, k = label_set(spark, sf_dir, "lang")
+        sizes = truth.groupBy("label").agg(F.count(F.lit(1)).alias("n"))  # one row a class
+        first = F.col("label") if order == "lang" else -F.col("n")
+        placed = points.drop("t").join(truth, "point_id").join(F.broadcast(sizes), "label").select("point_id", "idx", "val", F.struct(first.alias("c"), "label", "point_id").alias("place"))
+    else:
+        if order == "ts":
+            rows = table(spark, sf_dir, "events")
+            rows = rows.select(F.col("event_id").alias("point_id"), "ts", F.get_json_object("props", "$.k").alias("k"), F.hour("ts").alias("hour"), F.floor(F.log1p(F.abs("value"))).alias("size"), F.col("event_type").alias("label"))
+            columns = ["k", "hour", "size"]
+        else:
+            who = table(spark, sf_dir, "customer", "c_custkey", "c_nationkey", "c_mktsegment")
+            rows = table(spark, sf_dir, "orders").join(who, F.col("o_custkey") == F.col("c_custkey"), "left")
+            rows = rows.select(F.col("o_orderkey").alias("point_id"), F.col("o_orderdate").alias("ts"), "o_orderpriority", "c_nationkey", "c_mktsegment", F.floor(F.log1p(F.abs("o_totalprice"))).alias("size"), F.col("o_orderstatus").alias("label"))
+            columns = ["o_orderpriority", "c_nationkey", "c_mktsegment", "size"]
+        long, feats = P.onehot_long(rows, "point_id", columns)
+        size = feats.count()
+        truth = rows.select("point_id", "label")
+        k = truth.agg(F.countDistinct("label").alias("k")).head()["k"]
+        points = P.l2_normalize(P.pack(long))
+        placed = points.join(rows.select("point_id", "ts"), "point_id").select("point_id", "idx", "val", F.struct("ts", "point_id").alias("place"))
+    return written(P.timesteps(placed, "place", n_t).drop("place"), "stream"), size, truth, k
+
+
+def drifting(spark, sf_dir: str, orders=("lang", "class_size", "ts", "o_orderdate"), m: int = 2_000, hs=(200, 400, 800), frozen_h: int = 200, first_points: int = 2_000, n_t: int = 1_000, every: int = 1, restarts: int = 100, rounds: int = 100) -> Rows:
+    """Streams in order of time or class: NMI at every step (or each `every`-th) on the points up to it,
+    for selection that adapts and for a subset frozen after the first points."""
     out: Rows = []
-    for h in hs:
-        out.append(("drifting", "adaptive", {"h": h}, "nmi", clustered(points, truth, size, k, adaptive, h)))
-        out.append(("drifting", "frozen", {"h": h}, "nmi", clustered(points, truth, size, k, frozen, h)))
-        top = [set(np.lexsort((np.arange(size), -w))[:h].tolist()) for w in (adaptive, frozen)]
-        out.append(("drifting", "adaptive/frozen", {"h": h}, "overlap", len(top[0] & top[1])))
+    for order in orders:
+        stream, size, truth, k = stream_of(spark, sf_dir, order, m, n_t)
+        k = min(k, size)
+        weights: dict[int, np.ndarray] = {}
+        state = SketchState(size, default_ell(size, k))
+        steps = []
+        for t, idx, val in selection.step_points(stream):
+            state.absorb_points(idx, val)
+            steps.append(t)
+            if t % every == every - 1:
+                weights[t] = state.weights(k, RelativeAlpha(3))
+        weights[steps[-1]] = state.weights(k, RelativeAlpha(3))
+        early = sketch_of(stream.orderBy("t", "point_id").limit(first_points), size, k)
+        schemes = {("adaptive", h): weights for h in sorted({min(h, size) for h in hs})}
+        schemes["frozen", min(frozen_h, size)] = dict.fromkeys(weights, early)
+        for (scheme, h), by_step in schemes.items():
+            assigned = None
+            for t, w in by_step.items():
+                seen = on_best(P.prefix(stream, t), w, h)
+                centres, _ = baselines.kmeans(seen, size, k, restarts, rounds)
+                now = baselines.assign(seen, centres).select(F.lit(t).cast("long").alias("t"), "point_id", "cluster")
+                assigned = now if assigned is None else assigned.unionByName(now)
+            for r in measures.nmi_by_step(assigned, truth).orderBy("t").collect():  # one row a step
+                out.append(("drifting", scheme, {"order": order, "h": h, "t": r["t"]}, "nmi", r["nmi"] or 0.0))
+        h = min(frozen_h, size)
+        last = weights[steps[-1]]
+        top = [set(np.lexsort((np.arange(size), -w))[:h].tolist()) for w in (last, early)]
+        out.append(("drifting", "adaptive/frozen", {"order": order, "h": h}, "overlap", len(top[0] & top[1])))
     return out
 
 
-def batch_sizes(spark, sf_dir: str, sizes=(1, 50, 250, 1000), hs=(100, 200), m: int = 300) -> Rows:
+def batch_sizes(spark, sf_dir: str, sizes=(1, 100, 250, 500, 1_000, 2_000, 5_000), hs=tuple(range(200, 1_001, 200)), m: int = 2_000, restarts: int = 100, rounds: int = 100) -> Rows:
     points, size = text_set(spark, sf_dir, m)
     truth, k = label_set(spark, sf_dir, "lang")
     out: Rows = []
     for n_t in sizes:
-        stepped = points.withColumn("t", F.floor(F.col("point_id") / n_t))
-        w = sketch_of(stepped, size, k)
-        out += [("batch_sizes", "sketch", {"n_t": n_t, "h": h}, "nmi", clustered(points, truth, size, k, w, h)) for h in hs]
+        w = sketch_of(points.withColumn("t", F.floor(F.col("point_id") / n_t)), size, k)
+        out += [("batch_sizes", "sketch", {"n_t": n_t, "h": h}, "nmi", clustered(points, truth, size, k, w, h, restarts, rounds)) for h in sorted({min(h, size) for h in hs})]
     return out
 
 
-def retention(spark, sf_dir: str, gs=(1, 2, 3, 4), hs=(50, 100), m: int = 600) -> Rows:
+def retention(spark, sf_dir: str, gs=(1, 2, 3, 4), hs=tuple(range(200, 1_001, 200)), m: int = 4_000, restarts: int = 100, rounds: int = 100) -> Rows:
     """Keeping only g * h features a step, against keeping all."""
     points, size = text_set(spark, sf_dir, m)
+    points = written(shuffled(points, 250), "points")
     truth, k = label_set(spark, sf_dir, "lang")
     weights = written(selection.stream_weights(points, size, k), "weights")
     last = weights.agg(F.max("t").alias("t")).head()["t"]
@@ -210,8 +368,8 @@ def retention(spark, sf_dir: str, gs=(1, 2, 3, 4), hs=(50, 100), m: int = 600) -
         final[r["feature_id"]] = r["weight"]
     cells = P.unpack(points).select("t", "point_id", "feature_id", "value")
     out: Rows = []
-    for h in hs:
-        full = clustered(points, truth, size, k, final, h)
+    for h in sorted({min(h, size) for h in hs}):
+        full = clustered(points, truth, size, k, final, h, restarts, rounds)
         out.append(("retention", "full", {"h": h}, "nmi", full))
         for g in gs:
             kept = select.retained_features(weights, g, h)
@@ -219,7 +377,7 @@ def retention(spark, sf_dir: str, gs=(1, 2, 3, 4), hs=(50, 100), m: int = 600) -
             for r in kept.toLocalIterator():
                 mask[r["feature_id"]] = final[r["feature_id"]]
             n = int((mask >= 0).sum())
-            value = clustered(points, truth, size, k, mask, n) if n else 0.0
+            value = clustered(points, truth, size, k, mask, n, restarts, rounds) if n else 0.0
             out += [("retention", "retained", {"h": h, "g": g}, "nmi", value), ("retention", "retained", {"h": h, "g": g}, "features", n), ("retention", "retained/full", {"h": h, "g": g}, "nmi_ratio", value / max(full, 1e-9))]
         for r in select.storage_cost(cells, weights, list(gs), h).collect():
             out.append(("retention", "storage", {"h": h, "g": r["g"]}, "cells_share", r["cells_kept"] / r["cells_full"]))
@@ -259,20 +417,20 @@ def statistics(spark, sf_dir: str) -> Rows:
     return out
 
 
-def label_kinds(spark, sf_dir: str, m: int = 400, h: int = 100) -> Rows:
+def label_kinds(spark, sf_dir: str, m: int = 400, h: int = 100, restarts: int = 100, rounds: int = 100) -> Rows:
     """Balanced against unbalanced classes."""
     points, size = text_set(spark, sf_dir, m)
     out: Rows = []
     for kind in ("source", "lang", "quality"):
         truth, k = label_set(spark, sf_dir, kind)
-        out.append(("label_kinds", "sketch", {"label": kind, "k": k}, "nmi", clustered(points, truth, size, k, sketch_of(points, size, k), h)))
+        out.append(("label_kinds", "sketch", {"label": kind, "k": k}, "nmi", clustered(points, truth, size, k, sketch_of(points, size, k), h, restarts, rounds)))
     return out
 
 
-def labelled_part(spark, sf_dir: str, m: int = 400, h: int = 100) -> Rows:
+def labelled_part(spark, sf_dir: str, m: int = 400, h: int = 100, restarts: int = 100, rounds: int = 100) -> Rows:
     """All points are streamed; those with labels are evaluated."""
     points, size = text_set(spark, sf_dir, m)
     truth, k = label_set(spark, sf_dir, "toxic")
     w = sketch_of(points, size, k)
-    return [("labelled_part", "sketch", {"points": points.count(), "labelled": truth.count()}, "nmi", clustered(points, truth, size, k, w, h))]
+    return [("labelled_part", "sketch", {"points": points.count(), "labelled": truth.count()}, "nmi", clustered(points, truth, size, k, w, h, restarts, rounds))]
 

@@ -159,10 +159,20 @@ def _experiment(name):
     def run(spark, sf_dir):
         from streamsel.plans import experiments
 
-        return _result(spark, getattr(experiments, name)(spark, sf_dir))
+        return _result(spark, getattr(experiments, name)(spark, sf_dir, **experiments.QUICK.get(name, {})))
 
     return run
 
 
-for _name in ("lasso_ridge", "alpha_sweep", "accuracy_by_h", "images", "scaling", "drifting", "batch_sizes", "retention", "theory", "statistics", "label_kinds", "labelled_part"):
+for _name in ("lasso_ridge", "alpha_sweep", "accuracy_by_h", "images", "scaling", "set_timings", "drifting", "batch_sizes", "retention", "theory", "statistics", "label_kinds", "labelled_part"):
     query(f"experiment_{_name}")(_experiment(_name))
+
+
+@query("affinity_dense_blocks", "WITH e AS (SELECT vec_id, CAST(embedding AS DOUBLE[64]) AS v FROM embeddings) SELECT a.vec_id AS i, b.vec_id AS j, round(array_cosine_similarity(a.v, b.v), 5) + 0.0 AS s FROM e a JOIN e b ON a.vec_id < b.vec_id WHERE array_cosine_similarity(a.v, b.v) >= 0.3")
+def affinity_dense_blocks(spark, sf_dir):
+    """Pairs of vectors with a cosine of 0.3 or more, by products of blocks."""
+    from streamsel.functions import points as P
+    from streamsel.operators.affinity import affinity_by_blocks
+
+    unit = P.l2_normalize(P.dense_points(table(spark, sf_dir, "embeddings", "vec_id", "embedding"), "vec_id", "embedding"))
+    return rounded(affinity_by_blocks(unit, 64, 500, 0.3).where("i < j"), 5, "s")

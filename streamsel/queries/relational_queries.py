@@ -220,14 +220,30 @@ def sample_hashed(spark, sf_dir):
 # ---------------------------------------------------------------- streaming
 
 
-def run_stream(spark, sf_dir, build, mode="append", name="events"):
-    """Run a file stream of a table to its end and return what its sink holds."""
+FILES = 8
+#: Files of the event streams: by four days of January 2024, one event in ten three files late, or scattered.
+IN_ORDER = "greatest(least({days} div 4, 7), 0)"
+KINDS = {"ordered": IN_ORDER, "late": f"CASE WHEN event_id % 10 = 0 THEN least({IN_ORDER} + 3, 7) ELSE {IN_ORDER} END", "scattered": "event_id % 8"}
+SPLIT: dict[tuple, str] = {}
+
+
+def split_events(spark, sf_dir, kind):
+    """A folder of eight files of `events`, written one after another, as a stream takes them by age."""
+    key = (spark.sparkContext.applicationId, sf_dir, kind)
+    if key not in SPLIT:
+        out = f"{shared_folder(spark)}/events-{uuid.uuid4().hex}"
+        rows = table(spark, sf_dir, "events").withColumn("file", F.expr(KINDS[kind].format(days="datediff(to_date(ts), DATE '2024-01-01')")))
+        for i in range(FILES):
+            rows.where(F.col("file") == i).drop("file").coalesce(1).write.mode("append").parquet(out)
+        SPLIT[key] = out
+    return SPLIT[key]
+
+
+def run_stream(spark, sf_dir, build, mode="append", kind="scattered"):
+    """Run a stream of `events`, a file a micro-batch, to its end and return what its sink holds."""
     out = f"{shared_folder(spark)}/stream-{uuid.uuid4().hex}"
-    like = table(spark, sf_dir, name)
-    # a pattern, because a file stream takes no single file
-    source = stream_table(spark, f"{sf_dir}/{name[:-1]}[{name[-1]}].parquet", like, 1000)
-    source = source.withColumn("ts", F.col("ts").cast("timestamp")) if "ts" in like.columns else source
-    built = build(source)
+    source = stream_table(spark, split_events(spark, sf_dir, kind), table(spark, sf_dir, "events"), 1)
+    built = build(source.withColumn("ts", F.col("ts").cast("timestamp")))
 
     def sink(batch, batch_id):
         batch.write.mode("overwrite").parquet(f"{out}/out/batch={batch_id}")
@@ -243,7 +259,7 @@ def whole(df, keys):
 
 @query("stream_tumbling", "SELECT CAST(epoch(time_bucket(INTERVAL 1 DAY, ts, TIMESTAMP '1970-01-01')) AS BIGINT) AS start, event_type, count(*) AS n FROM events GROUP BY ALL")
 def stream_tumbling(spark, sf_dir):
-    out = run_stream(spark, sf_dir, lambda s: s.withWatermark("ts", "1 hour").groupBy(F.unix_timestamp(F.window("ts", "1 day")["start"]).alias("start"), "event_type").agg(F.count(F.lit(1)).alias("n")), "update")
+    out = run_stream(spark, sf_dir, lambda s: s.withWatermark("ts", "1 hour").groupBy(F.unix_timestamp(F.window("ts", "1 day")["start"]).alias("start"), "event_type").agg(F.count(F.lit(1)).alias("n")), "update", "ordered")
     return whole(out, ["start", "event_type"])
 
 
@@ -258,7 +274,9 @@ s AS (SELECT user_id, ts, sum(new) OVER (PARTITION BY user_id ORDER BY ts ROWS U
 SELECT user_id, CAST(floor(epoch(min(ts))) AS BIGINT) AS start, count(*) AS n FROM s GROUP BY user_id, g""")
 def stream_session(spark, sf_dir):
     out = run_stream(spark, sf_dir, lambda s: s.groupBy("user_id", F.session_window("ts", "30 minutes").alias("w")).agg(F.count(F.lit(1)).alias("n")).select("user_id", F.unix_timestamp("w.start").alias("start"), "n"), "complete")
-    return out.groupBy("user_id", "start").agg(F.max_by("n", "batch").alias("n"))
+    # a complete sink's last batch holds all sessions; earlier ones hold parts that have merged since
+    last = out.agg(F.max("batch").alias("last"))
+    return out.join(F.broadcast(last), F.col("batch") == F.col("last")).select("user_id", "start", "n")  # one row
 
 
 @query("stream_dedup", "SELECT count(DISTINCT event_id) AS n FROM events")
@@ -274,20 +292,56 @@ def stream_static_join(spark, sf_dir):
     return out.groupBy("r_name").agg(F.count(F.lit(1)).alias("n"))
 
 
-@query("stream_late_dropped")
+DAYS_SQL = "date_diff('day', DATE '2024-01-01', CAST(ts AS DATE))"
+
+
+@query("stream_late_dropped", f"""WITH e AS (SELECT ts, {KINDS['late'].replace(' div ', ' // ').format(days=DAYS_SQL)} AS file FROM events),
+m AS (SELECT file, max(ts) AS top FROM e GROUP BY file),
+w AS (SELECT a.file, max(b.top) - INTERVAL 1 HOUR AS mark FROM m a LEFT JOIN m b ON b.file < a.file - 1 GROUP BY a.file)
+SELECT CAST(epoch(date_trunc('day', ts)) AS BIGINT) AS start, count(*) AS n FROM e JOIN w USING (file)
+WHERE mark IS NULL OR date_trunc('day', ts) + INTERVAL 1 DAY > mark GROUP BY 1""")
 def stream_late_dropped(spark, sf_dir):
-    """A watermark closes days: what append mode has let out."""
-    return run_stream(spark, sf_dir, lambda s: s.withWatermark("ts", "1 hour").groupBy(F.window("ts", "1 day")).agg(F.count(F.lit(1)).alias("n")).select(F.unix_timestamp("window.start").alias("start"), "n")).select("start", "n")
+    """One event in ten comes three files late; those of days that the watermark has closed are lost.
+    A batch judges lateness by the watermark of the batch before it, so by the files before that."""
+    out = run_stream(spark, sf_dir, lambda s: s.withWatermark("ts", "1 hour").groupBy(F.unix_timestamp(F.window("ts", "1 day")["start"]).alias("start"), F.window("ts", "1 day").alias("w")).agg(F.count(F.lit(1)).alias("n")).select("start", "n"), "update", "late")
+    return whole(out, ["start"])
 
 
-@query("stream_stream_join")
+@query("stream_stream_join", "SELECT a.user_id, CAST(epoch_us(a.ts) AS BIGINT) AS a, CAST(epoch_us(b.ts) AS BIGINT) AS b FROM events a JOIN events b ON a.user_id = b.user_id WHERE a.event_type = 'purchase' AND b.event_type = 'click' AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 1 HOUR")
 def stream_stream_join(spark, sf_dir):
     def build(s):
         a = s.where("event_type = 'purchase'").select(F.col("user_id").alias("u"), F.col("ts").alias("a")).withWatermark("a", "1 hour")
         b = s.where("event_type = 'click'").select("user_id", F.col("ts").alias("b")).withWatermark("b", "1 hour")
         return a.join(b, F.expr("u = user_id AND b >= a AND b <= a + INTERVAL 1 HOUR")).select("user_id", "a", "b")
 
-    return run_stream(spark, sf_dir, build).select("user_id", "a", "b")
+    return run_stream(spark, sf_dir, build, kind="ordered").select("user_id", F.unix_micros("a").alias("a"), F.unix_micros("b").alias("b"))
+
+
+@query("source_round_trips", "SELECT k AS kind, count(*) AS n, sum(n_nationkey) ::BIGINT AS keys, sum(length(n_name))::BIGINT AS letters FROM nation, (SELECT unnest(['csv', 'json', 'orc', 'parquet']) AS k) GROUP BY k")
+def source_round_trips(spark, sf_dir):
+    """A table written in four formats and read again under a stated schema."""
+    from streamsel.sources.tables import read_any
+
+    rows, parts = table(spark, sf_dir, "nation", "n_nationkey", "n_name"), None
+    for kind in ("csv", "json", "orc", "parquet"):
+        out = f"{shared_folder(spark)}/trip-{uuid.uuid4().hex}"
+        rows.write.format(kind).save(out)
+        back = read_any(spark, out, kind, "n_nationkey int, n_name string")
+        one = back.agg(F.count(F.lit(1)).alias("n"), F.sum("n_nationkey").alias("keys"), F.sum(F.length("n_name")).cast("long").alias("letters")).select(F.lit(kind).alias("kind"), "*")
+        parts = one if parts is None else parts.unionByName(one)
+    return parts
+
+
+@query("sink_replayed_step", "SELECT r_regionkey::BIGINT AS t, count(*) AS n FROM nation JOIN region ON n_regionkey = r_regionkey GROUP BY 1")
+def sink_replayed_step(spark, sf_dir):
+    """Steps written once, one of them again: it is replaced, not doubled."""
+    from streamsel.sources.tables import overwrite_steps
+
+    out = f"{shared_folder(spark)}/steps-{uuid.uuid4().hex}"
+    rows = table(spark, sf_dir, "nation", "n_nationkey", "n_regionkey").withColumnRenamed("n_regionkey", "t")
+    overwrite_steps(rows, out)
+    overwrite_steps(rows.where("t = 1"), out)
+    return spark.read.parquet(out).groupBy(F.col("t").cast("long").alias("t")).agg(F.count(F.lit(1)).alias("n"))
 
 
 @query("stream_transform_with_state")

@@ -104,6 +104,15 @@ def sketch_weights_onehot_by_step(spark, sf_dir):
     return rounded(longs(w, "feature_id"), 6, "weight")
 
 
+@query("sketch_blocked_onehot_by_step", f"""WITH RECURSIVE {WORD_STEPS} {recursion(TOP_WORDS, WORD_ELL)},
+top AS (SELECT t, b, list_sort(b, 'DESC')[3] AS kth FROM rec WHERE t >= 0)
+SELECT t, CAST(i - 1 AS BIGINT) AS feature_id, CASE WHEN b[i] >= kth AND b[i] > 0 THEN round(sqrt(b[i]) / (b[i] + 8 * sqrt(kth)), 6) ELSE 0.0 END::DOUBLE AS weight FROM top, range(1, {TOP_WORDS + 1}) r(i)""")
+def sketch_blocked_onehot_by_step(spark, sf_dir):
+    """The features in four blocks; no node holds a whole column."""
+    w = selection.stream_weights(word_points(spark, sf_dir), TOP_WORDS, 3, WORD_ELL, RelativeAlpha(3), kernel="blocked", width=20)
+    return rounded(longs(w, "feature_id"), 6, "weight")
+
+
 @query("sketch_plane_2x2", """
 WITH RECURSIVE p AS (SELECT vec_id // 50 AS t, embedding[1]::DOUBLE AS x, embedding[2]::DOUBLE AS y FROM embeddings),
 u AS (SELECT t, x / sqrt(x * x + y * y) AS x, y / sqrt(x * x + y * y) AS y FROM p WHERE x * x + y * y > 0),
