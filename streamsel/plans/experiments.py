@@ -31,8 +31,8 @@ QUICK: dict[str, dict] = {
     "alpha_sweep": {"exponents": (-4, 3, 10), "subsets": 1, "m": 300, "h": 100, **BRIEF},
     "accuracy_by_h": {"hs": (100, 400), "m": 600, "kinds": ("lang", "role"), **BRIEF},
     "images": {"raw_hs": (16, 64), "mapped_hs": (25, 200), **BRIEF},
-    "scaling": {"most_points": 4_000},
-    "set_timings": {"m": 2_000},
+    "scaling": {"most_points": 2_000},
+    "set_timings": {"m": 600, "k": 4},
     "drifting": {"m": 300, "hs": (100,), "frozen_h": 100, "n_t": 250, "every": 20, **BRIEF},
     "batch_sizes": {"sizes": (50, 250, 1_000), "hs": (100, 200), "m": 300, **BRIEF},
     "retention": {"gs": (1, 2, 4), "hs": (50, 100), "m": 600, **BRIEF},
@@ -272,10 +272,10 @@ def scaling(spark, sf_dir: str, shares=(16, 4, 1), k: int = 10, most_points: int
     return out
 
 
-def set_timings(spark, sf_dir: str, m: int = 20_000, most_points: int = baselines.MOST_POINTS) -> Rows:
+def set_timings(spark, sf_dir: str, m: int = 20_000, k: int = 20, most_points: int = baselines.MOST_POINTS) -> Rows:
     """Seconds to weights on one text set and one set of vectors, with the comparators."""
     points, size = text_set(spark, sf_dir, m, n_t=1_000)
-    seconds, n = comparators(points, size, 20, default_ell(size, 20), most_points, "subspace")
+    seconds, n = comparators(points, size, k, default_ell(size, k), most_points, "subspace")
     out = timed_rows(spark, "set_timings", seconds, n, {"set": "documents", "m": size})
     rows = table(spark, sf_dir, "embeddings", "vec_id", "embedding")
     vectors = written(P.l2_normalize(P.dense_points(rows, "vec_id", "embedding")), "points")
