@@ -161,6 +161,22 @@ def test_many_copies_leave_room_for_other_candidates(spark):
     assert lists[5] == ids[np.lexsort((ids, -np.round(s, 12)))[:5]].tolist()
 
 
+@pytest.mark.parametrize("spread", [0.02, 0.2])
+def test_search_in_dense_clusters_misses_nothing(spark, spread):
+    rng = np.random.default_rng(6)
+    x = rng.standard_normal((2, 32))[np.arange(3000) % 2] + spread * rng.standard_normal((3000, 32))
+    df = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id long, embedding array<double>").repartition(5)
+    vectors = anisotropic_search.valid_vectors(df)
+    got = defaultdict(list)
+    for r in anisotropic_search.search(vectors, vectors.where("vec_id % 100 = 0"), 5, depth=64).orderBy("query_id", "rank").collect():
+        got[r["query_id"]].append(r["vec_id"])
+    unit = x / np.linalg.norm(x, axis=1, keepdims=True)
+    for q in range(0, 3000, 100):
+        s = unit @ unit[q]
+        s[q] = -9
+        assert got[q] == np.argsort(-s)[:5].tolist()
+
+
 # ---------------------------------------------------------------- toxicity
 
 
