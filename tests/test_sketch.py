@@ -233,3 +233,14 @@ def test_direction_bound_by_hand():
     terms = measures.spectrum_terms(np.array([2.0, 1.0]), np.array([2.0, 1.0, 0.0]), 2, 3, 1.0, 4)
     low = (131.0 * (9.0 + 4096.0)) ** 0.5
     assert abs(terms["u_bound"] - 6.0**0.5 / low) < 1e-12 and abs(terms["u_bound_theorem"] - 3 * 2.0**0.5 / low) < 1e-12
+
+
+def test_equal_values_at_the_cut_all_count():
+    """A step of one-hot points whose third and fourth counts are equal."""
+    from streamsel.operators.sketch import RelativeAlpha, SketchState
+
+    counts = np.array([9.0, 4.0, 4.0, 1.0, 16.0, 1.0])
+    w = SketchState(6, 5).absorb(np.diag(np.sqrt(counts))).weights(3, RelativeAlpha(3))
+    left = counts - 1
+    want = np.where(left >= 3, np.sqrt(left) / (left + 8 * np.sqrt(3)), 0)
+    assert np.allclose(w, want)
