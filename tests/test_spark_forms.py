@@ -239,3 +239,16 @@ def test_coresets_of_partitions_merge(spark):
     assert np.allclose(np.sort(centres[:, 0]), [0, 1, 2], atol=0.05)
     cost = baselines.assign(frame, centres).agg(F.sum("d2")).head()[0]
     assert cost < 1.2 * baselines.local_kmeans(y, 3)[2]
+
+
+def test_frequent_items_where_a_task_has_no_rows(spark, tmp_path):
+    from streamsel.queries.sketch_queries import frequent_items_query
+
+    spark.range(3000).select(F.concat(F.lit("kind"), F.col("id") % 3).alias("event_type"), F.uuid().alias("rest")).coalesce(1).write.parquet(f"{tmp_path}/events.parquet")
+    before = spark.conf.get("spark.sql.files.maxPartitionBytes")
+    spark.conf.set("spark.sql.files.maxPartitionBytes", "4kb")
+    try:
+        got = {r["event_type"]: r["n"] for r in frequent_items_query(spark, str(tmp_path)).collect()}
+    finally:
+        spark.conf.set("spark.sql.files.maxPartitionBytes", before)
+    assert got == {"kind0": 1000, "kind1": 1000, "kind2": 1000}
