@@ -252,3 +252,17 @@ def test_frequent_items_where_a_task_has_no_rows(spark, tmp_path):
     finally:
         spark.conf.set("spark.sql.files.maxPartitionBytes", before)
     assert got == {"kind0": 1000, "kind1": 1000, "kind2": 1000}
+
+
+def test_costs_are_of_the_given_order_lines(spark, tmp_path):
+    from streamsel.contract import queries
+    from streamsel.operators.sketch import default_ell
+
+    rows = [(o, p, f, "O") for o, p, f in ((1, 7, "A"), (1, 8, "N"), (2, 7, "A"), (1001, 7, "R"), (1002, 9, "R"))]
+    spark.createDataFrame(rows, "l_orderkey long, l_partkey long, l_returnflag string, l_linestatus string").write.parquet(f"{tmp_path}/lineitem.parquet")
+    run = {name: queries()[name](spark, str(tmp_path)).collect() for name in ("default_ell", "cost_model", "feasibility_grid")}
+    assert sorted((r["t"], r["m"], r["k"], r["ell"]) for r in run["default_ell"]) == [(0, 2, 2, 2), (1, 2, 1, 2)]
+    assert sorted((r["n_t"], r["n"], r["offline_space"]) for r in run["cost_model"]) == [(2, 5, 10), (3, 3, 6)]
+    assert {(r["name"], r["method"], r["bytes"]) for r in run["feasibility_grid"] if r["method"] == "affinity"} == {("t0", "affinity", 72), ("t1", "affinity", 200)}
+    pairs = spark.createDataFrame([(64, 10), (2000, 4), (18933, 65), (3, 4)], "m long, k long")
+    assert [r["ell"] for r in pairs.select(measures.default_ell_of(F.col("m"), F.col("k")).alias("ell")).collect()] == [default_ell(*x) for x in ((64, 10), (2000, 4), (18933, 65), (3, 4))]
