@@ -266,3 +266,23 @@ def test_costs_are_of_the_given_order_lines(spark, tmp_path):
     assert {(r["name"], r["method"], r["bytes"]) for r in run["feasibility_grid"] if r["method"] == "affinity"} == {("t0", "affinity", 72), ("t1", "affinity", 200)}
     pairs = spark.createDataFrame([(64, 10), (2000, 4), (18933, 65), (3, 4)], "m long, k long")
     assert [r["ell"] for r in pairs.select(measures.default_ell_of(F.col("m"), F.col("k")).alias("ell")).collect()] == [default_ell(*x) for x in ((64, 10), (2000, 4), (18933, 65), (3, 4))]
+
+
+def test_fourier_parts_are_bounded_by_the_mapped_features(points, dense, monkeypatch):
+    from streamsel.operators import distributed
+
+    monkeypatch.setattr(distributed, "CELLS", 400)
+    batch = points.select("idx", "val").toArrow().combine_chunks().to_batches()[0]
+    parts = list(distributed._points(batch, 100, M))
+    assert all(y.shape[0] == M and y.shape[1] <= 4 for _, y in parts) and sum(y.shape[1] for _, y in parts) == batch.num_rows
+    fixed = affinity.RandomFourier(M, 100, bandwidth=2.0, seed=3)
+    got = {r["point_id"]: r["val"] for r in fixed.map(points).collect()}
+    assert np.allclose(np.array([got[i] for i in range(90)]).T, fixed.local(dense))
+
+
+def test_tail_energies_take_one_pass(points, dense, monkeypatch):
+    calls = []
+    real = affinity.feature_gram
+    monkeypatch.setattr(affinity, "feature_gram", lambda *x: calls.append(1) or real(*x))
+    squares = np.linalg.svd(dense, compute_uv=False) ** 2
+    assert np.allclose(affinity.tail_energies(points, M, (1, 3)), [squares[1:].sum(), squares[3:].sum()]) and len(calls) == 1
