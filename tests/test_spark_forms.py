@@ -286,3 +286,25 @@ def test_tail_energies_take_one_pass(points, dense, monkeypatch):
     monkeypatch.setattr(affinity, "feature_gram", lambda *x: calls.append(1) or real(*x))
     squares = np.linalg.svd(dense, compute_uv=False) ** 2
     assert np.allclose(affinity.tail_energies(points, M, (1, 3)), [squares[1:].sum(), squares[3:].sum()]) and len(calls) == 1
+
+
+def test_pairs_against_broadcast_blocks(spark, points, dense):
+    for packed, y in ((points, dense), (None, None)):
+        if packed is None:  # points without a common feature are no pair
+            y = np.array([[1.0, 0, 0.6, 0], [0, 1.0, 0.8, 0], [0, 0, 0, 1.0]])
+            packed = spark.createDataFrame([(i, np.flatnonzero(y[:, i]).tolist(), y[y[:, i] != 0, i].tolist()) for i in range(4)], "point_id long, idx array<int>, val array<double>")
+        m, long = len(y), P.unpack(packed.select("point_id", "idx", "val"))
+        for new, old, by in (
+            (affinity.cosine_pairs(packed, m, 40), affinity.cosine_affinity(long), "s"),
+            (affinity.knn_by_blocks(packed, m, 4, 40), affinity.knn_graph(long, 4), "s"),
+            (affinity.gaussian_pairs(packed, m, 0.5, 40), affinity.gaussian_kernel(long, 0.5), "kernel"),
+        ):
+            a, b = ({(r["i"], r["j"]): r[by] for r in df.collect()} for df in (new, old))
+            assert a.keys() == b.keys() and np.allclose([a[x] for x in a], [b[x] for x in a])
+
+
+def test_multicluster_lasso_without_a_limit(points):
+    long = P.unpack(points).select("point_id", "feature_id", "value")
+    near = affinity.knn_by_blocks(points, M, 5, 40)
+    whole = baselines.multicluster_lasso(points, long, M, 2, 4, most_points=None, directed=near)
+    assert np.allclose(whole, baselines.multicluster_lasso(points, long, M, 2, 4)) and (whole > 0).any()
