@@ -308,3 +308,31 @@ def test_multicluster_lasso_without_a_limit(points):
     near = affinity.knn_by_blocks(points, M, 5, 40)
     whole = baselines.multicluster_lasso(points, long, M, 2, 4, most_points=None, directed=near)
     assert np.allclose(whole, baselines.multicluster_lasso(points, long, M, 2, 4)) and (whole > 0).any()
+
+
+@pytest.mark.parametrize("cells", [4_000_000, 2_000])  # on the driver, and by passes on the executors
+def test_kmeans_many_finds_what_kmeans_finds(spark, monkeypatch, cells):
+    rng = np.random.default_rng(3)
+    rows = [(i, i // 50, sorted(rng.choice(12, 4, replace=False).tolist()), rng.random(4).tolist()) for i in range(300)]
+    points = spark.createDataFrame(rows, "point_id long, t long, idx array<int>, val array<double>").repartition(4)
+    truth = spark.createDataFrame([(i, str(i % 3)) for i in range(300)], "point_id long, label string")
+    chosen = np.array([7, 0, 3])
+    of = [baselines.Clustering(), baselines.Clustering(chosen), baselines.Clustering(chosen, 1), baselines.Clustering(None, 3)]
+    alone = [points, select.restrict(points, spark.createDataFrame([(int(i),) for i in chosen], "feature_id int")).where("size(idx) > 0")]
+    alone += [alone[1].where("t <= 1"), points.where("t <= 3")]
+    expected = [baselines.kmeans(x, 12, 3, 4, 10, sample=60)[0] for x in alone]
+    monkeypatch.setattr(baselines, "CELLS", cells)
+    got = baselines.kmeans_many(points, 12, 3, of, 4, 10, sample=60)
+    for one, a, b in zip(of, expected, got, strict=True):
+        assert np.allclose(a if one.features is None else a[:, one.features], b)
+    nmis = {r["t"]: r["nmi"] for r in measures.nmi_of_many(baselines.assign_many(points, 12, of, got), truth).collect()}
+    for n, (x, centres) in enumerate(zip(alone, expected, strict=True)):
+        assert abs(nmis[n] - measures.nmi(baselines.assign(x, centres), truth).head()["nmi"]) < 1e-9
+
+
+def test_partial_sums_are_merged_to_one(spark, monkeypatch):
+    """Partitions that the driver fetches one by one would run one by one."""
+    monkeypatch.setattr(D, "CELLS", 1)
+    rows = [(0, np.full(3, float(i)).tobytes()) for i in range(40)]
+    assert D.tree_sum(spark.createDataFrame(rows, "part int, data binary").repartition(7), 4, 3).tolist() == [780.0] * 3
+    assert D.tree_sum(spark.createDataFrame([], "part int, data binary"), 4, 3) is None
