@@ -211,6 +211,19 @@ def test_blocked_features_equal_the_whole(points, dense):
         assert got["feature_id"].tolist() == list(range(M)) * 3 and np.allclose(got["weight"].to_numpy(), want, atol=1e-8)
 
 
+def test_blocked_features_take_many_steps_in_few_jobs(spark):
+    rng = np.random.default_rng(4)
+    rows = [(t, 10 * t + n, sorted(rng.choice(M, 3, replace=False).tolist()), rng.random(3).tolist()) for t in range(60) for n in range(1 + t % 3)]
+    steps = spark.createDataFrame(rows, "t long, point_id long, idx array<int>, val array<double>")
+    chooser = SketchSelector(M, 3, 6, FixedAlpha(1.0), decay=0.9)
+    want = np.concatenate([chooser.update_points([r[2] for r in rows if r[0] == t], [r[3] for r in rows if r[0] == t]) for t in range(60)])
+    spark.sparkContext.setJobGroup("blocked", "blocked")
+    got = selection.stream_weights(steps, M, 3, 6, FixedAlpha(1.0), kernel="blocked", width=5, decay=0.9).orderBy("t", "feature_id").toPandas()
+    jobs = len(spark.sparkContext.statusTracker().getJobIdsForGroup("blocked"))
+    spark.sparkContext.setLocalProperty("spark.jobGroup.id", None)
+    assert np.allclose(got["weight"].to_numpy(), want, atol=1e-8) and jobs < 60
+
+
 def test_blocked_features_refuse_what_is_outside(spark):
     from streamsel.operators.blocked import BlockedSketch
 
