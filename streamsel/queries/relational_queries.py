@@ -369,11 +369,11 @@ def stream_transform_with_state(spark, sf_dir):
 def stream_retention(spark, sf_dir):
     """Cells that a stream with retention has kept, by step."""
     from streamsel.queries.base import text_unit
-    from streamsel.streaming.engine import select_stream
+    from streamsel.streaming.engine import in_steps, select_stream
 
     out = f"{shared_folder(spark)}/stream-{uuid.uuid4().hex}"
-    text_unit(spark, sf_dir, 200).repartition(1).sortWithinPartitions("point_id").write.option("maxRecordsPerFile", 500).parquet(f"{out}/in")
-    select_stream(stream_table(spark, f"{out}/in", spark.read.parquet(f"{out}/in")), 200, 4, 24, out, retain=(2, 25)).awaitTermination()
+    points = in_steps(text_unit(spark, sf_dir, 200), 500, f"{out}/in")
+    select_stream(stream_table(spark, f"{out}/in", points), 200, 4, 24, out, retain=(2, 25)).awaitTermination()
     return spark.read.parquet(f"{out}/cells").groupBy("t").agg(F.count(F.lit(1)).alias("cells"), F.countDistinct("feature_id").alias("features"))
 
 

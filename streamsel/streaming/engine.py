@@ -1,15 +1,17 @@
-"""The selector as a streaming query: a micro-batch is a timestep."""
+"""The selector as a streaming query: a micro-batch is a timestep, or a run of them."""
 
 from __future__ import annotations
 
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from streamsel.operators.distributed import merged_sketch, weights_frame
-from streamsel.operators.select import retain_per_step, top_h
-from streamsel.operators.sketch import SketchSelector
-from streamsel.plans.selection import load_sketch, save_sketch
+from streamsel.operators.distributed import CELLS, merged_sketch, sketch_from, sketch_rows, weights_frame
+from streamsel.operators.select import retain_per_step, retained_features
+from streamsel.operators.sketch import SketchSelector, SketchState
+from streamsel.plans.selection import load_sketch, save_sketch, steps_in
+from streamsel.sources.tables import forget, overwrite_steps
 
 
 def _exists(spark, path: str) -> bool:
@@ -18,12 +20,41 @@ def _exists(spark, path: str) -> bool:
     return target.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).exists(target)
 
 
+def step_sketches(batch: DataFrame, m: int, ell: int) -> list[tuple[int, SketchState]]:
+    """(t, sketch) of each timestep of points (t, point_id, idx, val), in order of t."""
+    taken = min(1000, 64 * CELLS // max(m, 1))  # as many points at once as in `merged_sketch`
+
+    def make(batches):
+        for _, t, idx, val, _, _ in steps_in(batches):
+            state = SketchState(m, ell)
+            for lo in range(0, len(idx), max(ell, taken)):
+                state.absorb_points(idx[lo : lo + max(ell, taken)], val[lo : lo + max(ell, taken)])
+            row = sketch_rows(state)
+            yield pa.RecordBatch.from_arrays([pa.array([t], pa.int64()), row.column(0), row.column(1)], ["t", "b", "head"])
+
+    steps = batch.select(F.lit(0).alias("part"), F.col("t").cast("long").alias("t"), F.col("point_id").cast("long").alias("point_id"), "idx", "val")
+    n = batch.sparkSession.sparkContext.defaultParallelism
+    rows = steps.repartition(n, "t").sortWithinPartitions("t", "point_id").mapInArrow(make, "t long, b binary, head binary").collect()
+    return [(r["t"], sketch_from(r["b"], r["head"], m, ell, "auto")) for r in sorted(rows, key=lambda r: r["t"])]
+
+
+def in_steps(points: DataFrame, n_t: int, path: str, run: int = 64) -> DataFrame:
+    """Points in order of their ids with timesteps of `n_t`, written to `path`, `run` whole steps a file, and read again."""
+    placed = points.repartition(1).sortWithinPartitions("point_id").withColumn("t", F.floor(F.monotonically_increasing_id() / n_t).cast("long"))
+    placed.write.option("maxRecordsPerFile", n_t * run).parquet(path)
+    return points.sparkSession.read.schema(placed.schema).parquet(path)
+
+
 def select_stream(points: DataFrame, m: int, k: int, ell: int, out: str, alpha=None, retain: tuple[int, int] | None = None, keep_versions: int = 2):
     """A started query: `points` (point_id, idx, val) is a stream. Each micro-batch is sketched on
     the executors and merged into the state, which is written as a version under the batch number,
     so a replayed batch starts from the version before it and writes the same again. Weights go to
-    `out`/weights/t=..; with retain=(g, h) the cells of the g*h best go to `out`/cells/t=.."""
+    `out`/weights/t=..; with retain=(g, h) the cells of the g*h best go to `out`/cells/t=..
+    Where `points` has a column t, a micro-batch is a run of whole timesteps, which come in order of t: they
+    are sketched together and merged one by one, so the jobs of a micro-batch serve all of its steps; a
+    sketch (m x ell doubles) of each of them reaches the driver."""
     options = {} if alpha is None else {"alpha": alpha}
+    stepped = "t" in points.columns
 
     def step(batch: DataFrame, batch_id: int) -> None:
         spark = batch.sparkSession
@@ -31,22 +62,24 @@ def select_stream(points: DataFrame, m: int, k: int, ell: int, out: str, alpha=N
         state = chooser.state
         if batch_id and _exists(spark, f"{out}/state/batch={batch_id - 1}/_SUCCESS"):
             state = load_sketch(spark, f"{out}/state", batch_id - 1)
-        state.merge(merged_sketch(batch, m, ell))
-        weights = weights_frame(spark, {batch_id: state.weights(k, chooser.alpha)})
-        weights.drop("t").coalesce(1).write.mode("overwrite").parquet(f"{out}/weights/t={batch_id}")
+        found = {}
+        for t, sketch in step_sketches(batch, m, ell) if stepped else [(batch_id, merged_sketch(batch, m, ell))]:
+            found[t] = state.merge(sketch).weights(k, chooser.alpha)
+        weights = weights_frame(spark, found)
+        overwrite_steps(weights.coalesce(1), f"{out}/weights")
         if retain:
-            long = batch.select(F.lit(batch_id).cast("long").alias("t"), "point_id", F.explode(F.arrays_zip("idx", "val")).alias("c")).select("t", "point_id", F.col("c.idx").alias("feature_id"), F.col("c.val").alias("value"))
-            retain_per_step(long, weights, *retain).drop("t").write.mode("overwrite").parquet(f"{out}/cells/t={batch_id}")
-            chosen = top_h(weights, retain[0] * retain[1]).select("feature_id")
+            t = F.col("t") if stepped else F.lit(batch_id)
+            long = batch.select(t.cast("long").alias("t"), "point_id", F.explode(F.arrays_zip("idx", "val")).alias("c")).select("t", "point_id", F.col("c.idx").alias("feature_id"), F.col("c.val").alias("value"))
+            kept = retain_per_step(long, F.broadcast(weights), *retain)
+            overwrite_steps(kept.repartition("t") if stepped else kept, f"{out}/cells")
+            chosen = retained_features(weights, *retain)
             if batch_id and _exists(spark, f"{out}/chosen/batch={batch_id - 1}/_SUCCESS"):
                 chosen = chosen.intersect(spark.read.parquet(f"{out}/chosen/batch={batch_id - 1}"))
             chosen.coalesce(1).write.mode("overwrite").parquet(f"{out}/chosen/batch={batch_id}")
         save_sketch(spark, state, f"{out}/state", batch_id)
         old = f"{out}/state/batch={batch_id - keep_versions}"
         if batch_id >= keep_versions and _exists(spark, old):
-            jvm = spark.sparkContext._jvm
-            target = jvm.org.apache.hadoop.fs.Path(old)
-            target.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(target, True)
+            forget(spark, old)
 
     return points.writeStream.foreachBatch(step).option("checkpointLocation", f"{out}/checkpoint").trigger(availableNow=True).start()
 

@@ -168,6 +168,25 @@ def test_structured_stream_equals_batch_and_survives_replay(spark, points, tmp_p
     assert spark.read.parquet(f"{out}/cells").groupBy("t").count().count() == 3
 
 
+def test_stream_of_runs_of_steps_equals_one_step_at_a_time(spark, points, tmp_path):
+    from streamsel.sources.tables import stream_table
+    from streamsel.streaming.engine import in_steps, select_stream
+
+    found = []
+    for run in (1, 7):
+        folder = str(tmp_path / f"run-{run}")
+        written = in_steps(points.drop("t"), 5, f"{folder}/in", run)
+        select_stream(stream_table(spark, f"{folder}/in", written), M, 3, 6, folder, FixedAlpha(1.0), retain=(1, 3)).awaitTermination()
+        weights = spark.read.parquet(f"{folder}/weights").orderBy("t", "feature_id").toPandas()
+        cells = sorted(map(tuple, spark.read.parquet(f"{folder}/cells").select("t", "point_id", "feature_id").collect()))
+        batches = spark.read.parquet(f"{folder}/chosen").select("batch").distinct().count()
+        found.append((weights, cells, batches))
+    (one, cells, _), (many, same, batches) = found
+    steps = one["t"].nunique()
+    assert steps > 7 and one["t"].tolist() == many["t"].tolist() and np.allclose(one["weight"], many["weight"], atol=1e-12)
+    assert cells == same and batches <= -(-steps // 7)
+
+
 def test_keyed(spark, points, dense):
     from streamsel.streaming.engine import keyed_weights
 
