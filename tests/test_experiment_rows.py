@@ -13,3 +13,17 @@ def test_accuracy_by_h_has_the_lasso_or_says_why_not(spark, tmp_path):
     assert [x[3] for x in out if x[1] == "multicluster_lasso"] == ["nmi"]
     out = experiments.accuracy_by_h(spark, str(tmp_path), hs=(10,), m=40, most_points=2_099)
     assert [x[2:] for x in out if x[1] == "multicluster_lasso"] == [({"n": 2_100, "infeasible": True}, "bytes", 8.0 * 2_100**2)]
+
+
+def test_kinds_of_one_table_share_their_points_and_sketches(spark, tmp_path, monkeypatch):
+    rng = random.Random(16)
+    rows = [(i, " ".join(f"{'ab'[i % 2]}{rng.randrange(20)}" for _ in range(6)), "ab"[i % 2], "cd"[i % 2]) for i in range(60)]
+    spark.createDataFrame(rows, "doc_id long, text string, lang string, source string").write.parquet(f"{tmp_path}/documents.parquet")
+    made = []
+    for name in ("text_set", "sketched"):
+        plain = getattr(experiments, name)
+        monkeypatch.setattr(experiments, name, lambda *a, plain=plain, name=name, **b: made.append(name) or plain(*a, **b))
+    out = experiments.alpha_sweep(spark, str(tmp_path), exponents=(3,), subsets=1, kinds=("lang", "source"), m=40, h=10, restarts=2, rounds=3)
+    assert made == ["text_set", "sketched"]
+    values = {x[2]["set"]: x[4] for x in out if x[3] == "mean_nmi"}
+    assert values["lang"] == values["source"] > 0.9
