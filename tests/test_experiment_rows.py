@@ -27,3 +27,11 @@ def test_kinds_of_one_table_share_their_points_and_sketches(spark, tmp_path, mon
     assert made == ["text_set", "sketched"]
     values = {x[2]["set"]: x[4] for x in out if x[3] == "mean_nmi"}
     assert values["lang"] == values["source"] > 0.9
+
+
+def test_lasso_ridge_makes_the_points_of_a_table_once(spark, monkeypatch):
+    made = []
+    monkeypatch.setattr(experiments, "text_set", lambda spark, sf_dir, m, *name: made.append(name) or (None, m))
+    monkeypatch.setattr(experiments, "label_set", lambda *a: (None, 2))
+    experiments.lasso_ridge(spark, "none", subsets=0)
+    assert made == [experiments.SETS["lang"], experiments.SETS["role"]]
