@@ -368,3 +368,31 @@ def test_partial_sums_are_merged_to_one(spark, monkeypatch):
     rows = [(0, np.full(3, float(i)).tobytes()) for i in range(40)]
     assert D.tree_sum(spark.createDataFrame(rows, "part int, data binary").repartition(7), 4, 3).tolist() == [780.0] * 3
     assert D.tree_sum(spark.createDataFrame([], "part int, data binary"), 4, 3) is None
+
+
+def test_nearest_points_are_found_without_a_shuffle_of_candidates(spark, tmp_path):
+    rng = np.random.default_rng(21)
+    y = rng.integers(0, 3, (9, 400)) * (rng.random((9, 400)) < 0.3) * 1.0  # many are equally near
+    signed = y * rng.choice([-1, 1], y.shape)
+    for n, cells in enumerate((y, signed)):
+        cells = cells[:, cells.any(0)] / np.sqrt((cells * cells).sum(0))[cells.any(0)]
+        rows = [(7 * i, np.flatnonzero(c).tolist(), c[c != 0].tolist()) for i, c in enumerate(cells.T)]
+        spark.createDataFrame(rows, "point_id long, idx array<int>, val array<double>").repartition(3).write.parquet(f"{tmp_path}/{n}")
+        packed = spark.read.parquet(f"{tmp_path}/{n}")
+        near = affinity.knn_by_blocks(packed, 9, 4, 90)
+        plan = near._jdf.queryExecution().executedPlan().toString()
+        assert "hashpartitioning" not in plan and "Window" not in plan
+        want = {(r["i"], r["j"]): r["s"] for r in affinity.knn_graph(P.unpack(packed), 4).collect()}
+        got = {(r["i"], r["j"]): r["s"] for r in near.collect()}
+        assert got.keys() == want.keys() and np.allclose([got[x] for x in got], [want[x] for x in got])
+
+
+def test_vocabulary_of_repeated_ids(spark):
+    rows = [(1, "a b a"), (2, "b c"), (3, None)]
+    for more in ([], [(1, "a c"), (None, "b"), (None, "b d")]):
+        docs = spark.createDataFrame(rows + more, "doc_id long, text string")
+        want = P.vocabulary(P.word_counts(docs, "doc_id", "text"), 3).collect()
+        found = P.text_vocabulary(docs, "doc_id", "text", 3)
+        assert sorted(found.collect()) == sorted(want)
+        plan = found._jdf.queryExecution().optimizedPlan().toString()
+        assert ("point_id" in plan) == bool(more)
