@@ -396,3 +396,15 @@ def test_vocabulary_of_repeated_ids(spark):
         assert sorted(found.collect()) == sorted(want)
         plan = found._jdf.queryExecution().optimizedPlan().toString()
         assert ("point_id" in plan) == bool(more)
+
+
+def test_edges_in_both_directions_and_their_spectrum():
+    i, j, w = np.array([0, 0, 1, 2, 3, 4]), np.array([1, 2, 0, 3, 4, 0]), np.array([1.0, 2.0, 3.0, 1.0, 1.0, 5.0])
+    both = baselines.symmetric(i, j, w, 6)
+    assert both.values.tolist() == [[0, 1, 3], [0, 2, 2], [0, 4, 5], [1, 0, 3], [2, 0, 2], [2, 3, 1], [3, 2, 1], [3, 4, 1], [4, 0, 5], [4, 3, 1]]
+    a = np.zeros((6, 6))
+    a[both["i"], both["j"]] = both["w"]
+    scale = np.divide(1.0, np.sqrt(a.sum(1)), out=np.zeros(6), where=a.sum(1) > 0)
+    u = np.linalg.eigh(a * scale[:, None] * scale + np.eye(6))[1][:, ::-1][:, 1:2] * scale[:, None]
+    got = baselines.spectral_targets(both, 6, 1)
+    assert np.allclose(np.abs(got), np.abs(u), atol=1e-6)
