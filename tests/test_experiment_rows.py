@@ -1,5 +1,6 @@
 """Experiments give the same methods at every size, or say which one was infeasible."""
 
+import inspect
 import random
 
 from streamsel.plans import experiments
@@ -15,6 +16,18 @@ def test_accuracy_by_h_has_the_lasso_or_says_why_not(spark, tmp_path):
     assert [x[2:] for x in out if x[1] == "multicluster_lasso"] == [({"n": 2_100, "infeasible": True}, "bytes", 8.0 * 2_100**2)]
 
 
+def test_accuracy_by_h_has_every_method_above_the_limit_of_the_others(spark, tmp_path, monkeypatch):
+    rng = random.Random(17)
+    rows = [(i, " ".join(f"{'ab'[i % 2]}{rng.randrange(20)}" for _ in range(6)), "ab"[i % 2]) for i in range(300)]
+    spark.createDataFrame(rows, "doc_id long, text string, lang string").write.parquet(f"{tmp_path}/documents.parquet")
+    signature = inspect.signature(experiments.accuracy_by_h).parameters
+    assert signature["most_points"].default is None and "most_points" not in experiments.QUICK["accuracy_by_h"]
+    monkeypatch.setattr(experiments.baselines, "MOST_POINTS", 100)
+    out = experiments.accuracy_by_h(spark, str(tmp_path), hs=(10,), m=40, restarts=2, rounds=3)
+    assert {x[3] for x in out} == {"nmi", "nmi_ratio"}
+    assert {x[1] for x in out} >= {"laplacian", "multicluster_lasso", "sketch/multicluster_lasso"}
+
+
 def test_kinds_of_one_table_share_their_points_and_sketches(spark, tmp_path, monkeypatch):
     rng = random.Random(16)
     rows = [(i, " ".join(f"{'ab'[i % 2]}{rng.randrange(20)}" for _ in range(6)), "ab"[i % 2], "cd"[i % 2]) for i in range(60)]
