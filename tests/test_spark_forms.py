@@ -408,3 +408,23 @@ def test_edges_in_both_directions_and_their_spectrum():
     u = np.linalg.eigh(a * scale[:, None] * scale + np.eye(6))[1][:, ::-1][:, 1:2] * scale[:, None]
     got = baselines.spectral_targets(both, 6, 1)
     assert np.allclose(np.abs(got), np.abs(u), atol=1e-6)
+
+
+def test_seeds_of_many_clusterings_are_held_one_at_a_time(spark):
+    import gc
+    import weakref
+
+    rng = np.random.default_rng(22)
+    rows = [(i, i // 5, sorted(rng.choice(8, 3, replace=False).tolist()), rng.random(3).tolist()) for i in range(100)]
+    points = spark.createDataFrame(rows, "point_id long, t long, idx array<int>, val array<double>").repartition(3)
+    of = [baselines.Clustering(np.array(f), upto) for f in ([0, 1, 2], [3, 4]) for upto in (15, 2, None, 7)]
+    seen = []
+    for n, y in baselines._sampled(points, 8, of, 0, 12):
+        gc.collect()
+        assert not any(x() is not None for x in seen)
+        chosen = [r for r in points.where("true" if of[n].upto is None else f"t <= {of[n].upto}").orderBy(F.xxhash64("point_id", F.lit(0)), "point_id").collect() if set(r["idx"]) & set(of[n].features.tolist())]
+        want = np.array([[dict(zip(r["idx"], r["val"])).get(f, 0.0) for f in of[n].features] for r in chosen[:12]])
+        assert np.allclose(y, want)
+        seen.append(weakref.ref(y))
+        del y
+    assert len(seen) == len(of)
