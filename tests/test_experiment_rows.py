@@ -28,6 +28,19 @@ def test_accuracy_by_h_has_every_method_above_the_limit_of_the_others(spark, tmp
     assert {x[1] for x in out} >= {"laplacian", "multicluster_lasso", "sketch/multicluster_lasso"}
 
 
+def test_images_write_cells_only_for_methods_that_read_them(spark, tmp_path, monkeypatch):
+    rng = random.Random(18)
+    rows = [(i, [rng.gauss(i % 3, 1) for _ in range(64)], i % 3) for i in range(40)]
+    spark.createDataFrame(rows, "vec_id long, embedding array<float>, label int").write.parquet(f"{tmp_path}/embeddings.parquet")
+    made, plain = [], experiments.written
+    monkeypatch.setattr(experiments, "written", lambda df, name, *a: made.append(name) or plain(df, name, *a))
+    for most, cells in ((40, 2), (39, 0)):
+        made.clear()
+        out = experiments.images(spark, str(tmp_path), raw_hs=(16,), mapped_hs=(8,), most_points=most, restarts=2, rounds=2)
+        assert made.count("cells") == cells
+        assert [x[3] for x in out if x[1] == "laplacian"] == (["nmi"] * 2 if cells else ["bytes"] * 2)
+
+
 def test_kinds_of_one_table_share_their_points_and_sketches(spark, tmp_path, monkeypatch):
     rng = random.Random(16)
     rows = [(i, " ".join(f"{'ab'[i % 2]}{rng.randrange(20)}" for _ in range(6)), "ab"[i % 2], "cd"[i % 2]) for i in range(60)]
